@@ -57,14 +57,14 @@ def measure(c: Chunk) -> dict[str, np.ndarray]:
     np.add.at(cover, first[twice] + 5, -1)
     covered = np.cumsum(cover[:-1]) > 0
 
-    ends = np.union1d(np.flatnonzero(c.data == 10), at[1:])  # a line stops at its \n or at the end of its row
     breaks = np.flatnonzero(c.data == 10)
     starts = np.sort(np.concatenate([at[:-1], breaks + 1]))
     row = np.searchsorted(at, starts, "right") - 1
     starts, row = starts[row < n], row[row < n]
     keep = starts < at[row + 1]
     starts, row = starts[keep], row[keep]
-    stops = np.minimum(ends[np.searchsorted(ends, starts)] if len(ends) else starts, at[row + 1])
+    # a line stops at its \n or at the end of its row
+    stops = np.minimum(np.append(breaks, len(c.data))[np.searchsorted(breaks, starts)], at[row + 1])
     worded = np.searchsorted(c.starts, stops) > np.searchsorted(c.starts, starts)
     starts, stops, row = starts[worded], stops[worded], row[worded]
     _, later = repeated(c.bytes_hash.of(starts, stops), row)
