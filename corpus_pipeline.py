@@ -9,7 +9,7 @@ from __future__ import annotations
 from prefixcube import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from prefixcube.llm import bpe, pii, rules
+from prefixcube.llm import bpe, dartminhash, decontam, pii, rules
 from prefixcube.llm.common import load, staged
 
 
@@ -18,6 +18,16 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return rules.keep_good(docs, load(spark, sf_dir, "labels"))
 
 
+def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each class of near copies stays."""
+    return dartminhash.one_of_each(docs)
+
+
+def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that hold a benchmark item go."""
+    return decontam.without_items(docs, load(spark, sf_dir, "benchmark"))
+
+
 def private(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Personal data is replaced by its kind."""
     return pii.redacted(docs)
@@ -28,7 +38,13 @@ def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return bpe.round_trip_digests(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
-STAGES = [("quality rules", quality), ("private data", private), ("byte-level BPE", tokens)]
+STAGES = [
+    ("quality rules", quality),
+    ("MinHash near-dedup", near_copies),
+    ("benchmark decontamination", decontamination),
+    ("private data", private),
+    ("byte-level BPE", tokens),
+]
 
 #: Model fits and similarity joins have no SQL form; tests/llm/ hold run() against a brute-force version.
 ORACLE_SQL = None
