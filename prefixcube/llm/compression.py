@@ -38,16 +38,20 @@ class CompressionClassifier:
     bad: bytes = b""
     weights: tuple[float, float, float] = (0.0, 0.0, 0.0)
 
-    def fit(self, labelled: DataFrame) -> CompressionClassifier:
-        """``labelled``: doc_id, text, quality (0 or 1); null texts and other labels are not used.
+    def fit(self, documents: DataFrame, labels: DataFrame) -> CompressionClassifier:
+        """``documents``: doc_id, text; ``labels``: doc_id, quality (0 or 1), one row for each id.
 
-        With one label only, every score is 0.5.
+        Null and empty texts and other labels are not used.  With one label
+        only, every score is 0.5.  The sample is drawn from the labels, so what
+        is broadcast to the documents is bounded and no text is moved but the
+        sampled rows.
         """
-        rows_ = labelled.where("quality in (0, 1) and text is not null and length(text) > 0")
-        sizes = {r.quality: r["n"] for r in rows_.groupBy("quality").agg(F.count("*").alias("n")).collect()}
+        known = labels.where("quality in (0, 1)")
+        sizes = {r.quality: r["n"] for r in known.groupBy("quality").agg(F.count("*").alias("n")).collect()}
         share = F.when(F.col("quality") == 1, min(1.0, self.sample / max(1, sizes.get(1, 0)))).otherwise(min(1.0, self.sample / max(1, sizes.get(0, 0))))
         order = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20)) / float(1 << 20)
-        chosen = rows_.withColumn("at", order).where(F.col("at") < share).select("quality", "text", "at", "doc_id")
+        sampled = known.withColumn("at", order).where(F.col("at") < share)
+        chosen = documents.where("length(text) > 0").join(F.broadcast(sampled), "doc_id").select("quality", "text", "at", "doc_id")
         texts: dict[int, list[bytes]] = {0: [], 1: []}
         room = {0: self.sample_bytes, 1: self.sample_bytes}
         for r in chosen.orderBy("at", "doc_id", "text").toLocalIterator():
@@ -114,5 +118,5 @@ def quality_scores(documents: DataFrame, labels: DataFrame) -> DataFrame:
     """
     docs = documents.select("doc_id", "text", (fold("doc_id", 4) == 2).alias("held_out"))
     agreed = labels.where("quality is not null").groupBy("doc_id").agg(F.min("quality").alias("quality"), F.max("quality").alias("most")).where("quality = most").select("doc_id", "quality")
-    model = CompressionClassifier().fit(docs.where("not held_out").join(agreed, "doc_id"))
+    model = CompressionClassifier().fit(docs.where("not held_out"), agreed.where(fold("doc_id", 4) != 2))
     return model.transform(docs)
