@@ -16,15 +16,17 @@ from .forest import suffix_relations
 MOST_DIMS = 7
 
 
-def sweep_operator(rows: DataFrame, node: Node, dims: tuple[str, ...], parts: list[Partial], min_support: int, prune: bool = True) -> tuple[list[DataFrame], dict[int, DataFrame]]:
+def sweep_operator(rows: DataFrame, node: Node, dims: tuple[str, ...], parts: list[Partial], min_support: int, prune: bool = True, types: dict[str, str] | None = None) -> tuple[list[DataFrame], dict[int, DataFrame]]:
     """(cells of each prefix longer than the fixed one, child rows by slot).
 
-    ``rows`` has the node's kept dims, n and partials, merged.  Each prefix is
+    ``rows`` has the node's kept dims, n and partials, merged; ``types`` has the
+    types of dims that it has lost.  Each prefix is
     aggregated from the next longer one; each child from rows whose prefix is
     frequent.
     """
-    d, types = len(dims), dict(rows.dtypes)
+    d = len(dims)
     names = [dims[i] for i in node.kept]
+    types = {c: types.get(c, "int") if types else "int" for c in dims} | dict(rows.dtypes)
     cells, level = [], rows
     for length in range(len(names), node.fixed, -1):
         if length < len(names):
@@ -33,7 +35,7 @@ def sweep_operator(rows: DataFrame, node: Node, dims: tuple[str, ...], parts: li
         cells.append(
             level.where(F.col("n") >= min_support).select(
                 F.lit(mask_of(node.kept[:length], d)).cast("bigint").alias("cuboid"),
-                *[(F.col(c) if c in keep else F.lit(None).cast(types.get(c, "int"))).alias(c) for c in dims],
+                *[(F.col(c) if c in keep else F.lit(None).cast(types[c])).alias(c) for c in dims],
                 F.col("n").alias("support"),
                 *[p.name for p in parts],
             )
@@ -57,8 +59,8 @@ def sweep_cells(base: DataFrame, dims: tuple[str, ...], parts: list[Partial], mi
         stack = [(root(j, len(dims)), rows)]
         while stack:
             node, rows_ = stack.pop()
-            cells, children = sweep_operator(rows_, node, dims, parts, min_support, prune)
-            found += [c.select("cuboid", *[F.col(x).cast(types[x]).alias(x) for x in dims], "support", *[p.name for p in parts]) for c in cells]
+            cells, children = sweep_operator(rows_, node, dims, parts, min_support, prune, types)
+            found += cells
             stack += [(node.child(slot), child) for slot, child in children.items()]
     out = found[0]
     for f in found[1:]:
