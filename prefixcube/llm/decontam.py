@@ -2,8 +2,10 @@
 
 With an error budget of k edits an item is cut into k + 1 pieces; wherever the
 item occurs with at most k edits, one piece occurs exactly.  All pieces of a
-block of items are searched at once by an automaton; around each hit the whole
-item is verified with Myers' bit-parallel edit distance.
+block of items are searched at once by an automaton.  Around a hit, ever longer
+runs of pieces are verified with Myers' bit-parallel edit distance, up to the
+whole item: a run of j pieces may have j - 1 edits, and by the same principle
+an occurrence has a piece all of whose runs stay within theirs.
 """
 
 from __future__ import annotations
@@ -51,29 +53,47 @@ def myers(masks: dict[str, int], length: int, text: str, budget: int) -> tuple[i
     return best, end
 
 
+#: (start, stop, allowed edits, masks) of a run of pieces.
+Run = tuple[int, int, int, dict[str, int]]
+
+
+def runs(pattern: str, cuts: list[int]) -> list[list[Run]]:
+    """For each piece the runs around it that are verified, shortest first, by halving the item's pieces."""
+    above: list[list[Run]] = [[] for _ in cuts[1:]]
+    stack = [(0, len(cuts) - 1)]
+    while stack:
+        i, j = stack.pop()
+        if j - i > 1:
+            masks: dict[str, int] = {}
+            for at, c in enumerate(pattern[cuts[i] : cuts[j]]):
+                masks[c] = masks.get(c, 0) | 1 << at
+            for piece in range(i, j):
+                above[piece].insert(0, (cuts[i], cuts[j], j - i - 1, masks))
+            half = (i + j + 1) // 2
+            stack += [(i, half), (half, j)]
+    return above
+
+
 @dataclass
 class PigeonholeMatcher:
     """``items``: (id, text); ``share``: edits allowed for each character of an item."""
 
     items: list[tuple[int, str]]
     share: float = 0.1
-    patterns: list[tuple[int, str, int, dict[str, int]]] = field(default_factory=list)
+    patterns: list[tuple[int, str, int, list[list[Run]]]] = field(default_factory=list)
 
     def __post_init__(self) -> None:
         self.automaton = ahocorasick.Automaton()
-        pieces: dict[str, list[tuple[int, int]]] = {}
+        pieces: dict[str, list[tuple[int, int, int]]] = {}
         for item, text in self.items:
             s = normal(text)
             if len(s) < LEAST_CHARS:
                 continue
             budget = max(1, int(len(s) * self.share))
-            masks: dict[str, int] = {}
-            for i, c in enumerate(s):
-                masks[c] = masks.get(c, 0) | 1 << i
             cuts = [len(s) * i // (budget + 1) for i in range(budget + 2)]
-            for a, b in zip(cuts, cuts[1:], strict=False):
-                pieces.setdefault(s[a:b], []).append((len(self.patterns), a))
-            self.patterns.append((item, s, budget, masks))
+            for i, (a, b) in enumerate(zip(cuts, cuts[1:], strict=False)):
+                pieces.setdefault(s[a:b], []).append((len(self.patterns), a, i))
+            self.patterns.append((item, s, budget, runs(s, cuts)))
         for piece, places in pieces.items():
             self.automaton.add_word(piece, (len(piece), places))
         if pieces:
@@ -84,44 +104,33 @@ class PigeonholeMatcher:
         if not self.patterns:
             return {}
         s = normal(text)
-        hits: dict[int, list[int]] = {}
+        hits: dict[int, set[tuple[int, int]]] = {}
         for end, (size, places) in self.automaton.iter(s):
-            for k, offset in places:
-                hits.setdefault(k, []).append(end + 1 - size - offset)
+            for k, offset, piece in places:
+                hits.setdefault(k, set()).add((end + 1 - size - offset, piece))
         out: dict[int, tuple[int, int]] = {}
-        for k, starts in hits.items():
-            item, pattern, budget, masks = self.patterns[k]
+        for k, places in hits.items():
+            item, pattern, budget, above = self.patterns[k]
             best, done = (budget + 1, -1), -1
-            for start in sorted(starts):
-                # an occurrence that keeps this piece starts within the budget of ``start``
-                lo, hi = max(0, start - budget), min(len(s), start + len(pattern) + budget)
-                if hi <= done:
+            for start, piece in sorted(places):
+                # an occurrence that keeps this piece lies within the budget of ``start``
+                if min(len(s), start + len(pattern) + budget) <= done:
                     continue
-                if not self._likely(s, start, pattern, budget):
-                    continue
-                edits, end = myers(masks, len(pattern), s[lo:hi], budget)
-                done = hi
-                if edits < best[0]:
-                    best = edits, lo + end
-                if edits == 0:
-                    break
+                for a, b, allowed, masks in above[piece]:
+                    lo, hi = max(0, start + a - allowed), min(len(s), start + b + allowed)
+                    edits, end = myers(masks, b - a, s[lo:hi], allowed)
+                    if edits > allowed:
+                        break
+                else:  # the last run was the whole item
+                    done = hi
+                    if edits < best[0]:
+                        best = edits, lo + end
+                        if edits == 0:
+                            break
             if best[0] <= budget and (item not in out or best[0] < out[item][0]):
                 out[item] = best
         return out
 
-    @staticmethod
-    def _likely(s: str, start: int, pattern: str, budget: int) -> bool:
-        """A lower bound on the distance: characters of the item that its widest window lacks must be edited."""
-        window = s[max(0, start - budget) : start + len(pattern) + budget]
-        missing = 0
-        for c in set(pattern):
-            lack = pattern.count(c) - window.count(c)
-            if lack > 0:
-                missing += lack
-                if missing > budget:
-                    return False
-        return True
-
 
 def _blocks(benchmark: DataFrame) -> list[list[tuple[int, str]]]:
     """Items in blocks of checked size; a null id or text is no item."""
