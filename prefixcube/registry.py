@@ -229,13 +229,22 @@ def _user_side() -> None:
     add("u_diff", changed, f"SELECT x.cuboid, {', '.join(f'x.{n}' for n in dims)}, x.support AS left_support, COALESCE(y.support, 0) AS right_support FROM ({one.cube_sql(most=1)}) x LEFT JOIN ({two.cube_sql(most=1)}) y ON {on} WHERE x.support <> COALESCE(y.support, 0)")
     add("u_answer", lambda s, d: query.answer(full_cube(E4.table(s, d), E4.spec()), dims, ("event_type",), ("sum_cents",)), f"SELECT event_type, COUNT(*) AS support, CAST(SUM(cents) AS BIGINT) AS sum_cents FROM ({E4.table_sql()}) GROUP BY event_type")
     add("u_share_of_parent", lambda s, d: query.share_of_parent(cube(s, d), dims, ("hr", "event_type")).drop("sum_cents"), f"SELECT hr, event_type, support, ROUND(support / SUM(support) OVER (PARTITION BY hr), 6) AS share FROM {c} WHERE cuboid = {he}")
-    w = Window.partitionBy("cuboid").orderBy(F.desc("support"))
-    add("u_rank_cells", lambda s, d: cube(s, d).select("cuboid", *dims, "support", F.rank().over(w).alias("rnk"), F.dense_rank().over(w).alias("dense")), f"SELECT cuboid, {', '.join(dims)}, support, CAST(RANK() OVER (PARTITION BY cuboid ORDER BY support DESC) AS INTEGER) AS rnk, CAST(DENSE_RANK() OVER (PARTITION BY cuboid ORDER BY support DESC) AS INTEGER) AS dense FROM {c}")
-    run = Window.partitionBy("event_type").orderBy("day")
+
+    def ranks(spark: SparkSession, d: str) -> DataFrame:
+        w = Window.partitionBy("cuboid").orderBy(F.desc("support"))
+        return cube(spark, d).select("cuboid", *dims, "support", F.rank().over(w).alias("rnk"), F.dense_rank().over(w).alias("dense"))
+
+    add("u_rank_cells", ranks, f"SELECT cuboid, {', '.join(dims)}, support, CAST(RANK() OVER (PARTITION BY cuboid ORDER BY support DESC) AS INTEGER) AS rnk, CAST(DENSE_RANK() OVER (PARTITION BY cuboid ORDER BY support DESC) AS INTEGER) AS dense FROM {c}")
+
+    def running(spark: SparkSession, d: str) -> DataFrame:
+        run = Window.partitionBy("event_type").orderBy("day")
+        sums = (F.sum("support").over(run).alias("so_far"), F.sum("support").over(run.rowsBetween(-6, 0)).alias("week"), F.lag("support").over(run).alias("before"))
+        return query.cuboid(cube(spark, d), dims, ("day", "event_type")).select("day", "event_type", *sums)
+
     de = kept["day", "event_type"]
     add(
         "u_running_sum",
-        lambda s, d: query.cuboid(cube(s, d), dims, ("day", "event_type")).select("day", "event_type", F.sum("support").over(run).alias("so_far"), F.sum("support").over(run.rowsBetween(-6, 0)).alias("week"), F.lag("support").over(run).alias("before")),
+        running,
         f"SELECT day, event_type, CAST(SUM(support) OVER w AS BIGINT) AS so_far, CAST(SUM(support) OVER (w ROWS 6 PRECEDING) AS BIGINT) AS week, LAG(support) OVER w AS before FROM {c} WHERE cuboid = {de} WINDOW w AS (PARTITION BY event_type ORDER BY day)",
     )
     kinds = ["click", "view"]
