@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 
 from ...functions.measures import Partial
 from ...plans.lattice import Node, root, subtrees
-from ..kernel import Cells, Kernel, relation, run_kernel
+from ..kernel import Cells, Kernel, run_kernel
 from ..sweep_kernel import cell_fields, sweep_node_rows
 
 
@@ -31,19 +31,21 @@ def task_tree(base: DataFrame, dims: tuple[str, ...], parts: list[Partial], min_
         kernel = Kernel(d, min_support, merges, sizes, limit=limit, emit=cells.add)
         for t in np.unique(task).tolist():
             prefix, free = tasks[t]
-            use = np.flatnonzero(task == t)
+            use, group = np.flatnonzero(task == t), np.zeros(len(n), np.int64)
             for length in range(1, len(prefix) + 1):
-                r = relation(Node(prefix[:length]), [c[use] for c in codes], sizes, n[use], [], 0)
-                _, at = np.unique(r.key, return_inverse=True)
-                use = use[np.bincount(at, n[use])[at] >= min_support] if len(use) else use
+                # groups of the prefix so far: those of the shorter prefix split by one dim more
+                dim = prefix[length - 1]
+                _, split = np.unique(group[use] * sizes[dim] + codes[dim][use], return_inverse=True)
+                group[use] = split
+                use = use[np.bincount(split, n[use])[split] >= min_support] if len(use) else use
             own, mine, part = [c[use] for c in codes], n[use], [v[use] for v in values]
             if not len(use):
                 continue
             if prefix:
                 node = Node((*prefix, *range(free, d)), len(prefix) - 1, len(prefix) - 1)
-                yield from sweep_node_rows(kernel, node, own, mine, part, cells, prefix[0])
+                yield from sweep_node_rows(kernel, node, own, mine, part)
             else:
                 for j in range(free, d):
-                    yield from sweep_node_rows(kernel, root(j, d), own, mine, part, cells, j)
+                    yield from sweep_node_rows(kernel, root(j, d), own, mine, part)
 
     return run_kernel(copies, dims, [(p.name, p.kind) for p in parts], work, fields)

@@ -5,7 +5,7 @@ with supports and partial measures.  Sorting the keys puts every prefix in
 order; the runs of a prefix come from the runs of the next longer one, so each
 level of a chain is one pass over the level before.  Dropping a dim is
 arithmetic on the keys.  Where the cardinalities of a partition do not fit in
-62 bits, leading dims are re-ranked into fewer codes first.
+62 bits together, the same steps run on one column of codes for each dim.
 """
 
 from __future__ import annotations
@@ -125,6 +125,41 @@ class Kernel:
                     break
             stack += children
 
+    def sweep_columns(self, node: Node, columns: list[np.ndarray], n: np.ndarray, parts: list[np.ndarray]) -> None:
+        """The sweep on code columns of the node's kept dims, whatever their cardinalities."""
+        stack = [(node, columns, n, parts)]
+        while stack:
+            node, columns, n, parts = stack.pop()
+            k = len(columns)
+            if not len(n) or self.prune and n.sum() < self.support:
+                continue
+            order = np.lexsort(columns[::-1])
+            columns, n, parts = [c[order] for c in columns], n[order], [p[order] for p in parts]
+            # the first dim in which a row differs from the one before; k if in none
+            differs = np.full(len(n), k)
+            differs[0] = 0
+            for i in range(k - 1, -1, -1):
+                differs[1:][columns[i][1:] != columns[i][:-1]] = i
+            first = np.flatnonzero(differs < k)
+            columns, differs = [c[first] for c in columns], differs[first]
+            n, parts = np.add.reduceat(n, first), self.reduced(parts, first)
+            slots = set(node.slots())
+            for length in range(k, min([*slots, node.fixed + 1]) - 1, -1):
+                run = np.flatnonzero(differs < length)
+                total = np.add.reduceat(n, run)
+                on = total >= self.support
+                if length > node.fixed and (self.limit is None or length <= self.limit):
+                    real = on.copy()
+                    codes = {dim: c[run] for dim, c in zip(node.kept[:length], columns, strict=False)}
+                    for dim, c in codes.items():
+                        real &= c < self.sizes[dim]  # the fold code makes no cells
+                    if real.any():
+                        self.emit(mask_of(node.kept[:length], self.d), {i: c[real] for i, c in codes.items()}, total[real], [p[real] for p in self.reduced(parts, run)])
+                if length in slots:
+                    use = np.repeat(on if self.prune else np.ones(len(run), bool), np.diff(np.append(run, len(n))))
+                    if use.any():
+                        stack.append((node.child(length), [c[use] for i, c in enumerate(columns) if i != length], n[use], [p[use] for p in parts]))
+
     def dropped(self, r: Relation, slot: int, row: np.ndarray, n: np.ndarray) -> Relation | None:
         """The rows of frequent prefixes of length ``slot`` without the dim after it."""
         key, count, parts = r.key, r.n, r.parts

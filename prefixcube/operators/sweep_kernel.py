@@ -29,45 +29,14 @@ def _checked(parts: list[Partial]) -> None:
         raise ValueError("sketches are binary; use strategy='level' or naive_cube for them")
 
 
-def ranked(codes: list[np.ndarray], sizes: tuple[int, ...], kept: tuple[int, ...]) -> tuple[list[np.ndarray], tuple[int, ...], dict[int, np.ndarray]]:
-    """Codes re-ranked to the values that occur in these rows, with what each new code stands for."""
-    new, back = list(codes), {}
-    out = list(sizes)
-    for i in kept:
-        back[i], new[i] = np.unique(codes[i], return_inverse=True)
-        out[i] = max(1, len(back[i]))
-    return new, tuple(out), back
-
-
-def sweep_node_rows(kernel: Kernel, node: Node, codes: list[np.ndarray], n: np.ndarray, parts: list[np.ndarray], cells: Cells, by: int) -> Iterator[None]:
-    """Sweep the rows of one root.
-
-    Where their codes need more than 62 bits together, the rows are taken in
-    two halves by the dim ``by`` that all their cells share; one leading value
-    alone has few enough codes unless its own values do not fit.
-    """
-    spare = int(kernel.fold)
-    sizes = kernel.sizes
+def sweep_node_rows(kernel: Kernel, node: Node, codes: list[np.ndarray], n: np.ndarray, parts: list[np.ndarray]) -> Iterator[None]:
+    """Sweep the rows of one root, on keys if the codes fit in one, else on columns."""
     try:
-        r = relation(node, codes, sizes, n, parts, spare)
+        r = relation(node, codes, kernel.sizes, n, parts, int(kernel.fold))
     except OverflowError:
-        small, fit, back = ranked(codes, sizes, node.kept)
-        try:
-            r = relation(node, small, fit, n, parts, spare)
-        except OverflowError:
-            values = np.unique(codes[by])
-            if len(values) == 1:
-                raise
-            low = codes[by] < values[len(values) // 2]
-            for use in (low, ~low):
-                yield from sweep_node_rows(kernel, node, [c[use] for c in codes], n[use], [p[use] for p in parts], cells, by)
-            return
-        inner = Kernel(kernel.d, kernel.support, kernel.merges, fit, kernel.prune, kernel.share, kernel.fold, kernel.limit)
-        inner.emit = lambda mask, c, s, p: cells.add(mask, {i: back[i][v] for i, v in c.items()}, s, p)
-        inner.sweep(node, r)
-        yield None
-        return
-    kernel.sweep(node, r)
+        kernel.sweep_columns(node, [codes[i] for i in node.kept], n, parts)
+    else:
+        kernel.sweep(node, r)
     yield None
 
 
@@ -125,7 +94,7 @@ def sweep_cells(
                     yield None
                 else:
                     node = root(j, d) if k < 0 else Node((j, *range(k, d)), 1, 1)
-                    yield from sweep_node_rows(kernel, node, own, mine, part, cells, k if k > 0 else j)
+                    yield from sweep_node_rows(kernel, node, own, mine, part)
 
     cells = run_kernel(placed, dims, [(p.name, p.kind) for p in parts], work, fields)
     if heavy is not None:
@@ -167,6 +136,6 @@ def folded_cells(folded: DataFrame, dims: tuple[str, ...], flags: list[str], par
         for j in range(d):
             use = np.flatnonzero(tree == j)
             if len(use):
-                yield from sweep_node_rows(kernel, root(j, d), [c[use] for c in codes], n[use], [v[use] for v in values], cells, j)
+                yield from sweep_node_rows(kernel, root(j, d), [c[use] for c in codes], n[use], [v[use] for v in values])
 
     return run_kernel(placed, dims, [(p.name, p.kind) for p in parts], work, fields)
