@@ -307,7 +307,8 @@ def test_substrings(request, which):
 
 
 @pytest.mark.parametrize("width", [1, 3, 8, 17, 70])
-def test_substrings_of_other_widths(spark, width):
+def test_substrings_of_other_widths(spark, width, monkeypatch):
+    monkeypatch.setattr(substring, "BUCKET", 60)
     rng = np.random.default_rng(width)
     passage = [" ".join(rng.choice(list("abcdefghij"), 90)) for _ in range(3)]
     data = [(i, " ".join(rng.choice(list("abcdefghij"), int(rng.integers(0, 60)))) + " " + passage[i % 3][: int(rng.integers(0, 180))] + " " + str(i)) for i in range(40)]
