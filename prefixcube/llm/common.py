@@ -17,8 +17,18 @@ from ..shipping import ship
 _staged: list[tuple[SparkSession, str]] = []
 
 
-def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
+#: Rows of one Arrow batch: whole texts can be long, and a batch is held by the JVM and the worker.
+BATCH_ROWS = "1000"
+
+
+def prepare(spark: SparkSession) -> None:
+    """What every operator needs of a session: the package on the workers, and batches of bounded size."""
     ship(spark)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", BATCH_ROWS)
+
+
+def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
+    prepare(spark)
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 

@@ -9,24 +9,32 @@ sets agree in a coordinate with the probability of their weighted Jaccard
 similarity.  About k ln k + 2k darts are thrown for a set, whatever its size;
 where a coordinate stays empty, the limit rises and more are thrown.
 
-Bands of the signature are joined through a centre, the least member of each
-bucket, never by all pairs of a bucket.  All links are verified on the exact
-weighted sets.  Members of a bucket that are not yet known to be of one class
-are then compared too, first with the least member of every other class of the
-bucket and then pair by pair, so every pair that shares a band is either
-compared or of one class already.
+Bands of the signature are joined through a centre of each bucket, never by all
+pairs of a bucket, and every link is verified on the exact weighted sets.  For
+texts of buckets that are not of one class after that, the weight that they
+share with any of the others is counted.  Two sets have no more in common than
+the smaller of these, which rules most of them out, and all pairs of two of
+them that were edited apart from one original.  What is left gets longer
+signatures, whose bands hold little but true near copies; there it meets the
+centre again (the member with the largest shared part, such as the original),
+then the most central member of every other class of its bucket, then whatever
+is left, less the pairs whose sketches differ in more bits than those of similar
+sets do.  So every pair that shares a long band is ruled out, compared, or of
+one class already.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from .common import rows, staged, struct
+from .common import arrow_schema, rows, staged, struct
 from .components import components
 from .rules import repeated
 from .textkernel import U64, Chunk, chunks, mix
@@ -34,6 +42,10 @@ from .textkernel import U64, Chunk, chunks, mix
 #: Bands and rows of each: a pair of similarity 0.8 shares no band with probability (1 - 0.8**5)**24 = 7e-5.
 BANDS, ROWS = 24, 5
 COORDINATES = BANDS * ROWS
+#: Longer bands for texts of crowded buckets; a pair of similarity 0.8 shares none with probability 2e-5, one of 0.6 shares one with 0.17.
+FINE_BANDS, FINE_ROWS = 240, 14
+#: Words of 64 single bits of a long signature; two sets agree in a bit with probability (1 + similarity) / 2.
+SKETCH = 16
 WORDS, SIMILARITY = 5, 0.8
 
 
@@ -105,8 +117,7 @@ def signatures(row: np.ndarray, element: np.ndarray, weight: np.ndarray, n: int,
             r, h, w, lo, wide, rank = r[on], h[on], w[on], lo[on], wide[on], rank[on]
             place = mix(h ^ U64(0xA0761D6478BD642F))
             hit = lo + wide * _unit(place) < w
-            # the low bits are independent of the position, which uses the high ones
-            coordinate = ((place & U64(0x7FF)) * U64(k) >> U64(11)).astype(np.int64)
+            coordinate = ((mix(place) >> U64(32)) * U64(k) >> U64(32)).astype(np.int64)
             np.minimum.at(best, r[hit] * k + coordinate[hit], rank[hit])
         empty = np.isinf(best.reshape(n, k)).any(1) & held
         if not empty.any():
@@ -127,23 +138,61 @@ def bands(signature: np.ndarray, rows_: int = ROWS) -> np.ndarray:
     return mix(out ^ mix(np.arange(1, k // rows_ + 1, dtype=U64)))
 
 
+def _band_rows(nodes: np.ndarray, row: np.ndarray, element: np.ndarray, weight: np.ndarray, count: int, per_band: int, fields: T.StructType) -> Iterator[pa.RecordBatch]:
+    found = np.unique(row)
+    if len(found):
+        k = count * per_band
+        b = bands(signatures(row, element, weight, len(nodes), k)[found], per_band)
+        size = np.bincount(row, weight, len(nodes))[found]
+        yield from rows(fields, {"band": b.view(np.int64).ravel(), "node": np.repeat(nodes[found], count), "size": np.repeat(size, count)}, 100_000)
+
+
 def _banded(texts: DataFrame) -> DataFrame:
-    """band, node: one row for each band of each text with words."""
-    fields = struct("band long, node long")
+    """band, node, size: one row for each band of each text with words; size is the set's weight."""
+    fields = struct("band long, node long, size double")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             nodes = batch.column("node").to_numpy()
             for c in chunks(batch.column("text")):
-                row, element, weight = weighted(*elements(c))
-                found = np.unique(row)
-                if len(found):
-                    b = bands(signatures(row, element, weight, len(c))[found])
-                    yield from rows(fields, {"band": b.view(np.int64).ravel(), "node": np.repeat(nodes[c.first + found], b.shape[1])}, 100_000)
+                yield from _band_rows(nodes[c.first : c.first + len(c)], *weighted(*elements(c)), BANDS, ROWS, fields)
 
     return texts.mapInArrow(run, fields)
 
 
+def _rebanded(sets: DataFrame) -> DataFrame:
+    """The same with longer bands, and ``shared`` and a sketch of single bits, from sets (their items are elements of weight one)."""
+    names = [f"bits{i}" for i in range(SKETCH)]
+    fields = struct("band long, node long, size double, shared double, " + ", ".join(f"{n} long" for n in names))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            nodes, items, shared = batch.column("node").to_numpy(), batch.column("items"), batch.column("shared").to_numpy()
+            sizes = np.array([len(x.as_buffer()) // 8 for x in items], np.int64)
+            first = 0
+            while first < len(nodes):
+                last = max(first + 1, int(np.searchsorted(np.cumsum(sizes[first:]), 1 << 16, "right")) + first)
+                n, size = last - first, sizes[first:last]
+                element = np.frombuffer(b"".join(x.as_py() for x in items[first:last]), U64)
+                signature = signatures(np.repeat(np.arange(n), size), element, np.ones(len(element)), n, FINE_BANDS * FINE_ROWS)
+                bit = (mix(signature[:, : 64 * SKETCH].copy().view(U64) ^ U64(0xE7037ED1A0B428DB)) & U64(1)).astype(np.uint8)
+                sketch = np.packbits(bit, axis=1, bitorder="little").view(np.int64)
+                each = {"node": nodes[first:last], "size": size.astype(float), "shared": shared[first:last], **{c: sketch[:, i] for i, c in enumerate(names)}}
+                made = {"band": bands(signature, FINE_ROWS).view(np.int64).ravel(), **{c: np.repeat(v, FINE_BANDS) for c, v in each.items()}}
+                yield from rows(fields, made, 20_000)
+                first = last
+
+    return sets.mapInArrow(run, fields)
+
+
+def _agree(x: str, y: str, similarity: float) -> Column:
+    """Do the sketches agree in as many bits as similar sets do, less 4.5 standard deviations (3e-6 of them do not)."""
+    p, n = (1 + similarity) / 2, 64 * SKETCH
+    least = n * p - 4.5 * (n * p * (1 - p)) ** 0.5
+    differ = reduce(lambda a, b: a + b, [F.bit_count(F.col(f"{x}bits{i}").bitwiseXOR(F.col(f"{y}bits{i}"))) for i in range(SKETCH)])
+    return differ <= n - least
+
+
 def _sets(texts: DataFrame) -> DataFrame:
     """node, items: the weighted set as sorted fingerprints, one for each unit of weight."""
     fields = struct("node long, items binary")
@@ -164,6 +213,59 @@ def _sets(texts: DataFrame) -> DataFrame:
     return texts.mapInArrow(run, fields)
 
 
+#: Items that a task gathers before it hands them on, and items of one bucket.
+GATHER, BUCKET = 1 << 18, 1 << 18
+
+
+def _unique_counts(sets: DataFrame, total: int) -> DataFrame:
+    """node, unique: how many items of each set occur in no other of these sets.
+
+    Items travel packed by buckets.  One that a task has seen twice sends no
+    places, only itself, so a frequent item sends one value for each gathering.
+    """
+    buckets = max(1, total // BUCKET)
+    packed, counted = struct("bucket long, items binary, nodes binary, common binary"), struct("node long, unique long")
+
+    def send(parts: list[tuple[np.ndarray, np.ndarray]]) -> Iterator[pa.RecordBatch]:
+        item, node = (np.concatenate(x) for x in zip(*parts, strict=True))
+        order = np.argsort(item)
+        item, node = item[order], node[order]
+        same = np.zeros(len(item) + 1, bool)
+        same[1:-1] = item[1:] == item[:-1]
+        alone, first = ~(same[:-1] | same[1:]), ~same[:-1] & same[1:]
+        cuts = (np.arange(1, buckets, dtype=np.float64) * (2.0**64 / buckets)).astype(U64)
+        edges = [np.concatenate([[0], np.searchsorted(x, cuts), [len(x)]]) for x in (item[alone], item[first])]
+        out: dict[str, list] = {n: [] for n in packed.names}
+        for b in range(buckets):
+            i, j, k, m = edges[0][b], edges[0][b + 1], edges[1][b], edges[1][b + 1]
+            if i < j or k < m:
+                for name, value in zip(packed.names, (b, item[alone][i:j].tobytes(), node[alone][i:j].tobytes(), item[first][k:m].tobytes()), strict=True):
+                    out[name].append(value)
+        yield from rows(packed, out, 64)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parts, size = [], 0
+        for batch in batches:
+            for node, items in zip(batch.column("node").to_pylist(), batch.column("items"), strict=True):
+                x = np.frombuffer(items.as_buffer(), U64)
+                parts.append((x, np.full(len(x), node, np.int64)))
+                size += len(x)
+                if size >= GATHER:
+                    yield from send(parts)
+                    parts, size = [], 0
+        if size:
+            yield from send(parts)
+
+    def count(table: pa.Table) -> pa.Table:
+        item, node, common = (np.frombuffer(b"".join(x.as_buffer() for x in table[n]), kind) for n, kind in (("items", U64), ("nodes", np.int64), ("common", U64)))
+        value, first, times = np.unique(item, return_index=True, return_counts=True)
+        alone = first[(times == 1) & ~np.isin(value, common)]
+        found, n = np.unique(node[alone], return_counts=True)
+        return pa.Table.from_batches(rows(counted, {"node": found, "unique": n}), arrow_schema(counted))
+
+    return sets.mapInArrow(run, packed).groupBy("bucket").applyInArrow(count, counted).groupBy("node").agg(F.sum("unique").alias("unique"))
+
+
 def jaccard(a: bytes, b: bytes) -> float:
     """Weighted Jaccard similarity of two sets of unit items, 64 bits each."""
     x, y = np.frombuffer(a, U64), np.frombuffer(b, U64)
@@ -171,26 +273,57 @@ def jaccard(a: bytes, b: bytes) -> float:
     return common / max(1, len(x) + len(y) - common)
 
 
-def _verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
-    """The (a, b) of ``pairs`` whose sets are similar enough."""
+def _compared(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """(a, b, similarity) of ``pairs``, from their whole sets."""
     fields = struct("a long, b long, similarity double")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            a, b, x, y = (batch.column(n) for n in ("a", "b", "x", "y"))
-            found = []
-            for i in range(len(batch)):
-                p, q = x[i].as_buffer(), y[i].as_buffer()
-                if similarity * max(p.size, q.size) <= min(p.size, q.size):
-                    found.append(jaccard(p, q))
-                else:
-                    found.append(0.0)
-            keep = np.array(found) >= similarity
-            yield from rows(fields, {"a": a.filter(pa.array(keep)), "b": b.filter(pa.array(keep)), "similarity": np.array(found)[keep]})
+            x, y = batch.column("x"), batch.column("y")
+            found = [jaccard(p.as_buffer(), q.as_buffer()) for p, q in zip(x, y, strict=True)]
+            yield from rows(fields, {"a": batch.column("a"), "b": batch.column("b"), "similarity": np.array(found, float)})
 
     left = sets.select(F.col("node").alias("b"), F.col("items").alias("y"))
     right = sets.select(F.col("node").alias("a"), F.col("items").alias("x"))
-    return pairs.join(left, "b").join(right, "a").mapInArrow(run, fields)
+    return staged(pairs.join(left, "b").join(right, "a").mapInArrow(run, fields))
+
+
+def _possible(x: str, y: str, similarity: float) -> Column:
+    """Can sets x and y be similar enough, by weights (``size``) and shared weights (``shared``) alone.
+
+    Two sets have at most the smaller shared weight in common.
+    """
+    common = F.least(F.col(f"{x}shared"), F.col(f"{y}shared"))
+    return common >= F.lit(similarity) * (F.col(f"{x}size") + F.col(f"{y}size") - common)
+
+
+def _crowded(banded: DataFrame) -> DataFrame:
+    """band, node, size, shared, centre, centre_size, centre_shared of buckets with two texts or more.
+
+    The centre is the member with the largest share of shared weight, of equal
+    ones the least.
+    """
+    banded = staged(banded)
+    central = F.struct((-F.col("shared") / F.col("size")).alias("r"), F.col("node").alias("node"), F.col("size").alias("size"), F.col("shared").alias("shared"))
+    buckets = banded.groupBy("band").agg(F.min("node").alias("low"), F.max("node").alias("high"), F.min(central).alias("m")).where("low < high")
+    buckets = buckets.select("band", F.col("m.node").alias("centre"), F.col("m.size").alias("centre_size"), F.col("m.shared").alias("centre_shared"))
+    return staged(banded.join(buckets, "band").distinct())
+
+
+def _to_centres(crowded: DataFrame, similarity: float) -> DataFrame:
+    """Pairs (a < b) of a bucket's centre and its other members that can be similar enough."""
+    pairs = crowded.where(F.expr("node <> centre") & _possible("", "centre_", similarity))
+    return staged(pairs.select(F.least("node", "centre").alias("a"), F.greatest("node", "centre").alias("b")).distinct())
+
+
+def _open_buckets(crowded: DataFrame, links: DataFrame) -> DataFrame:
+    """crowded's columns, class c and ``lead`` (is it the most central member of its class here) of the buckets with more than one class."""
+    classes = staged(components(links.select("a", "b")))
+    placed = crowded.join(classes, "node", "left").withColumn("c", F.coalesce("component", "node")).drop("component")
+    bucket, own = Window.partitionBy("band"), Window.partitionBy("band", "c")
+    central = F.struct((-F.col("shared") / F.col("size")).alias("r"), F.col("node").alias("node"))
+    marked = placed.select("*", F.min("c").over(bucket).alias("low_"), F.max("c").over(bucket).alias("high_"), F.min(central).over(own).alias("first_"))
+    return staged(marked.where("low_ < high_").withColumn("lead", F.col("node") == F.col("first_.node")).drop("low_", "high_", "first_"))
 
 
 def near_copies(documents: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
@@ -202,28 +335,40 @@ def near_copies(documents: DataFrame, similarity: float = SIMILARITY) -> DataFra
     """
     docs = documents.select(F.col("doc_id").cast("long"), F.coalesce("text", F.lit("")).alias("text")).withColumn("node", F.xxhash64("text"))
     same = staged(docs.groupBy("node").agg(F.min("doc_id").alias("first")))
-    banded = staged(_banded(docs.select("node", "text")))
-    buckets = banded.groupBy("band").agg(F.min("node").alias("centre"), F.max("node").alias("last")).where("centre < last")
-    crowded = staged(banded.join(buckets.select("band", "centre"), "band").select("band", "node", "centre").distinct())
+    crowded = _crowded(_banded(docs.select("node", "text")).withColumn("shared", F.col("size")))
 
     involved = crowded.select("node").distinct().join(same, "node")
     one = docs.join(involved, "node").where(F.col("doc_id").eqNullSafe(F.col("first"))).select("node", "text")
     sets = staged(_sets(one).groupBy("node").agg(F.first("items").alias("items")))
 
-    tested = staged(crowded.where("node <> centre").select(F.least("node", "centre").alias("a"), F.greatest("node", "centre").alias("b")).distinct())
-    links = staged(_verified(tested, sets, similarity))
-    for whole in (False, True):  # against other classes' least members, then whatever is left
-        classes = staged(components(links))
-        placed = crowded.select("band", "node").join(classes, "node", "left").select("band", "node", F.coalesce("component", "node").alias("c"))
-        mixed = placed.groupBy("band").agg(F.min("c").alias("low"), F.max("c").alias("high")).where("low < high").select("band")
-        open_ = staged(placed.join(mixed, "band", "left_semi"))
-        mine = open_.select("band", F.col("node").alias("x"), F.col("c").alias("cx"))
-        if not whole:
-            mine = mine.groupBy("band", "cx").agg(F.min("x").alias("x"))
-        fresh = mine.join(open_, "band").where("cx < c" if whole else "cx <> c").select(F.least("x", "node").alias("a"), F.greatest("x", "node").alias("b")).distinct()
-        fresh = staged(fresh.join(tested, ["a", "b"], "left_anti"))
-        links = staged(links.unionByName(_verified(fresh, sets, similarity)))
-        tested = tested.unionByName(fresh)
+    measured = _compared(_to_centres(crowded, similarity), sets)
+    similar = F.col("similarity") >= similarity
+    # texts of buckets that are not of one class yet: what they share with none of the others rules most pairs out
+    again = staged(_open_buckets(crowded, measured.where(similar)).select("node", "size").distinct())
+    open_sets = staged(sets.join(again.select("node"), "node", "left_semi"))
+    total = again.agg(F.sum("size").alias("n")).first()["n"] or 0
+    shared = again.join(_unique_counts(open_sets, int(total)), "node", "left").select("node", (F.col("size") - F.coalesce("unique", F.lit(0))).cast("double").alias("shared"), "size")
+    shared = staged(shared.where(F.col("shared") >= F.lit(similarity) * F.col("size")).drop("size"))
+    # the others meet again in longer bands
+    crowded = _crowded(_rebanded(open_sets.join(shared, "node")))
+    fresh = staged(_to_centres(crowded, similarity).join(measured, ["a", "b"], "left_anti"))
+    measured = staged(measured.unionByName(_compared(fresh, sets)))
+    # 1 - similarity is a metric: two texts whose similarities to their centre differ by more than the allowed distance are too far apart
+    near = measured.select(F.col("a").alias("_a"), F.col("b").alias("_b"), F.col("similarity").alias("_s"))
+    crowded = crowded.join(near, (F.least("node", "centre") == F.col("_a")) & (F.greatest("node", "centre") == F.col("_b")), "left")
+    sketch = [f"bits{i}" for i in range(SKETCH)]
+    crowded = staged(crowded.select("band", "node", "size", "shared", *sketch, F.when(F.col("node") == F.col("centre"), 1.0).otherwise(F.col("_s")).alias("to_centre")))
+    for whole in (False, True):  # against the most central member of each other class, then whatever is left
+        members = _open_buckets(crowded, measured.where(similar))
+        mine = members if whole else members.where("lead")
+        mine = mine.select("band", F.col("node").alias("x"), F.col("c").alias("cx"), F.col("size").alias("x_size"), F.col("shared").alias("x_shared"), F.col("to_centre").alias("x_to_centre"), *[F.col(c).alias(f"x_{c}") for c in sketch])
+        close = F.coalesce(F.abs(F.col("x_to_centre") - F.col("to_centre")) <= 1 - similarity + 1e-9, F.lit(True))
+        # a pair of two leads is met from one side only
+        meet = F.expr("cx <> c and x < node" if whole else "cx <> c and (x < node or not lead)")
+        pairs = mine.join(members, "band").where(meet & close & _possible("x_", "", similarity) & _agree("x_", "", similarity))
+        fresh = staged(pairs.select(F.least("x", "node").alias("a"), F.greatest("x", "node").alias("b")).distinct().join(measured, ["a", "b"], "left_anti"))
+        measured = staged(measured.unionByName(_compared(fresh, sets)))
+    links = measured.where(similar)
     classes = staged(components(links.select("a", "b")))
     degree = links.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count("*").alias("n_links"))
     nodes = same.join(classes, "node", "left").join(degree, "node", "left").select("node", "first", F.coalesce("component", "node").alias("c"), F.coalesce("n_links", F.lit(0)).alias("n_links"))

@@ -181,6 +181,24 @@ def test_near_copies(request, which):
     assert Counter(got) == Counter(brute_classes(texts(df)))
 
 
+def test_near_copies_of_one_original(spark):
+    """Many texts edited apart from one original, around the similarity: crowded buckets, no link lost."""
+    rng = np.random.default_rng(11)
+    words = [f"w{i}" for i in range(150)]
+    data = []
+    for i in range(160):
+        w = list(words)
+        for _ in range(int(rng.integers(0, 9))):
+            at = int(rng.integers(len(w)))
+            if rng.random() < 0.5:
+                del w[at]
+            else:
+                w[at] = f"x{int(rng.integers(10**6))}"
+        data.append((i, " ".join(w)))
+    got = [(r.doc_id, r.class_id) for r in dartminhash.near_copies(spark.createDataFrame(data, "doc_id long, text string")).collect()]
+    assert Counter(got) == Counter(brute_classes(data))
+
+
 def test_one_of_each(edge):
     kept = {r.doc_id for r in dartminhash.one_of_each(edge).collect()}
     assert {4, 5, 12, 13, 14} <= kept and not {6, 7} & kept
