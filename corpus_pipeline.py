@@ -10,7 +10,7 @@ from prefixcube import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
 from prefixcube.llm import bpe, dartminhash, decontam, pii, rules
-from prefixcube.llm.common import load, staged
+from prefixcube.llm.common import load, prepare, staged
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -20,6 +20,7 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each class of near copies stays."""
+    prepare(spark)
     return dartminhash.one_of_each(docs)
 
 
@@ -30,11 +31,13 @@ def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def private(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Personal data is replaced by its kind."""
+    prepare(spark)
     return pii.redacted(docs)
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Every text's token ids, with the check that they decode to it."""
+    prepare(spark)
     return bpe.round_trip_digests(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
