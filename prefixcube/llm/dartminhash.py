@@ -380,8 +380,8 @@ def near_copies(documents: DataFrame, similarity: float = SIMILARITY) -> DataFra
 def one_of_each(documents: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     """The documents, all columns, less all but the one of least doc_id of each class.
 
-    Of repeated rows with one doc_id one stays.
+    Of repeated rows one stays.  Rows without an id stay if some class has no
+    row with an id.
     """
-    keep = near_copies(documents, similarity).groupBy("class_id").agg(F.min("doc_id").alias("doc_id")).select("doc_id")
-    kept = documents.join(keep, "doc_id", "left_semi")
-    return kept.dropDuplicates(["doc_id"])
+    keep = near_copies(documents, similarity).groupBy("class_id").agg(F.min("doc_id").alias("_kept")).select("_kept")
+    return documents.join(keep, F.col("doc_id").eqNullSafe(F.col("_kept")), "left_semi").dropDuplicates(["doc_id", "text"])

@@ -201,7 +201,9 @@ def test_near_copies_of_one_original(spark):
 
 def test_one_of_each(edge):
     kept = {r.doc_id for r in dartminhash.one_of_each(edge).collect()}
-    assert {4, 5, 12, 13, 14} <= kept and not {6, 7} & kept
+    assert {4, 5, 12, 13, 14} <= kept and not {6, 7, None} & kept
+    lone = edge.where("doc_id is null or doc_id = 14")
+    assert {r.doc_id for r in dartminhash.one_of_each(lone).collect()} == {None, 14}
     assert dartminhash.near_copies(edge.limit(0)).count() == 0
 
 
