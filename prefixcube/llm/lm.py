@@ -3,9 +3,9 @@
 Bigram counts of the training documents are quantised to level
 1 + floor(log2 count).  The filter holds every bigram once for each level up to
 its own, so its count is read back by probing level after level until one is
-missing.  P(w | v) = (c(vw) + m P(w)) / (c(v) + m) with the base's P(w); counts
-of words are exact for the frequent ones, which are at most 2**22 whatever the
-corpus, and a class average for the rest.
+missing.  P(w | v) = (c(vw) + m P(w)) / (c(v) + m) with the base's P(w).  Counts
+of words are exact for all words: the frequent ones, at most 2**22 whatever the
+corpus, are broadcast, and a document's others are joined to it.
 
 The filter is built in buckets of about ``BUCKET`` bigrams and grows with the
 corpus.  Whole buckets are grouped into shards of at most ``SHARD_BYTES``; each
@@ -27,7 +27,7 @@ from .common import fold, rows, staged, struct
 from .textkernel import U64, Chunk, chunks, mix, row_sums
 
 END = U64(0x2545F4914F6CDD1D)
-#: Words counted exactly by the scorer have at least this share of all tokens, so there are at most 2**22.
+#: Words that are broadcast have at least this share of all tokens, so there are at most 2**22; the others are joined.
 FREQUENT = 2.0**-22
 BUCKET = 1 << 19
 PROBES, BITS_PER_ENTRY = 7, 12
@@ -192,12 +192,11 @@ def _shards(table: DataFrame, buckets: int) -> Iterator[Shard]:
 
 
 class Words:
-    """Counts of the frequent words, and the average of the others."""
+    """Counts of the frequent words."""
 
     def __init__(self, word: np.ndarray, n: np.ndarray, total: int, distinct: int):
         order = np.argsort(word)
         self.word, self.n, self.total, self.distinct = word[order], n[order], total, distinct
-        self.rest = (total - int(n.sum())) / max(1, distinct - len(word))
 
     def look(self, token: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(exact count or 0, is it known here)."""
@@ -207,6 +206,16 @@ class Words:
         hit = self.word[at] == token
         return np.where(hit, self.n[at], 0), hit
 
+    def counts(self, token: np.ndarray, word: np.ndarray, n: np.ndarray) -> np.ndarray:
+        """Exact counts, given those of the other words that occur; 0 for unseen ones."""
+        count, hit = self.look(token)
+        word, first = np.unique(word, return_index=True)
+        if len(word):
+            rare = np.flatnonzero(~hit)
+            at = np.minimum(np.searchsorted(word, token[rare]), len(word) - 1)
+            count[rare] = np.where(word[at] == token[rare], n[first[at]], 0)
+        return count
+
     def log_base(self, count: np.ndarray) -> np.ndarray:
         return np.log10((count + 0.5) / (self.total + 0.5 * (self.distinct + 1)))
 
@@ -230,8 +239,8 @@ def scores(documents: DataFrame, training: DataFrame) -> DataFrame:
     """Adds n_tokens, n_known, train_tokens, base_score, score to doc_id and held_out.
 
     ``documents``: doc_id, held_out, text; ``training``: text.  A null text is
-    empty and has its end alone.  base_score is exact for all words: the rare
-    ones, which are not broadcast, are joined.
+    empty and has its end alone.  Both scores use exact counts of all words: the
+    rare ones, which are not broadcast, are joined.
     """
     training = training.select("text")
     counted = staged(word_counts(training))
@@ -242,7 +251,7 @@ def scores(documents: DataFrame, training: DataFrame) -> DataFrame:
     table = staged(build_filter(training, words.total))
     docs = documents.select(F.xxhash64("doc_id", "text").alias("key"), "doc_id", "held_out", "text")
 
-    asked = struct("key long, word long, n long")
+    asked = struct("key long, word long")
 
     def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         frequent = shared.value
@@ -256,14 +265,14 @@ def scores(documents: DataFrame, training: DataFrame) -> DataFrame:
                 order = np.lexsort((token, row))
                 row, token = row[order], token[order]
                 first = np.flatnonzero(np.concatenate([[True], (row[1:] != row[:-1]) | (token[1:] != token[:-1])])) if len(row) else np.empty(0, np.int64)
-                yield from rows(asked, {"key": keys[c.first + row[first]], "word": token[first].view(np.int64), "n": np.diff(np.concatenate([first, [len(row)]]))}, 100_000)
+                yield from rows(asked, {"key": keys[c.first + row[first]], "word": token[first].view(np.int64)}, 100_000)
 
-    # equal rows ask the same, so each question counts once
-    rare = docs.select("key", "text").mapInArrow(ask, asked).join(counted.where(F.col("n") < words.total * FREQUENT).withColumnRenamed("n", "c"), "word", "left")
-    value = F.log10((F.coalesce("c", F.lit(0)) + 0.5) / F.lit(words.total + 0.5 * (words.distinct + 1)))
-    copies = docs.groupBy("key").agg(F.count("*").alias("copies"))
-    rare = rare.groupBy("key").agg(F.sum(value * F.col("n")).alias("rare_score"), F.sum(F.when(F.col("c") > 0, F.col("n")).otherwise(0)).alias("rare_known"))
-    rare = rare.join(copies, "key").select("key", (F.col("rare_score") / F.col("copies")).alias("rare_score"), (F.col("rare_known") / F.col("copies")).cast("long").alias("rare_known"))
+    # equal rows ask the same, so a set holds each answer once
+    rare = docs.select("key", "text").mapInArrow(ask, asked).join(counted.where(F.col("n") < words.total * FREQUENT), "word")
+    rare = rare.groupBy("key").agg(F.collect_set(F.struct("word", "n")).alias("rare")).select("key", F.col("rare.word").alias("rare_word"), F.col("rare.n").alias("rare_n"))
+    docs = docs.join(rare, "key", "left")
+    if (table.agg(F.sum("size")).first()[0] or 0) // 8 > SHARD_BYTES:
+        docs = staged(docs)  # read by several passes
 
     fields = struct("key long, doc_id long, held_out boolean, n_tokens long, known long, base double, part double")
 
@@ -274,20 +283,19 @@ def scores(documents: DataFrame, training: DataFrame) -> DataFrame:
             frequent, part = shared.value, filter_.value
             for batch in batches:
                 for c in chunks(batch.column("text"), lower=True):
+                    row = batch.slice(c.first, len(c))
                     token, bounds = tokens(c)
                     before, key = bigrams(token, bounds)
-                    count, hit = frequent.look(token)
-                    base = np.where(hit, frequent.log_base(count), 0.0)
+                    word, n = (row.column(x).flatten().to_numpy(zero_copy_only=False) for x in ("rare_word", "rare_n"))
+                    count = frequent.counts(token, word.view(U64), n)
+                    base = frequent.log_base(count)
                     here, pair = part.counts(key)
                     context = np.empty(len(token))
-                    n = np.where(hit, count, frequent.rest)
-                    context[1:] = n[:-1]
-                    ends, _ = frequent.look(np.array([END]))
-                    context[bounds[:-1]] = ends[0]
+                    context[1:] = count[:-1]
+                    context[bounds[:-1]] = count[bounds[1:] - 1]  # that of the end
                     context = np.maximum(context, pair)
-                    p = (pair + SMOOTHING * 10 ** frequent.log_base(n)) / (context + SMOOTHING)
-                    row = batch.slice(c.first, len(c))
-                    yield from rows(fields, {"key": row.column("key"), "doc_id": row.column("doc_id"), "held_out": row.column("held_out"), "n_tokens": np.diff(bounds), "known": row_sums((hit & (count > 0)).astype(np.int64), bounds), "base": row_sums(base, bounds), "part": row_sums(np.where(here, np.log10(p), 0.0), bounds)})
+                    p = (pair + SMOOTHING * 10**base) / (context + SMOOTHING)
+                    yield from rows(fields, {"key": row.column("key"), "doc_id": row.column("doc_id"), "held_out": row.column("held_out"), "n_tokens": np.diff(bounds), "known": row_sums((count > 0).astype(np.int64), bounds), "base": row_sums(base, bounds), "part": row_sums(np.where(here, np.log10(p), 0.0), bounds)})
 
         return docs.mapInArrow(run, fields)
 
@@ -298,13 +306,13 @@ def scores(documents: DataFrame, training: DataFrame) -> DataFrame:
         out = one.join(sums, "key").withColumn("part", F.col("all") * len(passes) / F.col("n")).drop("all", "n")
     else:
         out = passes[0]
-    return out.join(rare, "key", "left").select(
+    return out.select(
         "doc_id",
         "held_out",
         "n_tokens",
-        (F.col("known") + F.coalesce("rare_known", F.lit(0))).alias("n_known"),
+        F.col("known").alias("n_known"),
         F.lit(words.total).cast("long").alias("train_tokens"),
-        (F.col("base") + F.coalesce("rare_score", F.lit(0.0))).alias("base_score"),
+        F.col("base").alias("base_score"),
         F.col("part").alias("score"),
     )
 

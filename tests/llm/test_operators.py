@@ -270,6 +270,17 @@ def test_base_scores(request, which, monkeypatch):
         assert got == want
 
 
+@pytest.mark.parametrize("which", ["edge", "docs"])
+def test_scores_know_joined_words(request, which, monkeypatch):
+    """``score`` is the same whether a word's count is broadcast or joined."""
+    df = request.getfixturevalue(which)
+    found = []
+    for frequent in (lm.FREQUENT, 0.01, 2.0):
+        monkeypatch.setattr(lm, "FREQUENT", frequent)
+        found.append(Counter((r.doc_id, r.n_known, round(r.base_score, 4), round(r.score, 4)) for r in lm.corpus_scores(df).collect()))
+    assert found[0] == found[1] == found[2]
+
+
 def test_bloom_counts():
     rng = np.random.default_rng(6)
     key = lm.mix(rng.integers(1, 2**62, 20_000).astype(np.uint64))
