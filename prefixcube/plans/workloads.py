@@ -106,7 +106,7 @@ def synthetic(name: str, cards: tuple[int, ...], m: int, skew: int | None = None
 
 
 def tenths(k: int) -> str:
-    """A source condition that keeps k tenths of the orders."""
+    """A source condition that keeps k tenths of the orders: for the n sweeps of experiments only."""
     return f" WHERE l_orderkey % 10 < {k}"
 
 
@@ -158,20 +158,19 @@ hosts = Workload("w18_pages", "<pages>", (("host", "regexp_extract(url, '://([^/
 
 
 def points() -> dict[str, Workload]:
-    """A representative point of every workload, sized for sf0.01."""
+    """A representative point of every workload over its whole tables, sized for sf0.01."""
     found = [
         synthetic("w01_full_c8", (8,) * 4, 1),
         synthetic("w02_full_c160", (160,) * 3, 1),
-        synthetic("w02_full_c160_half", (160,) * 3, 1, where=tenths(5)),
         synthetic("w03_c5_m10", (5,) * 6, 10),
         synthetic("w03_dense_c12_m10", (12,) * 6, 10),
         synthetic("w03_sparse_c38_m10", (38,) * 6, 10),
         synthetic("w03_dense_c12_m100", (12,) * 6, 100),
         synthetic("w03_sparse_c38_m100", (38,) * 6, 100),
-        synthetic("w04_c11_n4", (11,) * 6, 10, where=tenths(4)),
-        synthetic("w04_c38_n6", (38,) * 6, 10, where=tenths(6)),
-        synthetic("w05_c5_n5", (5,) * 6, 10, where=tenths(5)),
-        synthetic("w05_c48_n5", (48,) * 6, 10, where=tenths(5)),
+        synthetic("w04_c11", (11,) * 6, 10),
+        synthetic("w04_c38", (38,) * 6, 10),
+        synthetic("w05_c5", (5,) * 6, 10),
+        synthetic("w05_c48", (48,) * 6, 10),
         *[synthetic(f"w06_d{d}", (12,) * d, 20) for d in (3, 4, 5, 7)],
         *[synthetic(f"w07_m{m}", (12,) * 6, m) for m in (50, 500)],
         *[synthetic(f"w08_skew{s}", (12,) * 6, 50, skew=s) for s in (0, 1, 2, 3)],

@@ -108,7 +108,7 @@ def _methods() -> None:
 
 
 def _workloads() -> None:
-    compared = {"w03_dense_c12_m10", "w03_sparse_c38_m10", "w03_dense_c12_m100", "w05_c48_n5", "w07_m50", "w08_skew2", "w14_weblog", "w14_weblog_skew", "w17_star6", "w18_docs5"}
+    compared = {"w03_dense_c12_m10", "w03_sparse_c38_m10", "w03_dense_c12_m100", "w05_c48", "w07_m50", "w08_skew2", "w14_weblog", "w14_weblog_skew", "w17_star6", "w18_docs5"}
     for name, w in workloads.points().items():
         add(name, cube_query(w), w.cube_sql())
         if name in compared:

@@ -100,6 +100,14 @@ def test_every_figure_has_points():
     assert set(experiments.scaling()) == {str(f) for f in range(14, 21)}
 
 
+def test_registered_points_read_whole_tables(spark, sf):
+    n = spark.read.parquet(f"{sf}/lineitem.parquet").count()
+    points = [w for w in workloads.points().values() if w.tables == ("lineitem",)]
+    assert {w.name[:3] for w in points} >= {"w02", "w04", "w05"}
+    assert [w.name for w in points if w.table(spark, sf).count() != n] == []
+    assert [q for q, sql in registry.oracle_sql().items() if "l_orderkey % 10 <" in sql] == []
+
+
 def test_a_figure_runs(spark, sf):
     w = workloads.synthetic("t", (5,) * 4, 10)
     assert {experiments.measure(spark, w, m, sf)["method"] for m in ("sweep", "sweep_external@1")} == {"sweep", "sweep_external@1"}
