@@ -58,7 +58,7 @@ def measure(c: Chunk) -> dict[str, np.ndarray]:
     covered = np.cumsum(cover[:-1]) > 0
 
     breaks = np.flatnonzero(c.data == 10)
-    starts = np.sort(np.concatenate([at[:-1], breaks + 1]))
+    starts = np.unique(np.concatenate([at[:-1], breaks + 1]))  # an empty row or a \n before a row gives its start twice
     row = np.searchsorted(at, starts, "right") - 1
     starts, row = starts[row < n], row[row < n]
     keep = starts < at[row + 1]

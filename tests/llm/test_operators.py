@@ -404,6 +404,13 @@ def test_measures(request, which, spark, sf):
     assert not any(r.kept and r.base_failed for r in got)
 
 
+def test_lines_after_rows_without_a_start_of_their_own(spark):
+    """Empty, null and \\n-ended texts in the same batch add no line to the text that follows."""
+    data = [(1, None), (2, "one line"), (3, ""), (4, "one line"), (5, "a b\n"), (6, "c d\nc d\n"), (7, ""), (8, None), (9, "e\n\nf"), (10, "")]
+    got = {r.doc_id: (r.n_lines, r.n_dup_lines) for r in rules.measured(spark.createDataFrame(data, "doc_id long, text string").coalesce(1)).collect()}
+    assert got == {1: (0, 0), 2: (1, 0), 3: (0, 0), 4: (1, 0), 5: (1, 0), 6: (2, 1), 7: (0, 0), 8: (0, 0), 9: (2, 0), 10: (0, 0)}
+
+
 def test_exact_bounds():
     from decimal import Decimal
 
