@@ -14,6 +14,7 @@ from __future__ import annotations
 
 import hashlib
 import re
+from bisect import bisect_right
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -135,13 +136,15 @@ LABELS = len(KINDS) + 1  # 0: no entity
 def _graph(text: str, spans: list[tuple[int, int, int]]) -> tuple[list[tuple[int, int]], np.ndarray, list[tuple[int, int]], list[tuple[int, int]]]:
     """Tokens, labels that base spans give (0: none), chain edges and skip edges."""
     at = tokens(text)
-    label = np.zeros(len(at), int)
+    label, stops = np.zeros(len(at), int), [y for _, y in at]
     for kind, a, b in reversed(spans):
-        for i, (x, y) in enumerate(at):
-            if x < b and y > a:
-                label[i] = kind + 1
+        i = bisect_right(stops, a)
+        while i < len(at) and at[i][0] < b:
+            label[i] = kind + 1
+            i += 1
     chain = [(i, i + 1) for i in range(len(at) - 1) if not text[at[i][1] : at[i + 1][0]].strip(_EDGE)]
-    skips = [e for e in skip_edges([likeness(text, *x) for x in at]) if e not in set(chain)]
+    near = set(chain)
+    skips = [e for e in skip_edges([likeness(text, *x) for x in at]) if e not in near]
     return at, label, chain, skips
 
 
@@ -192,15 +195,15 @@ class SkipChainField:
         x, y, n = [], [], len(features("1", 0, 1))
         for text in texts:
             at, label, chain, skips = _graph(text, base_spans(text))
+            own = np.zeros((len(at), n + 2 * LABELS))
             for i, (a, b) in enumerate(at):
-                own = np.zeros(n + 2 * LABELS)
-                own[:n] = features(text, a, b)
-                for block, edges in ((0, chain), (1, skips)):
-                    for p, q in edges:
-                        if i in (p, q):
-                            own[n + block * LABELS + label[q if i == p else p]] += 1
-                x.append(own)
-                y.append(label[i])
+                own[i, :n] = features(text, a, b)
+            for block, edges in ((0, chain), (1, skips)):
+                for p, q in edges:
+                    own[p, n + block * LABELS + label[q]] += 1
+                    own[q, n + block * LABELS + label[p]] += 1
+            x += list(own)
+            y += label.tolist()
         w = np.zeros((n + 2 * LABELS, LABELS))
         w[n:] = np.concatenate([np.eye(LABELS)] * 2)  # like labels attract where the sample says nothing
         if x:
@@ -239,13 +242,13 @@ class SkipChainField:
 
 
 def sampled_field(documents: DataFrame, text: str = "text", sample: int = 800) -> SkipChainField:
-    """A field fitted on a bounded sample of the documents that hold a digit or an ``@``."""
+    """A field fitted on the whole texts of a bounded sample of the documents that hold a digit or an ``@``."""
     some = documents.where(F.col(text).rlike("[0-9]{3}|@")).select("doc_id", text)
     n = some.count()
     chosen = some.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20)) / float(1 << 20) < min(1.0, sample / max(1, n)))
-    # windows around candidates are all that the fit looks at
-    windows = chosen.select("doc_id", F.explode(F.regexp_extract_all(text, F.lit(r"(.{0,60}[0-9@].{0,120})"), 1)).alias("w")).orderBy(F.xxhash64("doc_id", "w"), "w").limit(8 * sample)
-    return SkipChainField(sample).fit([r.w for r in windows.orderBy("w").collect()])
+    # the limit is for ids that occur in many rows; with distinct ids the sample does not reach it
+    found = chosen.select(F.col(text).alias("t")).orderBy(F.xxhash64("doc_id", text), text).limit(2 * sample)
+    return SkipChainField(sample).fit(sorted(r.t for r in found.collect()))
 
 
 def written(spans: list[tuple[int, int, int]]) -> str:

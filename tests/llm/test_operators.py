@@ -358,6 +358,15 @@ def best_edits(pattern, text):
     return best
 
 
+def test_field_learns_from_distant_tokens(spark):
+    """Tokens that repeat farther apart than a line are skip edges of the fit."""
+    data = [(i, f"call +4930{i:07d} now\n" + "plain words only " * 40 + f"\nagain 4930{i:07d} or write u{i}x@mail.org\n") for i in range(60)]
+    field = pii.sampled_field(spark.createDataFrame(data, "doc_id long, text string"))
+    whole = pii.SkipChainField().fit(sorted(t for _, t in data))
+    assert np.allclose(field.skip, whole.skip) and np.allclose(field.weights, whole.weights)
+    assert not np.allclose(field.skip, 3 * np.eye(pii.LABELS))  # what it is when the sample has no skip edge
+
+
 def test_decontamination(spark, sf, docs, edge):
     bench = spark.read.parquet(f"{sf}/benchmark.parquet")
     items = {r.item_id: decontam.normal(r.text) for r in bench.collect()}
