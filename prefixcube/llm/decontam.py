@@ -5,7 +5,8 @@ item occurs with at most k edits, one piece occurs exactly.  All pieces of a
 block of items are searched at once by an automaton.  Around a hit, ever longer
 runs of pieces are verified with Myers' bit-parallel edit distance, up to the
 whole item: a run of j pieces may have j - 1 edits, and by the same principle
-an occurrence has a piece all of whose runs stay within theirs.
+an occurrence has a piece all of whose runs stay within theirs.  Short items,
+which edits would make match by chance, are searched word for word.
 """
 
 from __future__ import annotations
@@ -23,7 +24,7 @@ from .common import arrow_schema, rows, struct
 
 #: Characters of items that are broadcast in one block; more items make more blocks, each run against all documents.
 BLOCK_CHARS = 4 << 20
-#: Items with fewer characters are too common to be evidence and are not searched.
+#: Items with fewer characters match by chance when edited, so they have to occur as they are, between word boundaries.
 LEAST_CHARS = 24
 
 
@@ -32,6 +33,12 @@ def normal(text: str) -> str:
     return " ".join(text.lower().split())
 
 
+def whole(text: str, start: int, stop: int) -> bool:
+    """Does ``text[start:stop]`` neither start nor stop inside a word?"""
+    inside = (i for i in (start, stop) if 0 < i < len(text))
+    return not any(text[i - 1].isalnum() and text[i].isalnum() for i in inside)
+
+
 def myers(masks: dict[str, int], length: int, text: str, budget: int) -> tuple[int, int]:
     """(least edits, end) of a pattern anywhere in ``text``; (budget + 1, -1) if there is none within the budget."""
     top, full = 1 << (length - 1), (1 << length) - 1
@@ -87,10 +94,11 @@ class PigeonholeMatcher:
         pieces: dict[str, list[tuple[int, int, int]]] = {}
         for item, text in self.items:
             s = normal(text)
-            if len(s) < LEAST_CHARS:
+            if not s:
                 continue
-            budget = max(1, int(len(s) * self.share))
+            budget = max(1, int(len(s) * self.share)) if len(s) >= LEAST_CHARS else 0
             cuts = [len(s) * i // (budget + 1) for i in range(budget + 2)]
+            # with no budget the one piece is the item
             for i, (a, b) in enumerate(zip(cuts, cuts[1:], strict=False)):
                 pieces.setdefault(s[a:b], []).append((len(self.patterns), a, i))
             self.patterns.append((item, s, budget, runs(s, cuts)))
@@ -105,10 +113,15 @@ class PigeonholeMatcher:
             return {}
         s = normal(text)
         hits: dict[int, set[tuple[int, int]]] = {}
+        exact: dict[int, int] = {}
         for end, (size, places) in self.automaton.iter(s):
             for k, offset, piece in places:
+                if self.patterns[k][2] == 0:
+                    if whole(s, end + 1 - size, end + 1):
+                        exact.setdefault(self.patterns[k][0], end + 1)
+                    continue
                 hits.setdefault(k, set()).add((end + 1 - size - offset, piece))
-        out: dict[int, tuple[int, int]] = {}
+        out = {item: (0, end) for item, end in exact.items()}
         for k, places in hits.items():
             item, pattern, budget, above = self.patterns[k]
             best, done = (budget + 1, -1), -1

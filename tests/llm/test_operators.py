@@ -390,6 +390,16 @@ def test_decontamination(spark, sf, docs, edge):
     assert decontam.matches(edge, bench).count() == 0 and decontam.matches(edge.limit(0), bench.limit(0)).count() == 0
 
 
+def test_decontamination_of_short_items(spark):
+    """An item under the least length is found where it occurs word for word, and only there."""
+    items = [(1, "Paris"), (2, "a^2 + b^2 = c^2"), (3, "42"), (4, "  "), (5, "The boiling point of water is one hundred"), (5, "100 C")]
+    data = [(1, "It is  PARIS."), (2, "comparison of parishes"), (3, "so A^2 +\nb^2 = c^2 holds"), (4, "142 and 421"), (5, "x 42"), (6, None), (7, ""), (8, "paros"), (9, "at 100 c, then the boilin point of water is one hundred"), (10, "paris, then paris")]
+    docs, bench = spark.createDataFrame(data, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    found = sorted((r.doc_id, r.item_id, r.edits, r.match_end) for r in decontam.matches(docs, bench).collect())
+    assert found == [(1, 1, 0, 11), (3, 2, 0, 18), (5, 3, 0, 4), (9, 5, 0, 8), (10, 1, 0, 5)]
+    assert sorted(r.doc_id for r in decontam.without_items(docs, bench).collect()) == [2, 4, 6, 7, 8]
+
+
 def naive_measures(text):
     w = WORD.findall(text)
     n, windows = len(w), Counter(tuple(w[i : i + 5]) for i in range(len(w) - 4))
