@@ -11,13 +11,23 @@ from pyspark.sql import DataFrame, SparkSession
 _made: list[tuple[SparkSession, str]] = []
 
 
-def scratch_dir(spark: SparkSession) -> str:
-    """A new folder under spark.checkpoint.dir, which driver and executors share; a local one only where none is set."""
+def shared_dir(spark: SparkSession) -> str:
+    """The folder of spark.checkpoint.dir, which driver and executors share.
+
+    Where none is set it is one in the warehouse; in local mode, where one
+    machine is all there is, a temporary one.
+    """
     top = spark.conf.get("spark.checkpoint.dir", None)
     if not top:
-        top = tempfile.mkdtemp(prefix="prefixcube-")
+        local = spark.sparkContext.master.startswith("local")
+        top = tempfile.mkdtemp(prefix="prefixcube-") if local else f"{spark.conf.get('spark.sql.warehouse.dir').rstrip('/')}/_prefixcube"
         spark.conf.set("spark.checkpoint.dir", top)
-    path = f"{top.rstrip('/')}/sweep-{uuid.uuid4().hex}"
+    return top.rstrip("/")
+
+
+def scratch_dir(spark: SparkSession) -> str:
+    """A new folder in the shared one."""
+    path = f"{shared_dir(spark)}/sweep-{uuid.uuid4().hex}"
     _made.append((spark, path))
     return path
 
