@@ -1,13 +1,19 @@
 """Personal data: exact patterns plus a skip-chain conditional random field.
 
-The patterns give the base spans, which always stay.  The field works on tokens
-(runs without white space) that hold a digit or an ``@``; every other token is
-fixed to no entity, so it separates chains.  Neighbouring tokens share a
-transition potential, and tokens of a document that are equal or similar share
-a skip potential, each with the next one like it, so a token repeated n times
-adds n - 1 edges.  Tokens under base spans are evidence.  Loopy sum-product
-messages carry it to the others; a token whose belief in an entity is at least
-``belief`` becomes a span.
+The patterns give the base spans, which always stay.  The field runs over every
+document.  Its variables are the tokens (runs without white space) that hold a
+digit or an ``@``; a token without either can be in no span of these kinds, so
+it is no variable.  Neighbouring tokens share a transition potential, and tokens
+of a document that are equal or similar, however far apart, share a skip
+potential, each with the next one like it, so a token repeated n times adds
+n - 1 edges.  All potentials are learned from base spans.  Tokens under base
+spans are evidence; loopy sum-product messages carry it to the others, and a
+token whose belief in an entity is at least ``belief`` becomes a span, with or
+without edges.
+
+The field is taught by the patterns, so what it can add are tokens like those
+that the patterns find: broken or shortened forms of an entity of the same
+document, and tokens whose form and neighbours speak for a kind.
 """
 
 from __future__ import annotations
@@ -35,7 +41,8 @@ _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 _DIGIT = re.compile(r"[0-9]")
-_TOKEN = re.compile(r"\S*[0-9@]\S*")
+_TOKEN = re.compile(r"[0-9@][^\x20\x09-\x0D]*")
+_SPACES = " \n\t\r\x0b\x0c"
 _SPLIT = re.compile(r"[^0-9]+")
 _EDGE = " \t\r\n.,;:!?\"'()[]{}<>*$%&#|="
 
@@ -80,22 +87,33 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
 
 
 def tokens(text: str) -> list[tuple[int, int]]:
-    """Token spans without punctuation at their edges; a leading ``+`` stays."""
-    out = []
+    """Token spans without punctuation at their edges; a leading ``+`` stays.
+
+    From the first digit or ``@`` a token is followed to its end, and back to
+    the white space before it, never past the token before: linear time.
+    """
+    out, free = [], 0
     for m in _TOKEN.finditer(text):
-        s = m[0]
-        core = s.strip(_EDGE)
+        at = m.start()
+        start = max(free, 1 + max(text.rfind(c, free, at) for c in _SPACES))
+        free = m.end()
+        s = text[start:free]
+        left = s.lstrip(_EDGE)
+        core = left.rstrip(_EDGE)
         if core:
-            a = m.start() + s.index(core)
+            a = free - len(left)
             out.append((a, a + len(core)))
     return out
 
 
 def features(text: str, a: int, b: int) -> np.ndarray:
-    s = text[a:b]
+    """What a token's form and the two characters before it say."""
+    return _features(text[a:b], text[max(0, a - 2) : a])
+
+
+def _features(s: str, before: str) -> np.ndarray:
     digits = _SPLIT.sub("", s)
     n, letters = len(digits), sum(c.isalpha() for c in s)
-    before = text[max(0, a - 2) : a]
     user, _, host = s.partition("@")
     return np.array(
         [
@@ -131,13 +149,24 @@ def skip_edges(keys: list[list[str]]) -> list[tuple[int, int]]:
 
 
 LABELS = len(KINDS) + 1  # 0: no entity
+#: Tokens whose messages are computed together, from whole documents.
+GATHER = 1 << 14
+
+
+@dataclass
+class Graph:
+    """``spans`` of tokens, ``label`` from base spans (0: none), chain and skip edges (n x 2) by token index."""
+
+    spans: list[tuple[int, int]]
+    label: np.ndarray
+    chain: np.ndarray
+    skips: np.ndarray
 
 
-def _graph(text: str, spans: list[tuple[int, int, int]]) -> tuple[list[tuple[int, int]], np.ndarray, list[tuple[int, int]], list[tuple[int, int]]]:
-    """Tokens, labels that base spans give (0: none), chain edges and skip edges."""
+def graph(text: str, base: list[tuple[int, int, int]]) -> Graph:
     at = tokens(text)
     label, stops = np.zeros(len(at), int), [y for _, y in at]
-    for kind, a, b in reversed(spans):
+    for kind, a, b in reversed(base):
         i = bisect_right(stops, a)
         while i < len(at) and at[i][0] < b:
             label[i] = kind + 1
@@ -145,38 +174,35 @@ def _graph(text: str, spans: list[tuple[int, int, int]]) -> tuple[list[tuple[int
     chain = [(i, i + 1) for i in range(len(at) - 1) if not text[at[i][1] : at[i + 1][0]].strip(_EDGE)]
     near = set(chain)
     skips = [e for e in skip_edges([likeness(text, *x) for x in at]) if e not in near]
-    return at, label, chain, skips
-
-
-def propagate(unary: np.ndarray, edges: list[tuple[int, int, np.ndarray]], rounds: int) -> np.ndarray:
-    """Beliefs of loopy sum-product: unary log scores (n x L) and edges with log potentials (L x L)."""
-    messages = {(i, j): np.zeros(LABELS) for a, b, _ in edges for i, j in ((a, b), (b, a))}
-    near: dict[int, list[int]] = {}
-    for a, b, _ in edges:
-        near.setdefault(a, []).append(b)
-        near.setdefault(b, []).append(a)
-    for _ in range(rounds):
-        change = 0.0
-        total = {i: unary[i] + sum(messages[k, i] for k in own) for i, own in near.items()}
-        fresh = {}
-        for a, b, w in edges:
-            for i, j, pot in ((a, b, w), (b, a, w.T)):
-                x = (total[i] - messages[j, i])[:, None] + pot
-                top = x.max(0)
-                y = top + np.log(np.exp(x - top).sum(0))
-                y -= y.max()
-                new = 0.5 * messages[i, j] + 0.5 * y
-                change = max(change, float(abs(new - messages[i, j]).max()))
-                fresh[i, j] = new
-        messages = fresh
-        if change < 1e-4:
-            break
-    out = unary.copy()
-    for i, own in near.items():
-        out[i] += sum(messages[k, i] for k in own)
-    out -= out.max(1, keepdims=True)
-    p = np.exp(out)
-    return p / p.sum(1, keepdims=True)
+    return Graph(at, label, np.array(chain, int).reshape(-1, 2), np.array(skips, int).reshape(-1, 2))
+
+
+def propagate(unary: np.ndarray, edges: np.ndarray, kind: np.ndarray, potentials: np.ndarray, rounds: int) -> np.ndarray:
+    """Beliefs of loopy sum-product, damped by half, after a fixed number of rounds.
+
+    unary: log scores (n x L); edges: (m x 2); potentials: log potentials
+    (k x L x L), of which an edge has that of its kind.
+    """
+    n, m = len(unary), len(edges)
+    out = unary.astype(float)
+    if m:
+        source, target = edges.T.ravel(), edges[:, ::-1].T.ravel()
+        back = np.concatenate([np.arange(m, 2 * m), np.arange(m)])
+        top = potentials.max((1, 2), keepdims=True)
+        factors = np.exp(potentials - top)
+        groups = [(np.flatnonzero(kind == k) + shift, f) for k in range(len(factors)) for shift, f in ((0, factors[k]), (m, factors[k].T))]
+        message = np.zeros((2 * m, unary.shape[1]))
+        for _ in range(rounds):
+            total = unary + np.stack([np.bincount(target, x, n) for x in message.T], 1)
+            x = total[source] - message[back]
+            x = np.exp(x - x.max(1, keepdims=True))
+            for own, f in groups:
+                x[own] = x[own] @ f
+            x = np.log(np.maximum(x, 1e-300))
+            message = (message + x - x.max(1, keepdims=True)) / 2
+        out = unary + np.stack([np.bincount(target, x, n) for x in message.T], 1)
+    out = np.exp(out - out.max(1, keepdims=True, initial=-np.inf))
+    return out / out.sum(1, keepdims=True)
 
 
 @dataclass
@@ -187,57 +213,89 @@ class SkipChainField:
     belief: float = 0.9
     rounds: int = 15
     weights: np.ndarray | None = None
-    chain: np.ndarray | None = None
-    skip: np.ndarray | None = None
+    potentials: np.ndarray | None = None
 
     def fit(self, texts: list[str]) -> SkipChainField:
-        """Pseudo-likelihood with base spans as labels: neighbours' labels are features of each token."""
-        x, y, n = [], [], len(features("1", 0, 1))
+        """Pseudo-likelihood with base spans as labels: the labels of a token's neighbours are features of it.
+
+        A token that has neighbours takes part twice, with its own features and
+        without them.  What a pattern found is told by its form alone, which
+        would leave the potentials untrained; the second copy teaches what a
+        neighbour's label says by itself.
+        """
+        n = len(features("1", 0, 1))
+        x, y = [np.zeros((0, n + 1 + 2 * LABELS))], [np.zeros(0, int)]
         for text in texts:
-            at, label, chain, skips = _graph(text, base_spans(text))
-            own = np.zeros((len(at), n + 2 * LABELS))
-            for i, (a, b) in enumerate(at):
+            g = graph(text, base_spans(text))
+            own = np.zeros((len(g.spans), n + 1 + 2 * LABELS))
+            for i, (a, b) in enumerate(g.spans):
                 own[i, :n] = features(text, a, b)
-            for block, edges in ((0, chain), (1, skips)):
-                for p, q in edges:
-                    own[p, n + block * LABELS + label[q]] += 1
-                    own[q, n + block * LABELS + label[p]] += 1
-            x += list(own)
-            y += label.tolist()
-        w = np.zeros((n + 2 * LABELS, LABELS))
-        w[n:] = np.concatenate([np.eye(LABELS)] * 2)  # like labels attract where the sample says nothing
-        if x:
-            x, target = np.array(x), np.eye(LABELS)[y]
-            prior, speed = w.copy(), np.zeros_like(w)
-            for _ in range(300):
+            for block, edges in ((n + 1, g.chain), (n + 1 + LABELS, g.skips)):
+                for p, q in ((edges[:, 0], edges[:, 1]), (edges[:, 1], edges[:, 0])):
+                    np.add.at(own, (p, block + g.label[q]), 1)
+            linked = own[:, n + 1 :].any(1)
+            hidden = own[linked]
+            hidden[:, :n], hidden[:, n] = 0, 1
+            x += [own, hidden]
+            y += [g.label, g.label[linked]]
+        x, y = np.concatenate(x), np.concatenate(y)
+        w = np.zeros((x.shape[1], LABELS))
+        if len(x):
+            # equal rows are one row with a weight
+            rows_, times = np.unique(np.column_stack([x, y]), axis=0, return_counts=True)
+            x, target, share = rows_[:, :-1], np.eye(LABELS)[rows_[:, -1].astype(int)], times[:, None] / times.sum()
+            speed = np.zeros_like(w)
+            for _ in range(600):
                 z = x @ w
                 z -= z.max(1, keepdims=True)
                 p = np.exp(z)
                 p /= p.sum(1, keepdims=True)
-                speed = 0.9 * speed + x.T @ (target - p) / len(x) - 1e-3 * (w - prior)
+                speed = 0.9 * speed + x.T @ ((target - p) * share) - 1e-4 * w
                 w = w + 0.3 * speed
-        self.weights, self.chain = w[:n], (w[n : n + LABELS] + w[n : n + LABELS].T) / 2
-        self.skip = np.maximum((w[n + LABELS :] + w[n + LABELS :].T) / 2, 0) * np.eye(LABELS)
-        self.skip += 2.0 * np.eye(LABELS)  # the consistency that the field is there to enforce
+        pair = w[n + 1 :].reshape(2, LABELS, LABELS)
+        self.weights, self.potentials = w[:n], (pair + pair.transpose(0, 2, 1)) / 2
         return self
 
-    def added(self, text: str, base: list[tuple[int, int, int]]) -> list[tuple[int, int, int]]:
-        """Spans that the field adds outside base spans."""
-        at, label, chain, skips = _graph(text, base)
-        free = label == 0
-        if not free.any() or free.all() and not base:
-            return []  # nothing to decide, or no evidence that could be carried
-        unary = np.array([features(text, *x) for x in at]) @ self.weights
-        unary[~free] = -50.0
-        unary[~free, label[~free]] = 0.0
-        edges = [(i, j, self.chain) for i, j in chain] + [(i, j, self.skip) for i, j in skips]
-        p = propagate(unary, edges, self.rounds)
-        best, linked = p.argmax(1), {i for e in skips for i in e}
-        out: list[tuple[int, int, int]] = []
-        for i in np.flatnonzero(free & (best > 0) & (p.max(1) >= self.belief)):
-            a, b = at[i]
-            if i in linked and not any(x < b and y > a for _, x, y in base):
-                out.append((int(best[i]) - 1, a, b))
+    def beliefs(self, texts: list[str], graphs: list[Graph]) -> np.ndarray:
+        """Label probabilities of the tokens of all graphs, one after another; graphs do not touch each other."""
+        first = np.cumsum([0, *(len(g.spans) for g in graphs)])
+        form: dict[tuple[str, str], int] = {}
+        place = [form.setdefault((t[a:b], t[max(0, a - 2) : a]), len(form)) for t, g in zip(texts, graphs, strict=True) for a, b in g.spans]
+        unary = (np.array([_features(*x) for x in form]) @ self.weights)[place]
+        label = np.concatenate([g.label for g in graphs])
+        known = label > 0
+        unary[known] = -50.0
+        unary[known, label[known]] = 0.0
+        chain, skips = (np.concatenate([e + f for e, f in zip(edges, first, strict=False)]) for edges in ([g.chain for g in graphs], [g.skips for g in graphs]))
+        kind = np.repeat([0, 1], [len(chain), len(skips)])
+        return propagate(unary, np.concatenate([chain, skips]), kind, self.potentials, self.rounds)
+
+    def added(self, texts: list[str], bases: list[list[tuple[int, int, int]]]) -> list[list[tuple[int, int, int]]]:
+        """For each text the spans that the field adds outside its base spans."""
+        out: list[list[tuple[int, int, int]]] = [[] for _ in texts]
+        held: list[tuple[int, Graph]] = []
+        size = 0
+
+        def decide() -> None:
+            p = self.beliefs([texts[i] for i, _ in held], [g for _, g in held])
+            at = 0
+            for i, g in held:
+                own = p[at : at + len(g.spans)]
+                at += len(g.spans)
+                best = own.argmax(1)
+                for k in np.flatnonzero((g.label == 0) & (best > 0) & (own.max(1) >= self.belief)):
+                    out[i].append((int(best[k]) - 1, *g.spans[k]))
+
+        for i, (text, base) in enumerate(zip(texts, bases, strict=True)):
+            g = graph(text, base)
+            if (g.label == 0).any():  # else there is nothing to decide
+                held.append((i, g))
+                size += len(g.spans)
+            if size >= GATHER:
+                decide()
+                held, size = [], 0
+        if held:
+            decide()
         return out
 
 
@@ -262,9 +320,9 @@ def find(documents: DataFrame, field: SkipChainField, text: str = "text") -> Dat
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             counts, digests, spans, added = [], [], [], []
-            for value in batch.column(text):
-                base = base_spans(value := value.as_py() or "")
-                more = field.added(value, base) if base else []
+            texts = [x.as_py() or "" for x in batch.column(text)]
+            bases = [base_spans(t) for t in texts]
+            for base, more in zip(bases, field.added(texts, bases), strict=True):
                 counts.append([sum(k == i for k, _, _ in base) for i in range(len(KINDS))])
                 digests.append(hashlib.sha256(written(base).encode()).hexdigest())
                 spans.append(written(sorted(base + more)))
@@ -279,14 +337,16 @@ def private_data(documents: DataFrame) -> DataFrame:
     return find(documents, sampled_field(documents))
 
 
-def redact_text(text: str, field: SkipChainField) -> str:
-    base = base_spans(text)
-    out, end = [], 0
-    for a, b, k in sorted((a, b, k) for k, a, b in base + (field.added(text, base) if base else [])):
-        if a >= end:
-            out += [text[end:a], f"[{KINDS[k].upper()}]"]
-        end = max(end, b)
-    return "".join([*out, text[end:]])
+def redact_texts(texts: list[str], field: SkipChainField) -> list[str]:
+    bases, done = [base_spans(t) for t in texts], []
+    for text, base, more in zip(texts, bases, field.added(texts, bases), strict=True):
+        out, end = [], 0
+        for a, b, k in sorted((a, b, k) for k, a, b in base + more):
+            if a >= end:
+                out += [text[end:a], f"[{KINDS[k].upper()}]"]
+            end = max(end, b)
+        done.append("".join([*out, text[end:]]))
+    return done
 
 
 def redacted(documents: DataFrame) -> DataFrame:
@@ -297,7 +357,9 @@ def redacted(documents: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         types = arrow_schema(schema)
         for batch in batches:
-            texts = [None if (v := x.as_py()) is None else redact_text(v, field) for x in batch.column("text")]
+            texts = [x.as_py() for x in batch.column("text")]
+            clean = iter(redact_texts([t for t in texts if t is not None], field))
+            texts = [None if t is None else next(clean) for t in texts]
             new = {"text": pa.array(texts, types.field("text").type)}
             if "n_chars" in schema.names:
                 new["n_chars"] = pa.array([None if t is None else len(t) for t in texts]).cast(types.field("n_chars").type)

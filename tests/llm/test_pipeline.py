@@ -6,8 +6,27 @@ import numpy as np
 import pytest
 
 import corpus_pipeline
-from prefixcube.llm import decontam, dartminhash, pii, rules
-from test_operators import brute_classes, encoding, naive_measures, sha  # noqa: F401
+from prefixcube.llm import dartminhash, decontam, rules
+from test_operators import best_edits, brute_classes, encoding, naive_measures, naive_pii, sha  # noqa: F401
+
+
+def leaks(items, text):
+    """Does an item occur within its budget: edit distance of every item of which one of budget + 1 pieces occurs."""
+    for s, budget in items:
+        cuts = [len(s) * k // (budget + 1) for k in range(budget + 2)]
+        if any(s[a:b] in text for a, b in zip(cuts, cuts[1:])) and best_edits(s, text) <= budget:
+            return True
+    return False
+
+
+def redact(text):
+    """Base spans alone: in these texts the field finds nothing more."""
+    out, end = [], 0
+    for a, b, k in sorted((a, b, k) for k, a, b in naive_pii(text)):
+        if a >= end:
+            out += [text[end:a], f"[{('EMAIL', 'IP', 'CARD', 'PHONE')[k]}]"]
+        end = max(end, b)
+    return "".join([*out, text[end:]])
 
 
 def test_pipeline(spark, sf, encoding):  # noqa: F811
@@ -19,10 +38,10 @@ def test_pipeline(spark, sf, encoding):  # noqa: F811
     kept = [(i, t) for i, t in kept if not ((m := naive_measures(t))[0] < 10 or 100 * m[4] > 20 * m[0])]
     first = {i for i, c in brute_classes(kept) if i == c}
     kept = [(i, t) for i, t in kept if i in first]
-    matcher = decontam.PigeonholeMatcher([(r.item_id, r.text) for r in bench.collect()])
-    kept = [(i, t) for i, t in kept if not matcher.find(t)]
-    field = pii.sampled_field(spark.createDataFrame(kept, "doc_id long, text string"))
-    kept = [(i, pii.redact_text(t, field)) for i, t in kept]
+    items = [(s, max(1, len(s) // 10)) for r in bench.collect() if (s := " ".join(r.text.lower().split()))]
+    assert min(len(s) for s, _ in items) >= decontam.LEAST_CHARS
+    kept = [(i, t) for i, t in kept if not leaks(items, " ".join(t.lower().split()))]
+    kept = [(i, redact(t)) for i, t in kept]
     want = Counter((i, len(e := encoding.encode_ordinary(t)), sha(np.array(e, "<u4").tobytes()), sha(t)) for i, t in kept)
     got = corpus_pipeline.run(spark, sf)
     assert Counter(map(tuple, got.collect())) == want
