@@ -28,8 +28,9 @@ DICTIONARY_BYTES, LEVEL = 64 << 10, 3
 class CompressionClassifier:
     """``sample``: labelled rows of each label that are used at most (in expectation; chosen by a hash of the id).
 
-    ``sample_bytes`` is the most that a label's rows may hold together; whole
-    rows beyond it, in the order of the hash, are left out of the fit.
+    ``sample_bytes`` is the most that a label's rows may hold together: in the
+    order of the hash, the first row that does not fit and all after it are left
+    out of the fit, whatever their lengths.
     """
 
     sample: int = 1500
@@ -41,8 +42,9 @@ class CompressionClassifier:
     def fit(self, documents: DataFrame, labels: DataFrame) -> CompressionClassifier:
         """``documents``: doc_id, text; ``labels``: doc_id, quality (0 or 1), one row for each id.
 
-        Null and empty texts and other labels are not used.  With one label
-        only, every score is 0.5.  The sample is drawn from the labels, so what
+        Null and empty texts and other labels are not used.  With fewer than two
+        rows of a label, or texts that no dictionary can be made of, every score
+        is 0.5.  The sample is drawn from the labels, so what
         is broadcast to the documents is bounded and no text is moved but the
         sampled rows.
         """
@@ -56,13 +58,16 @@ class CompressionClassifier:
         room = {0: self.sample_bytes, 1: self.sample_bytes}
         for r in chosen.orderBy("at", "doc_id", "text").toLocalIterator():
             raw = r.text.encode()
-            if len(raw) <= room[r.quality]:
-                room[r.quality] -= len(raw)
+            room[r.quality] -= len(raw)
+            if room[r.quality] >= 0:
                 texts[r.quality].append(raw)
         if min(map(len, texts.values())) < 2:
             return self
         # two of three rows build the dictionaries, the others calibrate
         self.good, self.bad = (self._dictionary([x for i, x in enumerate(texts[q]) if i % 3]) for q in (1, 0))
+        if not (self.good and self.bad):
+            self.good = b""
+            return self
         held = [(x, q) for q in (0, 1) for x in texts[q][::3]]
         f = self._features([x for x, _ in held])
         y = np.array([q for _, q in held], float)
@@ -78,10 +83,14 @@ class CompressionClassifier:
 
     @staticmethod
     def _dictionary(samples: list[bytes]) -> bytes:
-        try:
-            return zstandard.train_dictionary(DICTIONARY_BYTES, samples, level=LEVEL, threads=1).as_bytes()
-        except zstandard.ZstdError:  # too little text for a trained one: the raw text serves as content
-            return b"\n".join(samples)[-DICTIONARY_BYTES:]
+        """The trainer refuses little text; such samples are given again, twice as often, until it takes them."""
+        while True:
+            try:
+                return zstandard.train_dictionary(DICTIONARY_BYTES, samples, level=LEVEL, threads=1).as_bytes()
+            except zstandard.ZstdError:
+                if len(samples) > 1 << 16:
+                    return b""
+                samples = samples * 2
 
     def _features(self, texts: list[bytes]) -> np.ndarray:
         """Size difference per byte, in tens of percent, and the plain compressed share."""
