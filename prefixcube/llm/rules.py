@@ -109,16 +109,32 @@ def stratum(n_words: np.ndarray) -> np.ndarray:
 
 
 def binomial_tail(x: int, n: int, p: float) -> float:
-    """P(X <= x) for X ~ Binomial(n, p), exact sum in logarithms."""
-    if p <= 0:
+    """P(X <= x) for X ~ Binomial(n, p): the regularised incomplete beta function at 1 - p, whatever x and n in few steps."""
+    if p <= 0 or x >= n:
         return 1.0
     if p >= 1:
-        return float(x >= n)
-    k = np.arange(x + 1)
-    choose = math.lgamma(n + 1) - np.array([math.lgamma(i + 1) + math.lgamma(n - i + 1) for i in k])
-    terms = choose + k * math.log(p) + (n - k) * math.log1p(-p)
-    top = terms.max()
-    return float(min(1.0, math.exp(top) * np.exp(terms - top).sum()))
+        return 0.0
+    return incomplete_beta(n - x, x + 1, 1 - p)
+
+
+def incomplete_beta(a: float, b: float, z: float) -> float:
+    """I_z(a, b) by its continued fraction, on the side where that converges fast."""
+    if z > (a + 1) / (a + b + 2):
+        return 1 - incomplete_beta(b, a, 1 - z)
+    scale = math.exp(math.lgamma(a + b) - math.lgamma(a) - math.lgamma(b) + a * math.log(z) + b * math.log1p(-z)) / a
+    if scale == 0:
+        return 0.0
+    value = upper = 1.0
+    lower, step, i = 0.0, 0.0, 0
+    while abs(step - 1) > 1e-14:
+        i += 1
+        k = i // 2
+        term = k * (b - k) * z / ((a + 2 * k - 1) * (a + 2 * k)) if i % 2 == 0 else -(a + k) * (a + b + k) * z / ((a + 2 * k) * (a + 2 * k + 1))
+        lower = 1 / ((1 + term * lower) or 1e-300)
+        upper = (1 + term / upper) or 1e-300
+        step = upper * lower
+        value *= step
+    return min(1.0, scale / value)
 
 
 def bounded(x: int, n: int, rate: float, error: float) -> bool:
