@@ -145,13 +145,14 @@ class PigeonholeMatcher:
         return out
 
 
-def _blocks(benchmark: DataFrame) -> list[list[tuple[int, str]]]:
-    """Items in blocks of checked size; a null id or text is no item."""
+def _blocks(benchmark: DataFrame) -> Iterator[list[tuple[int, str]]]:
+    """Items in blocks of checked size, one at a time; a null id or text is no item."""
     items = benchmark.where("item_id is not null and text is not null").select("item_id", "text").distinct()
     size = items.agg(F.sum(F.length("text")).alias("n")).first()["n"] or 0
     n = size // BLOCK_CHARS + 1
     part = F.pmod(F.xxhash64("item_id", "text"), F.lit(n))
-    return [[(r.item_id, r.text) for r in items.where(part == i).orderBy("item_id", "text").collect()] for i in range(n)]
+    for i in range(n):
+        yield [(r.item_id, r.text) for r in items.where(part == i).orderBy("item_id", "text").collect()]
 
 
 _matchers: dict[tuple[int, float], PigeonholeMatcher] = {}
