@@ -104,10 +104,10 @@ def positions(key: np.ndarray, level: int, probe: int, size: np.ndarray) -> np.n
     return (h >> U64(32)) * size >> U64(32)
 
 
-def bloom(key: np.ndarray, count: np.ndarray) -> tuple[bytes, int]:
+def bloom(key: np.ndarray, count: np.ndarray, bits_per_entry: int) -> tuple[bytes, int]:
     """Filter of one bucket of distinct keys, and its bits."""
     level = levels(count)
-    size = max(64, -(-int(level.sum()) * BITS_PER_ENTRY // 8) * 8)
+    size = max(64, -(-int(level.sum()) * bits_per_entry // 8) * 8)
     bits = np.zeros(size, bool)
     for at in range(1, int(level.max(initial=0)) + 1):
         k = key[level >= at]
@@ -126,7 +126,7 @@ def build_filter(texts: DataFrame, n_tokens: int) -> DataFrame:
     Counts travel packed: a row holds one task's keys and counts of a bucket.
     ``n_tokens`` bounds the distinct bigrams and so sets the number of buckets.
     """
-    buckets = max(1, n_tokens // BUCKET)
+    buckets, bits_per_entry = max(1, n_tokens // BUCKET), BITS_PER_ENTRY
     packed = struct("bucket long, keys binary, counts binary")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -143,7 +143,7 @@ def build_filter(texts: DataFrame, n_tokens: int) -> DataFrame:
         key = np.concatenate([np.frombuffer(x.as_buffer(), U64) for x in table["keys"]])
         n = np.concatenate([np.frombuffer(x.as_buffer(), "<u4") for x in table["counts"]]).astype(np.int64)
         key, at = np.unique(key, return_inverse=True)
-        bits, size = bloom(key, np.bincount(at, n, len(key)).astype(np.int64))
+        bits, size = bloom(key, np.bincount(at, n, len(key)).astype(np.int64), bits_per_entry)
         return pa.Table.from_batches(rows(fields, {"bucket": [table["bucket"][0].as_py()], "bits": [bits], "size": [size]}))
 
     return texts.mapInArrow(count, packed).groupBy("bucket").applyInArrow(build, fields)
