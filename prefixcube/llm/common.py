@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import atexit
-import tempfile
 import uuid
 from collections.abc import Iterator
 
@@ -13,6 +12,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..shipping import ship
+from ..sources.scratch import shared_dir
 
 _staged: list[tuple[SparkSession, str]] = []
 
@@ -37,15 +37,6 @@ def fold(doc_id: str, parts: int) -> Column:
     return F.coalesce(F.crc32(F.col(doc_id).cast("string").cast("binary")) % parts, F.lit(0))
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one only where none is set."""
-    folder = spark.conf.get("spark.checkpoint.dir", None)
-    if not folder:
-        folder = tempfile.mkdtemp(prefix="prefixcube-")
-        spark.conf.set("spark.checkpoint.dir", folder)
-    return folder.rstrip("/")
-
-
 def _forget() -> None:
     for spark, path in _staged:
         try:
@@ -72,6 +63,27 @@ def staged(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def first_hash(text: Column) -> Column:
+    return F.xxhash64(text)
+
+
+def with_text_key(df: DataFrame, text: str, name: str) -> DataFrame:
+    """``df`` with a 64-bit key of its text that differs for texts which differ in any of 128 bits.
+
+    The key is the first hash of the text.  Texts whose first hash is that of
+    another text too, by a second hash, get a key of both.  Of n texts about
+    n**2 / 2**65 are such (300 of 10**11), so they are broadcast.
+    """
+    one, two = first_hash(F.col(text)), F.xxhash64(F.lit(1), F.col(text))
+    both = df.select(one.alias(name), two.alias("_two"))
+    clash = staged(both.groupBy(name).agg(F.min("_two").alias("a"), F.max("_two").alias("b")).where("a < b").select(name))
+    df = df.withColumn(name, one)
+    if clash.isEmpty():
+        return df
+    marked = df.join(F.broadcast(clash.withColumn("_clash", F.lit(True))), name, "left")
+    return marked.withColumn(name, F.when(F.col("_clash"), F.xxhash64(F.col(name), two)).otherwise(F.col(name))).drop("_clash")
+
+
 def arrow_schema(fields: T.StructType) -> pa.Schema:
     from pyspark.sql.pandas.types import to_arrow_schema
 

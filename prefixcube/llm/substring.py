@@ -11,7 +11,7 @@ the surviving places are counted with 96-bit fingerprints.  Nothing is lost: a
 piece of a repeated window is repeated itself.
 
 Equal texts are one node: their windows are all repeated, and only one of them
-takes part in the last level.  Texts are identified by 64 bits.
+takes part in the last level.  Texts that differ are told apart by 128 bits.
 """
 
 from __future__ import annotations
@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import arrow_schema, rows, staged, struct
+from .common import arrow_schema, rows, staged, struct, with_text_key
 from .textkernel import Chunk, chunks
 
 LEAST = 8
@@ -66,6 +66,28 @@ def anchors(c: Chunk, width: int, base: int) -> np.ndarray:
     return np.flatnonzero((most == piece) & (most > 0))
 
 
+#: Rows of one value that meet in one task, as long as fewer than 2**16 values have more.
+HOT = 1 << 12
+
+
+def repeated_only(table: DataFrame, column: str) -> DataFrame:
+    """The rows of ``table`` (with key and place) whose value of ``column`` occurs twice or more.
+
+    A value with more rows than a limit is dealt over several tasks.  The limit
+    is ``HOT`` or 2**-16 of all repeated rows, if that is more, so fewer than
+    2**16 such values are broadcast.
+    """
+    twice = staged(table.groupBy(column).agg(F.count("*").alias("n")).where("n > 1"))
+    limit = max(HOT, (twice.agg(F.sum("n").alias("n")).first()["n"] or 0) >> 16)
+    salts = F.ceil(F.col("n") / limit)
+    hot = twice.where(F.col("n") > limit).select(column, salts.alias("salts"))
+    if not hot.isEmpty():
+        salt = F.coalesce(F.pmod(F.xxhash64("key", "place"), F.col("salts")), F.lit(0))
+        table = table.join(F.broadcast(hot), column, "left").withColumn("salt", salt).drop("salts")
+        return table.join(twice.select(column, F.explode(F.sequence(F.lit(0).cast("long"), salts - 1)).alias("salt")), [column, "salt"], "left_semi").drop("salt")
+    return table.join(twice, column, "left_semi")
+
+
 def _candidates(texts: DataFrame, width: int) -> DataFrame:
     """key, places: per text the surviving (word index * 2 + direction) before the last level."""
     lengths = level_lengths(width)
@@ -90,15 +112,11 @@ def _candidates(texts: DataFrame, width: int) -> DataFrame:
                 yield from rows(fields, made)
 
     # hashed again for the second use: that takes less than the anchors' room on disk
-    table = texts.mapInArrow(run, fields)
-    twice = table.groupBy("piece").agg(F.count("*").alias("n")).where("n > 1").select("piece")
-    alive = table.join(twice, "piece", "left_semi")
+    alive = repeated_only(texts.mapInArrow(run, fields), "piece")
     sides = F.array(*[F.struct(F.lit(d).alias("side"), *[F.col(f"{s}{i}").alias(f"level{i}") for i in range(len(middle))]) for d, s in ((0, "right"), (1, "left"))]) if middle else F.array(F.struct(F.lit(0).alias("side")))
     alive = alive.select("key", "place", F.inline(sides))
     for i in range(len(middle)):
-        alive = staged(alive.where(F.col(f"level{i}").isNotNull()))
-        twice = alive.groupBy(f"level{i}").agg(F.count("*").alias("n")).where("n > 1").select(f"level{i}")
-        alive = alive.join(twice, f"level{i}", "left_semi").drop(f"level{i}")
+        alive = repeated_only(staged(alive.where(F.col(f"level{i}").isNotNull())), f"level{i}").drop(f"level{i}")
     return alive.groupBy("key").agg(F.collect_set(F.col("place") * 2 + F.col("side")).alias("places"))
 
 
@@ -206,7 +224,7 @@ def repeated_windows(documents: DataFrame, width: int = 35, text: str = "text")
     hold repeats is read from a bit map of fixed size; a false positive is
     harmless, and the others' texts are not moved.
     """
-    docs = documents.withColumn("key", F.xxhash64(text))
+    docs = with_text_key(documents, text, "key")
     texts = docs.where(F.col(text).isNotNull()).select("key", F.col(text).alias("text"))
     copies = docs.where(F.col(text).isNotNull()).groupBy("key").agg(F.count("*").alias("copies"), F.min("doc_id").alias("first"))
     found = staged(_candidates(texts, width).join(copies, "key"))
