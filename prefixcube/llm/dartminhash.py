@@ -34,7 +34,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import arrow_schema, rows, staged, struct
+from .common import arrow_schema, rows, staged, struct, with_text_key
 from .components import components
 from .rules import repeated
 from .textkernel import U64, Chunk, chunks, mix
@@ -331,9 +331,9 @@ def near_copies(documents: DataFrame, similarity: float = SIMILARITY) -> DataFra
 
     Equal texts, null and empty ones included, are of one class; texts without
     words that differ are not linked.  Repeated rows are documents of their own.
-    A text is known by 64 bits.
+    Texts that differ are told apart by 128 bits.
     """
-    docs = documents.select(F.col("doc_id").cast("long"), F.coalesce("text", F.lit("")).alias("text")).withColumn("node", F.xxhash64("text"))
+    docs = with_text_key(documents.select(F.col("doc_id").cast("long"), F.coalesce("text", F.lit("")).alias("text")), "text", "node")
     same = staged(docs.groupBy("node").agg(F.min("doc_id").alias("first")))
     crowded = _crowded(_banded(docs.select("node", "text")).withColumn("shared", F.col("size")))
 
