@@ -76,7 +76,7 @@ def main() -> None:
                 "sf": sf,
                 "cpus": cpus,
                 "stability": {m: round(v, 2) for m, v in metrics.stability(by).items()},
-                "external_over_level": round(times["normal_sweep_external"] / times["normal_sweep_level"], 2),
+                "external_over_memory": round(times["normal_sweep_external"] / times["normal_sweep"], 2),
                 "normal_cells": cells,
             }
         )

@@ -13,6 +13,7 @@ from .operators.baselines.chain_only import chain_only
 from .operators.baselines.folded_tree import folded_tree
 from .operators.baselines.naive_cube import naive_cube
 from .operators.baselines.task_tree import task_tree
+from .operators.forest import Placement
 from .operators.order import order_dims
 from .plans.lattice import kept_of, mask_of
 from .shipping import ship
@@ -20,6 +21,22 @@ from .spec import CubeSpec
 
 METHODS = ("sweep", "naive_cube", "chain_only", "bottom_up", "folded_tree", "task_tree")
 
+_PLACED = {"parallel", "exchange", "heavy_threshold", "refinements"}
+#: What each form of each method takes besides ``num_partitions``; anything else is refused.
+TAKES = {
+    "sweep, kernel": _PLACED | {"fold_rare", "share_chain", "prune"},
+    "sweep, level": _PLACED | {"prune", "support_via"},
+    "sweep, node": {"prune"},
+    "sweep, external": {"exchange", "prune", "memory_mb", "scratch"},
+    "naive_cube": set(),
+    "chain_only, forest": _PLACED,
+    "chain_only, min_chains": set(),
+    "bottom_up, kernel": set(),
+    "bottom_up, level": set(),
+    "folded_tree": _PLACED,
+    "task_tree": {"num_tasks"},
+}
+
 
 def remask(cells: DataFrame, order: tuple[str, ...], dims: tuple[str, ...]) -> DataFrame:
     """Masks of cells made in one dim order as masks of another; a mask is a sum of bits, so no lookup is needed."""
@@ -32,70 +49,97 @@ def remask(cells: DataFrame, order: tuple[str, ...], dims: tuple[str, ...]) -> D
     return cells.withColumn("cuboid", mask)
 
 
+def form_of(method: str, strategy: str | None, mode: str | None, cover: str | None) -> str:
+    """The form of a method, by the three options that choose one."""
+    if method not in METHODS:
+        raise ValueError(f"method is one of {METHODS}")
+    if mode not in (None, "memory", "external") or strategy not in (None, "kernel", "level", "node") or cover not in (None, "forest", "min_chains"):
+        raise ValueError("mode is memory or external, strategy kernel, level or node, cover forest or min_chains")
+    chosen = {"sweep": "external" if mode == "external" else strategy or "kernel", "chain_only": cover or "forest", "bottom_up": strategy or "kernel"}.get(method)
+    form = f"{method}, {chosen}" if chosen else method
+    unused = cover is not None and method != "chain_only" or mode == "external" and (method != "sweep" or strategy is not None) or strategy is not None and method not in ("sweep", "bottom_up")
+    if form not in TAKES or unused:
+        raise ValueError(f"{method} has no form with strategy={strategy}, mode={mode}, cover={cover}")
+    return form
+
+
 def iceberg_cube(
     df: DataFrame,
     spec: CubeSpec,
     method: str = "sweep",
-    strategy: str = "kernel",
-    mode: str = "memory",
-    parallel: str = "single",
-    exchange: str = "hash",
+    strategy: str | None = None,
+    mode: str | None = None,
+    parallel: str | None = None,
+    exchange: str | None = None,
     num_partitions: int | None = None,
     heavy_threshold: int | None = None,
-    fold_rare: bool = False,
-    share_chain: bool = True,
-    prune: bool = True,
-    memory_mb: int | None = None,
+    refinements: int | None = None,
+    fold_rare: bool | None = None,
+    share_chain: bool | None = None,
+    prune: bool | None = None,
+    support_via: str | None = None,
+    memory_mb: float | None = None,
     scratch: str | None = None,
-    cover: str = "forest",
+    cover: str | None = None,
     num_tasks: int | None = None,
 ) -> DataFrame:
     """cuboid, dims, support, measures of every cell with at least ``min_support`` rows.
 
-    ``strategy`` of the sweep: ``kernel`` (Arrow), ``level`` (windows) or
-    ``node`` (one plan for each call).  ``mode='external'`` parks rounds in the
-    shared scratch folder.  ``parallel``: one exchange for all trees, one for
-    each, or everything in one partition.  ``heavy_threshold``: tagged rows of
-    a leading value beyond which it is refined by a second dim.
+    ``strategy`` of the sweep: ``kernel`` (Arrow, the default), ``level``
+    (windows, or aggregates by ``support_via``) or ``node`` (one plan for each
+    call).  ``mode='external'`` parks its work in the shared scratch folder and
+    keeps a task within ``memory_mb``.  ``parallel``: one exchange for all trees
+    (``single``), one for each (``per_tree``), or everything in one partition
+    (``local``).  ``heavy_threshold``: rows of a leading value beyond which it
+    is refined by a second dim (default: a partition's even share; 0: never),
+    ``refinements`` times over.  ``num_partitions``: partitions of a method's
+    own exchanges (default: Spark's setting).  An option that the chosen form
+    does not take is an error.
     """
-    if method not in METHODS:
-        raise ValueError(f"method is one of {METHODS}")
+    form = form_of(method, strategy, mode, cover)
+    options = {
+        "parallel": parallel, "exchange": exchange, "heavy_threshold": heavy_threshold, "refinements": refinements, "fold_rare": fold_rare, "share_chain": share_chain, "prune": prune,
+        "support_via": support_via, "memory_mb": memory_mb, "scratch": scratch, "num_tasks": num_tasks,
+    }
+    given = {k: v for k, v in options.items() if v is not None}
+    if extra := sorted(set(given) - TAKES[form]):
+        raise ValueError(f"{form} does not take {', '.join(extra)}")
     ship(df.sparkSession)
     if method == "naive_cube":
         return naive_cube(df, spec)
     parts = spec_partials(df, spec)
-    order = order_dims(df, spec)
-    base = base_cuboid(df, spec.with_(dims=order))
+    own = spec.with_(dims=order_dims(df, spec))
     p = num_partitions or int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    m, limit = spec.min_support, spec.max_dims_in_cell
+    how = Placement(p, **{k: given.pop(k) for k in _PLACED & set(given)}) if form != "sweep, external" else None
     if method == "chain_only":
-        cells = chain_only(base, order, parts, m, p, cover, limit)
+        cells = chain_only(df, own, parts, how, form.rpartition(" ")[2])
     elif method == "bottom_up":
-        cells = bottom_up(base, order, parts, m, p, "level" if strategy == "level" else "kernel", limit)
-    elif method == "folded_tree" or fold_rare:
-        cells = folded_tree(base, order, parts, m, p, limit)
+        cells = bottom_up(base_cuboid(df, own), own.dims, parts, own.min_support, p, strategy or "kernel", own.max_dims_in_cell)
+    elif method == "folded_tree":
+        cells = folded_tree(df, own, parts, how)
     elif method == "task_tree":
-        cells = task_tree(base, order, parts, m, num_tasks or p, limit)
-    elif mode == "external":
-        cells = external.sweep_cells(base, order, parts, m, p, scratch, memory_mb, exchange, prune, limit)
-    elif strategy == "kernel":
-        cells = sweep_kernel.sweep_cells(base, order, parts, m, p, parallel, exchange, heavy_threshold, prune, share_chain, False, limit)
-    elif strategy == "level":
-        cells = sweep_level.sweep_cells(base, order, parts, m, p, parallel, exchange, heavy_threshold, prune, limit)
-    elif strategy == "node":
-        cells = sweep_node.sweep_cells(base, order, parts, m, prune)
-        if limit is not None:
-            cells = cells.where(F.lit(len(order)) - F.bit_count("cuboid") <= limit)
+        cells = task_tree(base_cuboid(df, own), own.dims, parts, own.min_support, num_tasks or p, own.max_dims_in_cell)
+    elif form == "sweep, external":
+        cells = external.sweep_cells(df, own, parts, p, scratch, memory_mb, exchange or "hash", prune is not False)
+    elif form == "sweep, kernel":
+        cells = sweep_kernel.sweep_cells(df, own, parts, how, prune is not False, share_chain is not False, bool(fold_rare))
+    elif form == "sweep, level":
+        cells = sweep_level.sweep_cells(df, own, parts, how, prune is not False, support_via or "window")
     else:
-        raise ValueError("strategy is kernel, level or node")
+        cells = sweep_kernel.within(sweep_node.sweep_cells(base_cuboid(df, own), own.dims, parts, own.min_support, prune is not False), own)
     if spec.include_apex:
-        cells = cells.unionByName(apex(base, spec.with_(dims=order), parts))
-    cells = remask(cells, order, spec.dims)
-    return cells.select("cuboid", *spec.dims, "support", *final(spec))
+        cells = cells.unionByName(apex(base_cuboid(df, own), own, parts))
+    return remask(cells, own.dims, spec.dims).select("cuboid", *spec.dims, "support", *final(spec, dict(df.dtypes)))
 
 
 def full_cube(df: DataFrame, spec: CubeSpec, **options: object) -> DataFrame:
-    """Every cell: support 1, where pruning has nothing to do and chains still share their sorts."""
+    """Every cell: support 1, where pruning has nothing to do and chains still share their sorts.
+
+    ``strategy='chains'`` makes it by chained aggregates on the JVM, without
+    windows: the fewest chains that cover the lattice, chosen by sizes.
+    """
+    if options.get("strategy") == "chains":
+        options = {k: v for k, v in options.items() if k != "strategy"} | {"method": "chain_only", "cover": "min_chains"}
     return iceberg_cube(df, spec.with_(min_support=1), **options)
 
 

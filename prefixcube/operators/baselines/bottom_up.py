@@ -2,23 +2,41 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from functools import reduce
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ...functions.measures import Partial, merged
-from .. import sweep_kernel
+from .. import forest
+from ..kernel import Cells, Kernel, run_kernel
+from ..sweep_kernel import cell_fields, checked, roots_of
+
+
+def _kernel(base: DataFrame, dims: tuple[str, ...], parts: list[Partial], min_support: int, num_partitions: int, limit: int | None) -> DataFrame:
+    checked(parts)
+    d, merges = len(dims), tuple(p.merge for p in parts)
+    placed = forest.exchange(forest.raw_suffixes(base, dims, parts), num_partitions).sortWithinPartitions(*forest.TAGS)
+
+    def work(table: pa.Table, codes: list[np.ndarray], sizes: tuple[int, ...], n: np.ndarray, values: list[np.ndarray], cells: Cells) -> Iterator[None]:
+        kernel = Kernel(d, min_support, merges, sizes, limit=limit, emit=cells.add)
+        for code, use in roots_of(table):
+            yield from kernel.bottom_up(forest.root_node(code, d).kept[0], [c[use] for c in codes], n[use], [v[use] for v in values])
+
+    return run_kernel(placed, dims, [(p.name, p.kind) for p in parts], work, cell_fields(placed, dims, parts), forest.TAGS)
 
 
 def bottom_up(base: DataFrame, dims: tuple[str, ...], parts: list[Partial], min_support: int, num_partitions: int, strategy: str = "kernel", limit: int | None = None) -> DataFrame:
-    """``kernel``: the recursion inside tasks, placed like the forest (a cell's first dim is its tree).
+    """``kernel``: the recursion inside tasks; a cell's first dim places it, and rows travel unmerged, as nothing is aggregated top-down.
 
     ``level``: one round for each cell length; every row is carried once for
     each frequent cell that holds it and meets the next dims by joins.
     """
     if strategy == "kernel":
-        return sweep_kernel.sweep_cells(base, dims, parts, min_support, num_partitions, method="bottom_up", limit=limit)
+        return _kernel(base, dims, parts, min_support, num_partitions, limit)
     if strategy != "level":
         raise ValueError("strategy is kernel or level")
     d, types = len(dims), dict(base.dtypes)

@@ -1,13 +1,16 @@
 """The task-tree cuber: subtrees of the lattice as tasks, each over a copy of the base.
 
 Each task cuts the base by its prefix dims from the bottom up, dropping
-infrequent parts, and goes on top-down from its first group-by.  The copies and
-the uneven subtrees are what limits its scaling; ``balance`` measures show it.
+infrequent parts, and aggregates what is left to its first group-by.  From
+there it goes top-down: every other group-by of the subtree is made from the
+smallest one with a dim more, unpruned.  The copies and the uneven subtrees are
+what limits its scaling; ``balance`` measures show it.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
+from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
@@ -15,37 +18,71 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ...functions.measures import Partial
-from ...plans.lattice import Node, root, subtrees
-from ..kernel import Cells, Kernel, run_kernel
-from ..sweep_kernel import cell_fields, sweep_node_rows
+from ...plans.lattice import mask_of, subtrees
+from ..kernel import MERGE, Cells, run_kernel
+from ..sweep_kernel import cell_fields, checked
+
+#: Code columns, supports and partials of a group-by.
+Group = tuple[list[np.ndarray], np.ndarray, list[np.ndarray]]
+
+
+def aggregated(columns: list[np.ndarray], n: np.ndarray, parts: list[np.ndarray], merges: tuple[str, ...]) -> Group:
+    """Equal rows as one."""
+    if not len(n):
+        return columns, n, parts
+    order = np.lexsort(columns[::-1]) if columns else np.arange(len(n))
+    columns = [c[order] for c in columns]
+    new = np.zeros(len(n), bool)
+    new[0] = True
+    for c in columns:
+        new[1:] |= c[1:] != c[:-1]
+    first = np.flatnonzero(new)
+    return [c[first] for c in columns], np.add.reduceat(n[order], first), [MERGE[m].reduceat(p[order], first) for m, p in zip(merges, parts, strict=True)]
+
+
+def subtree_cells(prefix: tuple[int, ...], free: tuple[int, ...], group: Group, merges: tuple[str, ...], support: int, emit: Callable[[tuple[int, ...], Group], None]) -> Iterator[None]:
+    """All group-bys of the prefix and some of the free dims; ``group`` has the columns of both, merged."""
+    p = len(prefix)
+    level = {free: group}
+    for size in range(len(free), -1, -1):
+        for kept, (columns, n, parts) in level.items():
+            on = n >= support
+            if prefix + kept and on.any():
+                emit(prefix + kept, ([c[on] for c in columns], n[on], [x[on] for x in parts]))
+            yield None
+        below = {}
+        for kept in combinations(free, size - 1) if size else ():
+            wider = [w for w in level if set(kept) < set(w)]
+            w = min(wider, key=lambda w: len(level[w][1]))
+            columns, n, parts = level[w]
+            below[kept] = aggregated([*columns[:p], *[c for dim, c in zip(w, columns[p:], strict=True) if dim in kept]], n, parts, merges)
+        level = below
 
 
 def task_tree(base: DataFrame, dims: tuple[str, ...], parts: list[Partial], min_support: int, num_tasks: int, limit: int | None = None) -> DataFrame:
-    d = len(dims)
+    checked(parts)
+    d, merges = len(dims), tuple(p.merge for p in parts)
     tasks = subtrees(d, num_tasks)
-    fields, merges = cell_fields(base, dims, parts), tuple(p.merge for p in parts)
-    copies = base.select("*", F.explode(F.array(*[F.lit(t) for t in range(len(tasks))])).alias("task")).repartition(len(tasks), "task")
+    copies = base.select("*", F.explode(F.array(*[F.lit(t) for t in range(len(tasks))])).alias("task")).repartitionById(len(tasks), "task")
 
     def work(table: pa.Table, codes: list[np.ndarray], sizes: tuple[int, ...], n: np.ndarray, values: list[np.ndarray], cells: Cells) -> Iterator[None]:
         task = table["task"].to_numpy()
-        kernel = Kernel(d, min_support, merges, sizes, limit=limit, emit=cells.add)
+
+        def emit(kept: tuple[int, ...], found: Group) -> None:
+            if limit is None or len(kept) <= limit:
+                cells.add(mask_of(kept, d), dict(zip(kept, found[0], strict=True)), found[1], found[2])
+
         for t in np.unique(task).tolist():
-            prefix, free = tasks[t]
+            prefix, first = tasks[t]
             use, group = np.flatnonzero(task == t), np.zeros(len(n), np.int64)
-            for length in range(1, len(prefix) + 1):
+            for dim in prefix:
                 # groups of the prefix so far: those of the shorter prefix split by one dim more
-                dim = prefix[length - 1]
                 _, split = np.unique(group[use] * sizes[dim] + codes[dim][use], return_inverse=True)
                 group[use] = split
                 use = use[np.bincount(split, n[use])[split] >= min_support] if len(use) else use
-            own, mine, part = [c[use] for c in codes], n[use], [v[use] for v in values]
-            if not len(use):
-                continue
-            if prefix:
-                node = Node((*prefix, *range(free, d)), len(prefix) - 1, len(prefix) - 1)
-                yield from sweep_node_rows(kernel, node, own, mine, part)
-            else:
-                for j in range(free, d):
-                    yield from sweep_node_rows(kernel, root(j, d), own, mine, part)
-
-    return run_kernel(copies, dims, [(p.name, p.kind) for p in parts], work, fields)
+            if len(use):
+                free = tuple(range(first, d))
+                start = aggregated([codes[i][use] for i in prefix + free], n[use], [v[use] for v in values], merges)
+                yield from subtree_cells(prefix, free, start, merges, min_support, emit)
+
+    return run_kernel(copies, dims, [(p.name, p.kind) for p in parts], work, cell_fields(base, dims, parts))

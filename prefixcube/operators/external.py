@@ -1,26 +1,37 @@
-"""The sweep with its rounds on disk.
-
-Rows of a depth are parked in the shared scratch folder, read again, placed and
-swept; their cells go straight to the sink and the rows of the next depth to
-the next folder, side by side.  Sorts, windows and aggregates spill by
-themselves, so a task needs no more memory than Spark gives it.  A rerun starts
-at the last complete depth.
+"""The sweep with its work on disk, within a memory budget.
+
+The merged suffix relations are parked in the shared scratch folder.  Groups
+(the rows of one leading value of a tree) that fit the budget are swept by the
+kernel, some groups at a time.  The others go through rounds: the rows of a
+depth are read, placed and swept by windows, which spill; their cells go
+straight to the sink and the rows of the next depth to the next folder, side by
+side.  A rerun goes on after the last complete part; a manifest tells whether
+the folder holds parts of the same run.
 """
 
 from __future__ import annotations
 
+import json
 from collections.abc import Callable
 from concurrent.futures import ThreadPoolExecutor
+from dataclasses import asdict
 
 from pyspark import InheritableThread
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from ..functions.measures import Partial
 from ..plans.lattice import rounds
 from ..sources import scratch
+from ..spec import CubeSpec
 from . import forest
+from .kernel import CHUNK
+from .sweep_kernel import cell_fields, kernel_cells
 from .sweep_level import annotate_prefix_support, emit_cells, merge_rows, roots, spawn_children
 
+#: Megabytes that a task may use where nothing is said.
+MEMORY_MB = 256
+
 
 class OverlapRunner:
     """Runs independent jobs at the same time, each in a scheduler pool of its own, so that I/O of one hides behind work of another."""
@@ -50,66 +61,89 @@ class OverlapRunner:
                 done.result()
 
 
-#: Settings that force spills at small sizes, by megabytes of budget; they can be set in a running session.
-def spill_settings(memory_mb: int) -> dict[str, str]:
-    rows = str(max(1000, memory_mb * 1000))
-    return {"spark.sql.windowExec.buffer.spill.threshold": rows, "spark.sql.windowExec.buffer.in.memory.threshold": rows, "spark.sql.sortMergeJoinExec.buffer.spill.threshold": rows}
+def budget_rows(memory_mb: float, dims: tuple[str, ...], parts: list[Partial]) -> int:
+    """Rows that a kernel task can hold: values and codes of each dim, keys, orders, supports and partials, and a child of each."""
+    return max(1, int(memory_mb * 2**20) // (24 * (len(dims) + len(parts)) + 96))
+
 
+def manifest(df: DataFrame, spec: CubeSpec, parts: list[Partial], budget: int, prune: bool) -> str:
+    """What a run is: the cube asked for, the plan of the table, and its files with their sizes and times."""
+    kinds = [(p.name, p.merge, p.kind) for p in parts]
+    said = {"spec": asdict(spec), "parts": kinds, "budget": budget, "prune": prune, "schema": df.schema.simpleString(), "plan": df.semanticHash(), "files": scratch.fingerprint(df.sparkSession, df.inputFiles())}
+    return json.dumps(said, sort_keys=True)
 
-def _done(spark: SparkSession, folder: str, r: int, last: int) -> bool:
-    """Cells of depth r are there, and so are the rows of the next depth or what was made of them."""
-    if not scratch.complete(spark, f"{folder}/cells", r):
-        return False
-    return r == last or scratch.complete(spark, f"{folder}/rows", r + 1) or scratch.complete(spark, f"{folder}/cells", r + 1)
+
+def progress(spark: SparkSession, folder: str) -> dict[str, bool | int]:
+    """What is complete in ``folder``: the parked forest, the cells of groups that fit, and how many rounds of the others."""
+    done = 0
+    while scratch.complete(spark, f"{folder}/cells/depth={done}"):
+        done += 1
+    return {"forest": scratch.complete(spark, f"{folder}/forest"), "fit": scratch.complete(spark, f"{folder}/cells/fit"), "rounds": done}
 
 
 def sweep_cells(
-    base: DataFrame,
-    dims: tuple[str, ...],
+    df: DataFrame,
+    spec: CubeSpec,
     parts: list[Partial],
-    min_support: int,
     num_partitions: int,
     folder: str | None = None,
-    memory_mb: int | None = None,
+    memory_mb: float | None = None,
     exchange: str = "hash",
     prune: bool = True,
-    limit: int | None = None,
     max_jobs: int = 2,
 ) -> DataFrame:
-    """All cells in internal form, read from the sink in ``folder`` (cells of depth r in cells/depth=r)."""
-    spark = base.sparkSession
+    """All cells in internal form, read from the sink in ``folder``/cells.
+
+    A folder that holds parts of another run (another table, cube or budget) is
+    emptied first.  Groups beyond the budget are fewer than rows / budget; they
+    are broadcast as two numbers each.
+    """
+    spark, dims = df.sparkSession, spec.dims
     folder = folder or scratch.scratch_dir(spark)
-    rows_at, cells_at = f"{folder}/rows", f"{folder}/cells"
-    budget = spill_settings(memory_mb) if memory_mb is not None else {}
-    before = {k: spark.conf.get(k, None) for k in budget}
-    for k, v in budget.items():
-        spark.conf.set(k, v)
-    try:
-        if resume(spark, folder, len(dims)) == 0 and not scratch.complete(spark, rows_at, 0):
-            first = roots(forest.all_suffixes(base, dims, parts), dims, parts)
-            scratch.park(first, rows_at, 0)
-        runner, last = OverlapRunner(spark, max_jobs), rounds(len(dims)) - 1
-        for r in range(last + 1):
-            if _done(spark, folder, r, last):
-                continue
-            placed = forest.exchange(scratch.unpark(spark, rows_at, r), num_partitions, exchange)
-            noted = annotate_prefix_support(merge_rows(placed, dims, parts), dims, parts)
-            jobs = [lambda r=r, noted=noted: scratch.park(emit_cells(noted, dims, parts, min_support, limit), cells_at, r)]
-            if r < last:
-                jobs.append(lambda r=r, noted=noted: scratch.park(spawn_children(noted, dims, parts, min_support, prune), rows_at, r + 1))
-            runner.run(*jobs)
-            if r:
-                scratch.remove(spark, f"{rows_at}/depth={r - 1}")
-    finally:
-        for k, v in before.items():
-            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
-    names = ["cuboid", *dims, "support", *[p.name for p in parts]]
-    return spark.read.parquet(*[f"{cells_at}/depth={r}" for r in range(last + 1)]).select(names)
-
-
-def resume(spark: SparkSession, folder: str, d: int) -> int:
-    """The depth at which a rerun in ``folder`` starts; d if all cells are there."""
-    for r in range(rounds(d)):
-        if not _done(spark, folder, r, rounds(d) - 1):
-            return r
-    return d
+    budget = budget_rows(MEMORY_MB if memory_mb is None else memory_mb, dims, parts)
+    scratch.claim(spark, folder, manifest(df, spec, parts, budget, prune), ("forest", "large", "rows", "cells"))
+    if not scratch.complete(spark, f"{folder}/forest"):
+        scratch.park(forest.suffixes(df, spec, parts), f"{folder}/forest")
+    rows = scratch.unpark(spark, f"{folder}/forest")
+    if not scratch.complete(spark, f"{folder}/large"):
+        scratch.park(forest.heavy_groups(rows, budget, num_partitions), f"{folder}/large")
+    large = scratch.unpark(spark, f"{folder}/large")
+    some = not large.isEmpty()
+    fields = cell_fields(rows, dims, parts)
+    if any(p.merge == "sketch" for p in parts):  # binary states stay on the JVM: every group goes through the rounds
+        fits, some, split = False, True, rows.withColumn("heavy_", F.lit(True))
+    else:
+        fits, split = True, forest.marked(rows, large) if some else rows
+
+    def fit() -> None:
+        own = forest.exchange(split.where("not heavy_").drop("heavy_") if some else rows, num_partitions, exchange)
+        if not scratch.complete(spark, f"{folder}/cells/fit"):
+            scratch.park(kernel_cells(own, dims, parts, spec.min_support, prune, limit=spec.max_dims_in_cell, chunk=min(CHUNK, budget)), f"{folder}/cells/fit")
+
+    def deferred() -> None:
+        if not scratch.complete(spark, f"{folder}/rows/depth=0") and not scratch.complete(spark, f"{folder}/cells/depth=0"):
+            scratch.park(roots(split.where("heavy_"), dims, parts), f"{folder}/rows/depth=0")
+        _rounds(spark, folder, spec, parts, num_partitions, exchange, prune, max_jobs)
+
+    OverlapRunner(spark, max_jobs).run(*[job for job, on in ((fit, fits), (deferred, some)) if on])
+    parked = [f"{folder}/cells/fit"] * fits + [f"{folder}/cells/depth={r}" for r in range(rounds(len(dims)))] * some
+    return spark.read.schema(fields).parquet(*parked)
+
+
+def _rounds(spark: SparkSession, folder: str, spec: CubeSpec, parts: list[Partial], num_partitions: int, exchange: str, prune: bool, max_jobs: int) -> None:
+    """The rounds of the parked rows, from the first that is not complete."""
+    dims, last = spec.dims, rounds(len(spec.dims)) - 1
+    runner = OverlapRunner(spark, max_jobs)
+    for r in range(last + 1):
+        cells_at, next_at = f"{folder}/cells/depth={r}", f"{folder}/rows/depth={r + 1}"
+        after = r == last or scratch.complete(spark, next_at) or scratch.complete(spark, f"{folder}/cells/depth={r + 1}")
+        if scratch.complete(spark, cells_at) and after:
+            continue
+        placed = forest.exchange(scratch.unpark(spark, f"{folder}/rows/depth={r}"), num_partitions, exchange)
+        noted = annotate_prefix_support(merge_rows(placed, dims, parts), dims, parts)
+        jobs: list[Callable[[], None]] = [lambda noted=noted, at=cells_at: scratch.park(emit_cells(noted, dims, parts, spec.min_support, spec.max_dims_in_cell), at)]
+        if r < last:
+            jobs.append(lambda noted=noted, at=next_at: scratch.park(spawn_children(noted, dims, parts, spec.min_support, prune), at))
+        runner.run(*jobs)
+        if r:
+            scratch.remove(spark, f"{folder}/rows/depth={r - 1}")

@@ -1,24 +1,51 @@
-"""One tree for each leading dim: suffix relations and their placement.
+"""One tree for each leading dim: suffix relations, heavy leading values, placement.
 
-Rows of one leading value stay in one partition, so every support is whole; a
-heavy leading value is refined by a second dim first.
+The rows of a root (a tree, or a refined part of one) and of one leading value
+stay in one partition, so every support is whole.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.measures import Partial, merged
+from ..plans.lattice import Node, kept_of, mask_of
+from ..spec import CubeSpec
 
-#: tree; second (a refined row's second dim, else -1); lead (placement key); then the dims.
-TAGS = ("tree", "second", "lead")
+#: root: rolled-up dims of the root * 64 + how many leading dims are pinned; lead: hash of the pinned and the leading value.
+TAGS = ("root", "lead")
+#: A leading value with fewer rows than this is not worth refining.
+LEAST_HEAVY = 20_000
 
 
-def _dims(tree: int, dims: tuple[str, ...], types: dict[str, str], keep: tuple[int, ...]) -> list[Column]:
-    return [F.col(c).alias(c) if i in keep else F.lit(None).cast(types[c]).alias(c) for i, c in enumerate(dims)]
+def root_code(kept: tuple[int, ...], pinned: int, d: int) -> int:
+    return mask_of(kept, d) * 64 + pinned
+
+
+def root_node(code: int, d: int) -> Node:
+    return Node(kept_of(code >> 6, d), code & 63, code & 63)
+
+
+def suffixes(df: DataFrame, spec: CubeSpec, parts: list[Partial]) -> DataFrame:
+    """T^1 .. T^d as one relation: root, lead, dims, n, partials; each merged over all rows and not pruned.
+
+    One aggregate over grouping sets, so rows are merged where they are read
+    and again after one exchange; what travels on is the sum of the T^j.
+    """
+    d, keys = len(spec.dims), [f"_g{i}" for i in range(len(spec.dims))]
+    n = F.count(F.lit(1)) if spec.weight is None else F.coalesce(F.sum(F.col(spec.weight).cast("bigint")), F.lit(0))
+    # copies of the dims are grouped, so that a measure or a weight may read a dim
+    copied = df.select("*", *[F.col(c).alias(k) for c, k in zip(spec.dims, keys, strict=True)])
+    sets = copied.groupingSets([keys[j:] for j in range(d)], *keys)
+    found = sets.agg(F.grouping_id().alias("_mask"), n.alias("n"), *[p.first.alias(p.name) for p in parts])
+    lead = F.lit(None).cast("bigint")
+    for j in range(d):
+        lead = F.when(F.col("_mask") == mask_of(tuple(range(j, d)), d), F.xxhash64(F.col(keys[j]))).otherwise(lead)
+    return found.select((F.col("_mask") * 64).alias("root"), lead.alias("lead"), *[F.col(k).alias(c) for k, c in zip(keys, spec.dims, strict=True)], "n", *[p.name for p in parts])
 
 
 def suffix_relations(base: DataFrame, dims: tuple[str, ...], parts: list[Partial]) -> Iterator[DataFrame]:
@@ -29,60 +56,138 @@ def suffix_relations(base: DataFrame, dims: tuple[str, ...], parts: list[Partial
         yield base
 
 
+def _blank(dims: tuple[str, ...], types: dict[str, str], keep: tuple[int, ...]) -> list[Column]:
+    return [F.col(c).alias(c) if i in keep else F.lit(None).cast(types[c]).alias(c) for i, c in enumerate(dims)]
+
+
 def tagged(relation: DataFrame, tree: int, dims: tuple[str, ...], types: dict[str, str], parts: list[Partial]) -> DataFrame:
     """A suffix relation with its tags and all dim columns."""
     keep = tuple(range(tree, len(dims)))
-    return relation.select(F.lit(tree).alias("tree"), F.lit(-1).alias("second"), F.xxhash64(F.col(dims[tree])).alias("lead"), *_dims(tree, dims, types, keep), "n", *[p.name for p in parts])
+    code = F.lit(root_code(keep, 0, len(dims))).cast("bigint")
+    return relation.select(code.alias("root"), F.xxhash64(F.col(dims[tree])).alias("lead"), *_blank(dims, types, keep), "n", *[p.name for p in parts])
 
 
-def all_suffixes(base: DataFrame, dims: tuple[str, ...], parts: list[Partial]) -> DataFrame:
-    """All suffix relations as one tagged relation, d rows for a base row; duplicates merge after the exchange."""
-    types = dict(base.dtypes)
-    rows = [
-        F.struct(F.lit(j).alias("tree"), F.lit(-1).alias("second"), F.xxhash64(F.col(dims[j])).alias("lead"), *_dims(j, dims, types, tuple(range(j, len(dims)))))
-        for j in range(len(dims))
-    ]
+def raw_suffixes(base: DataFrame, dims: tuple[str, ...], parts: list[Partial]) -> DataFrame:
+    """The same without merging, d rows for each base row: what a method without top-down aggregation works on."""
+    types, d = dict(base.dtypes), len(dims)
+    rows = [F.struct(F.lit(root_code(tuple(range(j, d)), 0, d)).cast("bigint").alias("root"), F.xxhash64(F.col(dims[j])).alias("lead"), *_blank(dims, types, tuple(range(j, d)))) for j in range(d)]
     return base.select(F.inline(F.array(*rows)), "n", *[p.name for p in parts])
 
 
-def exchange(rows: DataFrame, num_partitions: int, mode: str = "hash") -> DataFrame:
-    """One shuffle that puts rows of a leading value together, spread by hash or by range."""
-    if mode == "hash":
-        return rows.repartition(num_partitions, "tree", "lead")
-    if mode == "range":
-        return rows.repartitionByRange(num_partitions, "tree", "lead")
-    raise ValueError("mode is hash or range")
+def heavy_groups(rows: DataFrame, threshold: int | None, num_partitions: int) -> DataFrame:
+    """root, lead of the groups with more than ``threshold`` rows; by default more than a partition's even share.
+
+    Of N rows fewer than N / threshold groups are heavy, by default fewer than
+    ``num_partitions``, which bounds what is broadcast.
+    """
+    size = rows.groupBy(*TAGS).agg(F.count("*").alias("rows_"))
+    if threshold is None:
+        share = size.agg(F.greatest(F.ceil(F.sum("rows_") / num_partitions), F.lit(LEAST_HEAVY))).scalar()
+    else:
+        share = F.lit(threshold)
+    return size.where(F.col("rows_") > share).select(*TAGS)
+
 
+def marked(rows: DataFrame, groups: DataFrame) -> DataFrame:
+    """``rows`` with ``heavy_``: is its group one of ``groups``, a broadcast of checked size."""
+    return rows.join(F.broadcast(groups.withColumn("heavy_", F.lit(True))), list(TAGS), "left").withColumn("heavy_", F.coalesce("heavy_", F.lit(False)))
 
-def refine_heavy(rows: DataFrame, dims: tuple[str, ...], min_support: int, threshold: int) -> tuple[DataFrame, DataFrame]:
-    """(rows ready for the exchange, counts of leading values whose own cell must be made from them).
 
-    A leading value with more than ``threshold`` rows is split: for every later
-    dim k its rows become a root that keeps the leading dim, k and the dims
-    after k, placed by the value of k as well.  A heavy value below the support
-    goes at once.  Of N tagged rows fewer than N / threshold values are heavy,
-    which bounds what is broadcast.
+def kept_up_to(mask: Column, g: int, d: int) -> Column:
+    """How many dims up to g are kept."""
+    return F.bit_count(F.shiftright(F.bitwise_not(mask).bitwiseAND(F.lit((1 << d) - 1)), d - 1 - g))
+
+
+def refine(rows: DataFrame, dims: tuple[str, ...], parts: list[Partial], threshold: int | None, num_partitions: int) -> tuple[DataFrame, DataFrame]:
+    """(rows ready for the exchange, rows of heavy groups, whose own cells must be made from them).
+
+    A heavy group is split: for every later dim k its rows become a root that
+    pins the leading value and keeps k and the dims after k, placed by the
+    value of k as well.  These rows are merged before they travel on.
     """
-    d = len(dims)
-    size = rows.groupBy("tree", "lead").agg(F.count("*").alias("rows_")).where(F.col("rows_") > threshold).select("tree", "lead", F.lit(True).alias("heavy_"))
-    marked = rows.join(F.broadcast(size), ["tree", "lead"], "left")
-    light, heavy = marked.where("heavy_ is null").drop("heavy_"), marked.where("heavy_").drop("heavy_")
-    types = dict(rows.dtypes)
-    others = [c for c in rows.columns if c not in (*TAGS, *dims)]
+    d, types = len(dims), dict(rows.dtypes)
+    others = ["n", *[p.name for p in parts]]
+    all_ = marked(rows, heavy_groups(rows, threshold, num_partitions))
+    light, heavy = all_.where(~F.col("heavy_")).drop("heavy_"), all_.where("heavy_").drop("heavy_")
+    mask, pinned = F.shiftright("root", 6), F.col("root").bitwiseAND(F.lit(63))
+    ranks = [kept_up_to(mask, i, d) for i in range(d)]
+    kept = [mask.bitwiseAND(F.lit(1 << (d - 1 - i))) == 0 for i in range(d)]
     split = []
-    for j in range(d - 1):
-        for k in range(j + 1, d):
-            keep = (j, *range(k, d))
-            split.append(
-                F.struct(
-                    F.lit(j).alias("t"),
-                    F.lit(k).alias("s"),
-                    F.xxhash64(F.col("lead"), F.lit(k), F.col(dims[k])).alias("l"),
-                    *[(F.col(c) if i in keep else F.lit(None).cast(types[c])).alias(f"v{i}") for i, c in enumerate(dims)],
-                )
-            )
+    for k in range(1, d):
+        gone, columns = F.lit(0).cast("bigint"), []
+        for i, c in enumerate(dims):
+            if i < k:
+                stays = ranks[i] <= pinned + 1
+                gone = gone + F.when(kept[i] & ~stays, F.lit(1 << (d - 1 - i)).cast("bigint")).otherwise(F.lit(0).cast("bigint"))
+                columns.append(F.when(stays, F.col(c)).otherwise(F.lit(None).cast(types[c])).alias(c))
+            else:
+                columns.append(F.col(c).alias(c))
+        split.append(F.struct((kept[k] & (ranks[k] > pinned + 1)).alias("on_"), ((mask + gone) * 64 + pinned + 1).alias("root"), F.xxhash64("lead", F.lit(k), F.col(dims[k])).alias("lead"), *columns))
     if not split:
-        return light, heavy
-    roots = heavy.select("tree", *others, F.inline(F.array(*split))).where("tree = t")
-    roots = roots.select(F.col("t").alias("tree"), F.col("s").alias("second"), F.col("l").alias("lead"), *[F.col(f"v{i}").alias(c) for i, c in enumerate(dims)], *others)
+        return rows, rows.where("false")
+    roots = heavy.select(F.inline(F.filter(F.array(*split), lambda x: x["on_"])), *others).drop("on_")
+    roots = roots.groupBy(*TAGS, *dims).agg(F.sum("n").alias("n"), *[merged(p) for p in parts])
     return light.unionByName(roots), heavy
+
+
+def heavy_cells(heavy: DataFrame, dims: tuple[str, ...], parts: list[Partial], min_support: int) -> DataFrame:
+    """The cells of refined groups that end with the leading dim, in internal form."""
+    d, mask, pinned = len(dims), F.shiftright("root", 6), F.col("root").bitwiseAND(F.lit(63))
+    cuboid, keys = F.lit(0).cast("bigint"), []
+    for i, c in enumerate(dims):
+        bit = F.lit(1 << (d - 1 - i)).cast("bigint")
+        on = (mask.bitwiseAND(bit) == 0) & (kept_up_to(mask, i, d) <= pinned + 1)
+        cuboid = cuboid + F.when(on, F.lit(0).cast("bigint")).otherwise(bit)
+        keys.append(F.when(on, F.col(c)).alias(c))
+    named = heavy.select(cuboid.alias("cuboid"), *keys, "n", *[p.name for p in parts])
+    found = named.groupBy("cuboid", *dims).agg(F.sum("n").alias("support"), *[merged(p) for p in parts])
+    return found.where(F.col("support") >= min_support).select("cuboid", *dims, "support", *[p.name for p in parts])
+
+
+def exchange(rows: DataFrame, num_partitions: int, mode: str = "hash") -> DataFrame:
+    """One shuffle that puts rows of a group together, spread by hash or by range."""
+    if mode == "hash":
+        return rows.repartition(num_partitions, *TAGS)
+    if mode == "range":
+        return rows.repartitionByRange(num_partitions, *TAGS)
+    raise ValueError("exchange is hash or range")
+
+
+@dataclass(frozen=True)
+class Placement:
+    """How the forest is placed.
+
+    ``parallel``: ``single`` moves all trees by one exchange, ``per_tree`` makes
+    each suffix relation from the one before and moves it by its own, ``local``
+    computes in one partition.  ``heavy_threshold``: rows of a group beyond
+    which it is refined (default: a partition's even share, 0: never);
+    ``refinements``: how often.
+    """
+
+    num_partitions: int
+    parallel: str = "single"
+    exchange: str = "hash"
+    heavy_threshold: int | None = None
+    refinements: int = 1
+
+
+def placed(df: DataFrame, spec: CubeSpec, parts: list[Partial], how: Placement) -> tuple[list[DataFrame], DataFrame | None]:
+    """(placed rows: one relation, or one for each tree; cells of refined groups, if any can be)."""
+    dims, p = spec.dims, how.num_partitions
+    if how.parallel == "per_tree":
+        from .base import base_cuboid
+
+        base = base_cuboid(df, spec)
+        types = dict(base.dtypes)
+        return [exchange(tagged(t, j, dims, types, parts), p, how.exchange) for j, t in enumerate(suffix_relations(base, dims, parts))], None
+    rows, cells = suffixes(df, spec, parts), None
+    if how.parallel == "local":
+        return [rows.coalesce(1)], None
+    if how.parallel != "single":
+        raise ValueError("parallel is single, per_tree or local")
+    if how.heavy_threshold != 0 and len(dims) > 1:
+        for _ in range(how.refinements):
+            rows, heavy = refine(rows, dims, parts, how.heavy_threshold, p)
+            own = heavy_cells(heavy, dims, parts, spec.min_support)
+            cells = own if cells is None else cells.unionByName(own)
+    return [exchange(rows, p, how.exchange)], cells

@@ -1,4 +1,4 @@
-"""The sweep and the compared methods inside one task, on whole columns.
+"""The sweep and the bottom-up partitioner inside one task, on whole columns.
 
 A relation is a vector of integer keys, mixed-radix over the kept dims in order,
 with supports and partial measures.  Sorting the keys puts every prefix in
@@ -10,8 +10,9 @@ arithmetic on the keys.  Where the cardinalities of a partition do not fit in
 
 from __future__ import annotations
 
-from collections.abc import Callable, Iterator
+from collections.abc import Callable, Iterator, Sequence
 from dataclasses import dataclass, field
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
@@ -23,7 +24,9 @@ from ..plans.lattice import Node, mask_of
 
 #: Cells that a task gathers before it hands them on.
 FLUSH = 1 << 16
-_MERGE: dict[str, np.ufunc] = {"sum": np.add, "min": np.minimum, "max": np.maximum}
+#: Rows of whole groups that a task works on at a time; one larger group is worked on alone.
+CHUNK = 1 << 18
+MERGE: dict[str, np.ufunc] = {"sum": np.add, "min": np.minimum, "max": np.maximum}
 
 
 @dataclass
@@ -74,7 +77,7 @@ class Kernel:
         return np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])) if len(key) else np.empty(0, np.int64)
 
     def reduced(self, parts: list[np.ndarray], first: np.ndarray) -> list[np.ndarray]:
-        return [_MERGE[m].reduceat(p, first) if len(first) else p for m, p in zip(self.merges, parts, strict=True)]
+        return [MERGE[m].reduceat(p, first) if len(first) else p for m, p in zip(self.merges, parts, strict=True)]
 
     def output(self, r: Relation, length: int, key: np.ndarray, n: np.ndarray, parts: list[np.ndarray]) -> None:
         """Emit the frequent cells of a prefix whose keys are ``key``; folded values make no cells."""
@@ -94,18 +97,25 @@ class Kernel:
         if len(n):
             self.emit(mask_of(r.kept[:length], self.d), codes, n, parts)
 
-    def sweep(self, node: Node, r: Relation) -> None:
-        """The operator on one node and, depth first, on its children; ``r`` need not be sorted or merged."""
-        stack = [(node, r)]
+    def sweep(self, node: Node, r: Relation) -> Iterator[None]:
+        """The operator on one node and, depth first, on its children; ``r`` need not be sorted or merged.
+
+        Yields after every node, when its cells are out.  A child's rows are
+        cut from its parent's when its turn comes.
+        """
+        stack: list[tuple[Node, Callable[[], Relation | None]]] = [(node, lambda: r)]
         while stack:
-            node, r = stack.pop()
+            node, make = stack.pop()
+            r = make()
+            if r is None:
+                continue
             if self.fold:
                 r = self.folded(node, r)
             r.key, r.n, r.parts = self.merged(r.key, r.n, r.parts)
             if not len(r.key) or self.prune and self.support > 1 and r.n.sum() < self.support:
                 continue
             slots = set(node.slots())
-            key, n, parts, row, children = r.key, r.n, r.parts, np.arange(len(r.key)), []
+            key, n, parts, row = r.key, r.n, r.parts, np.arange(len(r.key))
             for length in range(len(r.kept), 0, -1):
                 if length < len(r.kept):
                     if self.share:
@@ -117,19 +127,18 @@ class Kernel:
                         row = self.starts(r.key // r.weight(length))
                 if length > node.fixed:
                     self.output(r, length, key, n, parts)
-                if length in slots:
-                    child = self.dropped(r, length, row, n)
-                    if child is not None:
-                        children.append((node.child(length), child))
+                if length in slots and (not self.prune or n.max() >= self.support):
+                    stack.append((node.child(length), partial(self.dropped, r, length, row, n)))
                 if length <= min(slots, default=node.fixed + 1) and length <= node.fixed + 1:
                     break
-            stack += children
+            yield None
 
-    def sweep_columns(self, node: Node, columns: list[np.ndarray], n: np.ndarray, parts: list[np.ndarray]) -> None:
-        """The sweep on code columns of the node's kept dims, whatever their cardinalities."""
-        stack = [(node, columns, n, parts)]
+    def sweep_columns(self, node: Node, columns: list[np.ndarray], n: np.ndarray, parts: list[np.ndarray]) -> Iterator[None]:
+        """The sweep on code columns of the node's kept dims, whatever their cardinalities; yields after every node."""
+        stack = [(node, lambda: (columns, n, parts))]
         while stack:
-            node, columns, n, parts = stack.pop()
+            node, make = stack.pop()
+            columns, n, parts = make()
             k = len(columns)
             if not len(n) or self.prune and n.sum() < self.support:
                 continue
@@ -155,10 +164,14 @@ class Kernel:
                         real &= c < self.sizes[dim]  # the fold code makes no cells
                     if real.any():
                         self.emit(mask_of(node.kept[:length], self.d), {i: c[real] for i, c in codes.items()}, total[real], [p[real] for p in self.reduced(parts, run)])
-                if length in slots:
+                if length in slots and (not self.prune or on.any()):
                     use = np.repeat(on if self.prune else np.ones(len(run), bool), np.diff(np.append(run, len(n))))
-                    if use.any():
-                        stack.append((node.child(length), [c[use] for i, c in enumerate(columns) if i != length], n[use], [p[use] for p in parts]))
+                    stack.append((node.child(length), partial(self.without, length, use, columns, n, parts)))
+            yield None
+
+    @staticmethod
+    def without(slot: int, use: np.ndarray, columns: list[np.ndarray], n: np.ndarray, parts: list[np.ndarray]) -> tuple[list[np.ndarray], np.ndarray, list[np.ndarray]]:
+        return [c[use] for i, c in enumerate(columns) if i != slot], n[use], [p[use] for p in parts]
 
     def dropped(self, r: Relation, slot: int, row: np.ndarray, n: np.ndarray) -> Relation | None:
         """The rows of frequent prefixes of length ``slot`` without the dim after it."""
@@ -192,8 +205,8 @@ class Kernel:
             key = key * s + c
         return Relation(r.kept, r.sizes, key[~drop], r.n[~drop], [p[~drop] for p in r.parts])
 
-    def bottom_up(self, tree: int, codes: list[np.ndarray], n: np.ndarray, parts: list[np.ndarray]) -> None:
-        """Cells from one dim upwards; raw rows are split on every later dim and never merged."""
+    def bottom_up(self, tree: int, codes: list[np.ndarray], n: np.ndarray, parts: list[np.ndarray]) -> Iterator[None]:
+        """Cells from one dim upwards; raw rows are split on every later dim and never merged.  Yields after every split."""
         stack = [((), np.zeros(len(n), np.int64), np.arange(len(n)), (tree,))]
         while stack:
             kept, group, rows, later = stack.pop()
@@ -212,6 +225,7 @@ class Kernel:
                     if k < self.d - 1:
                         size = np.diff(np.append(first, len(mine)))
                         stack.append((dims, np.repeat(np.arange(on.sum()), size[on]), mine[np.repeat(on, size)], tuple(range(k + 1, self.d))))
+                yield None
 
 
 def relation(node: Node, codes: list[np.ndarray], sizes: tuple[int, ...], n: np.ndarray, parts: list[np.ndarray], spare: int) -> Relation:
@@ -268,24 +282,50 @@ def coded(table: pa.Table, dims: list[str]) -> tuple[list[np.ndarray], list[pa.A
     return codes, books
 
 
-def run_kernel(placed: DataFrame, dims: tuple[str, ...], parts: list[tuple[str, str]], work: Callable, fields: T.StructType) -> DataFrame:
-    """``work(table, codes, sizes, n, parts, cells)`` on every partition of ``placed``, as a generator of times to flush."""
+def whole_groups(batches: Iterator[pa.RecordBatch], tags: Sequence[str], chunk: int) -> Iterator[pa.Table]:
+    """Batches sorted by ``tags`` as tables of whole groups, about ``chunk`` rows each; without tags one table of all."""
+    held: list[pa.RecordBatch] = []
+    size, last = 0, None
+    for batch in batches:
+        if not len(batch):
+            continue
+        columns = [batch.column(t).to_numpy() for t in tags]
+        if tags and held and size >= chunk:
+            ends = np.zeros(len(batch), bool)
+            for c, before in zip(columns, last, strict=True):
+                ends[0] |= c[0] != before
+                ends[1:] |= c[1:] != c[:-1]
+            if ends.any():
+                cut = int(ends.argmax())
+                yield pa.Table.from_batches([*held, batch.slice(0, cut)] if cut else held)
+                held, size, batch = [], 0, batch.slice(cut)
+        held.append(batch)
+        size += len(batch)
+        last = [c[-1] for c in columns]
+    if held:
+        yield pa.Table.from_batches(held)
+
+
+def run_kernel(placed: DataFrame, dims: tuple[str, ...], parts: list[tuple[str, str]], work: Callable, fields: T.StructType, tags: Sequence[str] = (), chunk: int = CHUNK) -> DataFrame:
+    """``work(table, codes, sizes, n, parts, cells)`` on chunks of ``placed``, as a generator of times to flush.
+
+    Partitions that are sorted by ``tags`` are worked on by whole groups, so a
+    task holds a chunk or one group, not its partition.
+    """
     from pyspark.sql.pandas.types import to_arrow_schema
 
-    names, states = list(dims), [p for p, _ in parts]
+    names, states, tags = list(dims), [p for p, _ in parts], tuple(tags)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        schema, got = to_arrow_schema(fields), [b for b in batches if len(b)]
-        if not got:
-            return
-        table = pa.Table.from_batches(got)
-        codes, books = coded(table, names)
-        cells = Cells(names, books, states, schema)
-        n = table["n"].to_numpy()
-        values = [table[p].to_numpy() for p in states]
-        for _ in work(table, codes, tuple(max(1, len(b)) for b in books), n, values, cells):
-            if cells.size >= FLUSH:
-                yield from cells.flush()
-        yield from cells.flush()
+        schema = to_arrow_schema(fields)
+        for table in whole_groups(batches, tags, chunk):
+            codes, books = coded(table, names)
+            cells = Cells(names, books, states, schema)
+            n = table["n"].to_numpy()
+            values = [table[p].to_numpy() for p in states]
+            for _ in work(table, codes, tuple(max(1, len(b)) for b in books), n, values, cells):
+                if cells.size >= FLUSH:
+                    yield from cells.flush()
+            yield from cells.flush()
 
     return placed.mapInArrow(run, fields)

@@ -1,8 +1,9 @@
-"""The sweep as one exchange and one Arrow stage."""
+"""The sweep as one placement and one Arrow stage."""
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -10,21 +11,23 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..functions.measures import Partial, merged
-from ..plans.lattice import Node, mask_of, root
+from ..functions.measures import Partial
+from ..plans.lattice import Node
+from ..spec import CubeSpec
 from . import forest
-from .kernel import Cells, Kernel, relation, run_kernel
+from .forest import Placement, root_node
+from .kernel import CHUNK, Cells, Kernel, relation, run_kernel
 
 
-def cell_fields(base: DataFrame, dims: tuple[str, ...], parts: list[Partial]) -> T.StructType:
+def cell_fields(rows: DataFrame, dims: tuple[str, ...], parts: list[Partial]) -> T.StructType:
     """cuboid, dims, support, partials."""
-    named = {f.name: f.dataType for f in base.schema.fields}
+    named = {f.name: f.dataType for f in rows.schema.fields}
     return T.StructType(
         [T.StructField("cuboid", T.LongType()), *[T.StructField(c, named[c]) for c in dims], T.StructField("support", T.LongType()), *[T.StructField(p.name, named[p.name]) for p in parts]]
     )
 
 
-def _checked(parts: list[Partial]) -> None:
+def checked(parts: list[Partial]) -> None:
     if any(p.merge == "sketch" for p in parts):
         raise ValueError("sketches are binary; use strategy='level' or naive_cube for them")
 
@@ -34,108 +37,40 @@ def sweep_node_rows(kernel: Kernel, node: Node, codes: list[np.ndarray], n: np.n
     try:
         r = relation(node, codes, kernel.sizes, n, parts, int(kernel.fold))
     except OverflowError:
-        kernel.sweep_columns(node, [codes[i] for i in node.kept], n, parts)
+        yield from kernel.sweep_columns(node, [codes[i] for i in node.kept], n, parts)
     else:
-        kernel.sweep(node, r)
-    yield None
-
-
-def sweep_cells(
-    base: DataFrame,
-    dims: tuple[str, ...],
-    parts: list[Partial],
-    min_support: int,
-    num_partitions: int,
-    parallel: str = "single",
-    exchange: str = "hash",
-    heavy_threshold: int | None = None,
-    prune: bool = True,
-    share: bool = True,
-    fold: bool = False,
-    limit: int | None = None,
-    method: str = "sweep",
-) -> DataFrame:
-    """All cells of the forest in internal form.
-
-    ``parallel``: ``single`` moves all trees by one exchange, ``per_tree`` each
-    by its own, ``local`` computes in one partition.
-    """
-    _checked(parts)
-    d, fields = len(dims), cell_fields(base, dims, parts)
-    merges = tuple(p.merge for p in parts)
-    heavy = None
-    if parallel == "per_tree":
-        types, placed = dict(base.dtypes), None
-        for j, t in enumerate(forest.suffix_relations(base, dims, parts)):
-            one = forest.exchange(forest.tagged(t, j, dims, types, parts), num_partitions, exchange)
-            placed = one if placed is None else placed.unionByName(one)
-    else:
-        rows = forest.all_suffixes(base, dims, parts)
-        if parallel == "local":
-            placed = rows.coalesce(1)
-        elif parallel == "single":
-            if heavy_threshold is not None:
-                rows, heavy = forest.refine_heavy(rows, dims, min_support, heavy_threshold)
-            placed = forest.exchange(rows, num_partitions, exchange)
-        else:
-            raise ValueError("parallel is single, per_tree or local")
+        yield from kernel.sweep(node, r)
+
+
+def roots_of(table: pa.Table) -> Iterator[tuple[int, np.ndarray]]:
+    """(root, its rows) of a chunk."""
+    root = table["root"].to_numpy()
+    for code in np.unique(root).tolist():
+        yield code, np.flatnonzero(root == code)
+
+
+def kernel_cells(placed: DataFrame, dims: tuple[str, ...], parts: list[Partial], min_support: int, prune: bool = True, share: bool = True, fold: bool = False, limit: int | None = None, chunk: int = CHUNK) -> DataFrame:
+    """The cells of placed rows, in internal form."""
+    checked(parts)
+    d, merges = len(dims), tuple(p.merge for p in parts)
 
     def work(table: pa.Table, codes: list[np.ndarray], sizes: tuple[int, ...], n: np.ndarray, values: list[np.ndarray], cells: Cells) -> Iterator[None]:
-        tree, second = table["tree"].to_numpy(), table["second"].to_numpy()
         kernel = Kernel(d, min_support, merges, sizes, prune, share, fold, limit, cells.add)
-        for j in range(d):
-            for k in (-1, *range(j + 1, d)):
-                use = np.flatnonzero((tree == j) & (second == k))
-                if not len(use):
-                    continue
-                own, mine, part = [c[use] for c in codes], n[use], [v[use] for v in values]
-                if method == "bottom_up" and k < 0:
-                    kernel.bottom_up(j, own, mine, part)
-                    yield None
-                else:
-                    node = root(j, d) if k < 0 else Node((j, *range(k, d)), 1, 1)
-                    yield from sweep_node_rows(kernel, node, own, mine, part)
-
-    cells = run_kernel(placed, dims, [(p.name, p.kind) for p in parts], work, fields)
-    if heavy is not None:
-        cells = cells.unionByName(heavy_cells(heavy, dims, parts, min_support, fields))
-    return cells
-
-
-def heavy_cells(heavy: DataFrame, dims: tuple[str, ...], parts: list[Partial], min_support: int, fields: T.StructType) -> DataFrame:
-    """The one-dim cells of refined leading values."""
-    d = len(dims)
-    types = {f.name: f.dataType for f in fields.fields}
-    out = None
-    for j in range(d):
-        own = heavy.where(F.col("tree") == j).groupBy(dims[j]).agg(F.sum("n").alias("support"), *[merged(p) for p in parts]).where(F.col("support") >= min_support)
-        own = own.select(F.lit(mask_of((j,), d)).cast("bigint").alias("cuboid"), *[(F.col(c) if i == j else F.lit(None).cast(types[c])).alias(c) for i, c in enumerate(dims)], "support", *[p.name for p in parts])
-        out = own if out is None else out.unionByName(own)
-    return out
-
-
-def folded_cells(folded: DataFrame, dims: tuple[str, ...], flags: list[str], parts: list[Partial], min_support: int, num_partitions: int, limit: int | None = None) -> DataFrame:
-    """Cells of a base whose rare values are marked by ``flags`` (one for each dim)."""
-    _checked(parts)
-    d, fields, merges = len(dims), cell_fields(folded, dims, parts), tuple(p.merge for p in parts)
-    flag = F.lit(0)
-    for i, f in enumerate(flags):
-        flag = flag + F.col(f).cast("int") * (1 << i)
-    base = folded.select(*dims, flag.cast("bigint").alias("rare"), "n", *[p.name for p in parts])
-    rows = forest.all_suffixes(base.withColumnRenamed("rare", "_rare"), dims, [*parts, Partial("_rare", "max", F.lit(0), "bigint")])
-    # a row is in no cell of a tree whose leading value is rare
-    led = F.lit(False)
-    for j in range(d):
-        led = led | (F.col("tree") == j) & (F.col("_rare").bitwiseAND(F.lit(1 << j)) == 0)
-    placed = forest.exchange(rows.where(led), num_partitions)
+        for code, use in roots_of(table):
+            yield from sweep_node_rows(kernel, root_node(code, d), [c[use] for c in codes], n[use], [v[use] for v in values])
 
-    def work(table: pa.Table, codes: list[np.ndarray], sizes: tuple[int, ...], n: np.ndarray, values: list[np.ndarray], cells: Cells) -> Iterator[None]:
-        tree, rare = table["tree"].to_numpy(), table["_rare"].to_numpy()
-        kernel = Kernel(d, min_support, merges, sizes, fold=True, limit=limit, emit=cells.add)
-        codes = [np.where(rare >> i & 1 == 1, sizes[i], c) for i, c in enumerate(codes)]
-        for j in range(d):
-            use = np.flatnonzero(tree == j)
-            if len(use):
-                yield from sweep_node_rows(kernel, root(j, d), [c[use] for c in codes], n[use], [v[use] for v in values])
-
-    return run_kernel(placed, dims, [(p.name, p.kind) for p in parts], work, fields)
+    return run_kernel(placed.sortWithinPartitions(*forest.TAGS), dims, [(p.name, p.kind) for p in parts], work, cell_fields(placed, dims, parts), forest.TAGS, chunk)
+
+
+def sweep_cells(df: DataFrame, spec: CubeSpec, parts: list[Partial], how: Placement, prune: bool = True, share: bool = True, fold: bool = False) -> DataFrame:
+    """All cells of the forest in internal form."""
+    checked(parts)
+    rows, more = forest.placed(df, spec, parts, how)
+    cells = kernel_cells(reduce(DataFrame.unionByName, rows), spec.dims, parts, spec.min_support, prune, share, fold, spec.max_dims_in_cell)
+    return cells if more is None else cells.unionByName(within(more, spec))
+
+
+def within(cells: DataFrame, spec: CubeSpec) -> DataFrame:
+    """The cells of at most ``max_dims_in_cell`` dims."""
+    limit = spec.max_dims_in_cell
+    return cells if limit is None else cells.where(F.lit(len(spec.dims)) - F.bit_count("cuboid") <= limit)

@@ -15,7 +15,7 @@ import sys
 from pyspark.sql import SparkSession
 
 from . import metrics
-from .workloads import EQUAL_SPARSITY, Workload, grid8, synthetic, tenths, weblog, weblog_skew
+from .workloads import EQUAL_SPARSITY, MIX_CARDS, Workload, grid8, synthetic, tenths, weblog, weblog_skew
 
 METHODS = {
     "sweep": {},
@@ -49,18 +49,17 @@ def sequential(sf: str) -> dict[str, list[tuple[Workload, tuple[str, ...]]]]:
         "11b": [(synthetic(f"m{m}", (c100,) * 6, m), COMPARED) for m in (1, 2, 5, 10, 50, 100, 500)],
         "12a": [(synthetic(f"s{s}", (c10,) * 6, 10, skew=s), COMPARED) for s in (0, 1, 2, 3)],
         "12b": [(synthetic(f"s{s}", (c100,) * 6, 10, skew=s), COMPARED) for s in (0, 1, 2, 3)],
-        "13a": [(synthetic(f"d{d}_n{k}", (70,) * d, 20, where=tenths(k)), ("sweep_level", "sweep_external")) for d in (6, 8) for k in (5, 10)],
-        "13b": [(synthetic("d8", (70,) * 8, 20), ("sweep_external@1", "sweep_external@8", "sweep_external@64"))],
+        "13a": [(synthetic(f"d{d}_n{k}", (70,) * d, 20, where=tenths(k)), ("sweep", "sweep_external")) for d in (6, 8, 10) for k in (5, 10)],
+        "13b": [(synthetic("d10", (70,) * 10, 20), ("sweep", "sweep_external@0.25", "sweep_external@4", "sweep_external@64"))],
     }
 
 
 def scaling() -> dict[str, list[Workload]]:
     """Figures 14 to 20: the sweep over numbers of cores."""
-    mixes = {"A": (1024, 512, 256, 128, 64, 32, 16, 8, 4, 2), "B": (50,) * 10, "C": (100,) * 10, "D": (200,) * 10}
     return {
         "14": [synthetic(f"n{k}", (12,) * 10, 50, where=tenths(k)) for k in (2, 5, 10)],
         "15": [synthetic(f"d{d}", (12,) * d, 50) for d in (8, 9, 10, 11)],
-        "16": [synthetic(f"mix{n}", c, 50) for n, c in mixes.items()],
+        "16": [synthetic(f"mix{n}", c, 50) for n, c in MIX_CARDS.items()],
         "17": [synthetic(f"m{m}", (12,) * 10, m) for m in (10, 50, 100, 250)],
         "18": [weblog, weblog_skew],
         "19": [grid8.with_(name=f"m{m}", min_support=m) for m in (2, 5, 10)],
@@ -86,7 +85,7 @@ def measure(spark: SparkSession, w: Workload, method: str, sf_dir: str) -> dict[
     from ..cube import iceberg_cube
 
     name, _, budget = method.partition("@")
-    options = dict(METHODS[name]) | ({"memory_mb": int(budget)} if budget else {})
+    options = dict(METHODS[name]) | ({"memory_mb": float(budget)} if budget else {})
     seconds = metrics.timed(lambda: iceberg_cube(w.table(spark, sf_dir), w.spec(), **options))
     return {"point": w.name, "m": w.min_support, "method": method, "seconds": round(seconds, 3)}
 

@@ -9,8 +9,10 @@ cells of those prefixes exist already, so it makes the longer ones only.
 from __future__ import annotations
 
 import math
+import random
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import permutations
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -97,6 +99,33 @@ def chains(d: int) -> list[list[tuple[int, ...]]]:
     return [c for c in found if c]
 
 
+#: Dim orders that are tried for a chain cover.
+MOST_ORDERS = 720
+
+
+def chain_cost(cover: list[list[tuple[int, ...]]], sizes: list[int], rows: int) -> float:
+    """Estimated rows that the chains aggregate: all rows once for each chain, and what each chain hands down."""
+    return sum(rows + sum(min(rows, math.prod(sizes[i] for i in kept)) for kept in chain[1:]) for chain in cover)
+
+
+def sized_chains(sizes: list[int], rows: int) -> list[list[tuple[int, ...]]]:
+    """The cover of fewest chains, over the dim orders tried, that aggregates the fewest rows by estimate.
+
+    Renaming dims turns one bracket cover into another with as many chains; all
+    orders are tried up to six dims, else a fixed random choice of them.  A
+    group-by is estimated at the product of its cardinalities, at most ``rows``.
+    """
+    d = len(sizes)
+    cover = chains(d)
+    if math.factorial(d) <= MOST_ORDERS:
+        orders = [list(o) for o in permutations(range(d))]
+    else:
+        draw, ranked = random.Random(d), sorted(range(d), key=lambda i: -sizes[i])
+        orders = [list(range(d)), ranked, ranked[::-1], *(draw.sample(range(d), d) for _ in range(MOST_ORDERS >> max(0, d - 6)))]
+    renamed = ([[tuple(o[i] for i in kept) for kept in chain] for chain in cover] for o in orders)
+    return min(renamed, key=lambda c: chain_cost(c, sizes, rows))
+
+
 def subtrees(d: int, tasks: int) -> list[tuple[tuple[int, ...], int]]:
     """Split the lattice into about ``tasks`` parts of a bottom-up tree.
 

@@ -5,6 +5,7 @@ from __future__ import annotations
 from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from ..sources.io import load, rows
 from ..spec import CubeSpec, Measure
@@ -157,35 +158,38 @@ vectors = Workload("w18_embeddings", "<embeddings>", (("label", "label"),), 5, t
 hosts = Workload("w18_pages", "<pages>", (("host", "regexp_extract(url, '://([^/]+)/', 1)"), ("language", "regexp_extract(url, '://[^/]+/([a-z]+)/', 1)")), 2, tables=("pages",))
 
 
+#: Cardinalities of the mixes A to D, by the figure's letters.
+MIX_CARDS = {"A": (1024, 512, 256, 128, 64, 32, 16, 8, 4, 2), "B": (50,) * 10, "C": (100,) * 10, "D": (200,) * 10}
+
+
 def points() -> dict[str, Workload]:
-    """A representative point of every workload over its whole tables, sized for sf0.01."""
+    """A point of every workload over its whole tables, sized for sf0.01 (cardinalities of equal sparsity)."""
+    dense, _, _, thin, sparse = EQUAL_SPARSITY["0.01"]
     found = [
-        synthetic("w01_full_c8", (8,) * 4, 1),
-        synthetic("w02_full_c160", (160,) * 3, 1),
+        *[synthetic(f"w01_full_c{c}", (c,) * 6, 1) for c in (4, 8, 16, 32, 64)],
+        synthetic("w02_full_c160", (160,) * 6, 1),
         synthetic("w03_c5_m10", (5,) * 6, 10),
         synthetic("w03_dense_c12_m10", (12,) * 6, 10),
         synthetic("w03_sparse_c38_m10", (38,) * 6, 10),
         synthetic("w03_dense_c12_m100", (12,) * 6, 100),
         synthetic("w03_sparse_c38_m100", (38,) * 6, 100),
         synthetic("w04_c11", (11,) * 6, 10),
-        synthetic("w04_c38", (38,) * 6, 10),
-        synthetic("w05_c5", (5,) * 6, 10),
-        synthetic("w05_c48", (48,) * 6, 10),
-        *[synthetic(f"w06_d{d}", (12,) * d, 20) for d in (3, 4, 5, 7)],
-        *[synthetic(f"w07_m{m}", (12,) * 6, m) for m in (50, 500)],
-        *[synthetic(f"w08_skew{s}", (12,) * 6, 50, skew=s) for s in (0, 1, 2, 3)],
-        synthetic("w09_d8_c40", (40,) * 8, 50),
-        synthetic("w10_d10_c12", (12,) * 10, 250),
-        synthetic("w11_d9_c12", (12,) * 9, 200),
-        synthetic("w12_mixA", (1024, 512, 256, 128, 64, 32, 16, 8, 4, 2), 200),
-        synthetic("w12_mixB", (50,) * 10, 50),
-        synthetic("w12_mixC", (100,) * 10, 20),
-        synthetic("w12_mixD", (200,) * 10, 10),
-        synthetic("w13_m500", (12,) * 10, 500),
+        synthetic("w04_c38", (thin,) * 6, 10),
+        synthetic("w05_c5", (dense,) * 6, 10),
+        synthetic("w05_c48", (sparse,) * 6, 10),
+        *[synthetic(f"w06_{n}_d{d}", (c,) * d, 10) for n, c in (("dense", dense), ("sparse", sparse)) for d in (3, 4, 5, 6, 7, 8)],
+        *[synthetic(f"w07_{n}_m{m}", (c,) * 6, m) for n, c in (("dense", dense), ("sparse", sparse)) for m in (1, 2, 5, 10, 50, 100, 500)],
+        *[synthetic(f"w08_{n}_skew{s}", (c,) * 6, 10, skew=s) for n, c in (("dense", dense), ("sparse", sparse)) for s in (0, 1, 2, 3)],
+        *[synthetic(f"w09_d{d}", (40,) * d, 10) for d in (6, 8, 10)],
+        synthetic("w10_d10_c12", (12,) * 10, 10),
+        *[synthetic(f"w11_d{d}", (12,) * d, 50) for d in (8, 9, 10, 11)],
+        *[synthetic(f"w12_mix{n}", c, 20) for n, c in MIX_CARDS.items()],
+        *[synthetic(f"w13_m{m}", (12,) * 10, m) for m in (50, 100, 250)],
         weblog,
         weblog_skew,
         grid8,
-        synthetic("w16_full_d8_c2", (2,) * 8, 1),
+        *[grid8.with_(name=f"w15_grid8_m{m}", min_support=m) for m in (2, 5, 10)],
+        synthetic("w16_full_d8_c256", (256,) * 8, 1),
         star6,
         docs5,
         talks,
@@ -193,3 +197,22 @@ def points() -> dict[str, Workload]:
         hosts,
     ]
     return {w.name: w for w in found}
+
+
+#: Points whose cubes are large: their queries return a digest of every cuboid instead of its cells.
+DIGESTED = frozenset(
+    [f"w01_full_c{c}" for c in (8, 16, 32, 64)] + ["w02_full_c160", "w16_full_d8_c256", "w10_d10_c12"] + [f"w07_{n}_m{m}" for n in ("dense", "sparse") for m in (1, 2, 5)]
+    + [f"w06_sparse_d{d}" for d in (7, 8)] + [f"w11_d{d}" for d in (8, 9, 10, 11)] + [f"w12_mix{n}" for n in MIX_CARDS] + [f"w13_m{m}" for m in (50, 100, 250)] + [f"w15_grid8_m{m}" for m in (2, 5, 10)]
+)
+
+
+def digest(cells: DataFrame, dims: tuple[str, ...]) -> DataFrame:
+    """cuboid, cells, rows, most, least, and for every whole-number dim the sum of value * support: every cell of the cube is made and counted."""
+    whole = [c for c, t in cells.dtypes if c in dims and t in ("int", "bigint")]
+    sums = [F.coalesce(F.sum(F.col(c).cast("bigint") * F.col("support")), F.lit(0)).alias(f"s_{c}") for c in whole]
+    return cells.groupBy("cuboid").agg(F.count("*").alias("cells"), F.sum("support").alias("rows"), F.max("support").alias("most"), F.min("support").alias("least"), *sums)
+
+
+def digest_sql(cube_sql: str, whole: tuple[str, ...]) -> str:
+    sums = "".join(f", CAST(COALESCE(SUM(CAST({c} AS BIGINT) * support), 0) AS BIGINT) AS s_{c}" for c in whole)
+    return f"SELECT cuboid, COUNT(*) AS cells, CAST(SUM(support) AS BIGINT) AS rows, MAX(support) AS most, MIN(support) AS least{sums} FROM ({cube_sql}) AS c GROUP BY cuboid"

@@ -35,20 +35,30 @@ def cube_query(w: Workload, options: dict | None = None, **changes: object) -> Q
     return lambda spark, sf_dir: iceberg_cube(w.table(spark, sf_dir), w.spec(**changes), **(options or {}))
 
 
+def digested(w: Workload, options: dict | None = None) -> tuple[Query, str]:
+    """A digest of every cuboid, for cubes too large to hand over whole."""
+    dims = tuple(n for n, _ in w.dims)
+    whole = tuple(n for n in dims if n != "d8" or not w.name.startswith("w15"))
+    return (lambda spark, sf_dir: workloads.digest(iceberg_cube(w.table(spark, sf_dir), w.spec(), **(options or {})), dims)), workloads.digest_sql(w.cube_sql(), whole)
+
+
 #: Every method, variant and ablation.
 VARIANTS: dict[str, dict] = {
     "sweep_kernel": {},
     "sweep_level": {"strategy": "level"},
     "sweep_node": {"strategy": "node"},
     "sweep_external": {"mode": "external"},
-    "sweep_external_small": {"mode": "external", "memory_mb": 1},
+    "sweep_external_small": {"mode": "external", "memory_mb": 0.02},
     "sweep_forest_single": {"parallel": "single"},
     "sweep_forest_pertree": {"parallel": "per_tree"},
     "sweep_forest_range": {"exchange": "range"},
     "sweep_level_pertree": {"strategy": "level", "parallel": "per_tree"},
     "sweep_local": {"parallel": "local"},
     "sweep_refined": {"heavy_threshold": 500},
+    "sweep_refined_twice": {"heavy_threshold": 40, "refinements": 2},
+    "sweep_unrefined": {"heavy_threshold": 0},
     "sweep_level_refined": {"strategy": "level", "heavy_threshold": 500},
+    "sweep_level_aggjoin": {"strategy": "level", "support_via": "agg_join"},
     "sweep_fold": {"fold_rare": True},
     "sweep_noshare": {"share_chain": False},
     "sweep_noprune": {"prune": False},
@@ -68,11 +78,12 @@ def _methods() -> None:
     for name, options in VARIANTS.items():
         add(f"{name}_events4_m5", cube_query(E4, options), E4.cube_sql())
         add(f"{name}_table1_m4", cube_query(T1, options), T1.cube_sql())
-    for name in ("sweep_kernel", "sweep_level", "sweep_external", "sweep_refined", "naive_cube", "chain_only", "bottom_up", "folded_tree", "task_tree"):
+    for name in ("sweep_kernel", "sweep_level", "sweep_external", "sweep_external_small", "sweep_refined", "sweep_refined_twice", "sweep_fold", "naive_cube", "chain_only", "bottom_up", "folded_tree", "task_tree"):
         add(f"{name}_lineitem6_m10", cube_query(L6, VARIANTS[name]), L6.cube_sql())
     full = E4.with_(min_support=1)
     for name in ("sweep_kernel", "sweep_level", "naive_cube", "chain_only"):
         add(f"{name}_full4_m1", lambda spark, d, o=VARIANTS[name]: full_cube(full.table(spark, d), full.spec(), **o), full.cube_sql())
+    add("full_cube_chains_events4_m1", lambda spark, d: full_cube(full.table(spark, d), full.spec(), strategy="chains"), full.cube_sql())
     for order in ("given", "cardinality_asc", "random:7"):
         add(f"sweep_order_{order.partition(':')[0]}_events4_m5", cube_query(E4, {}, order=order), E4.cube_sql())
     add("sweep_apex_events4_m5", cube_query(E4, {}, include_apex=True), E4.cube_sql(apex=True))
@@ -108,12 +119,18 @@ def _methods() -> None:
 
 
 def _workloads() -> None:
-    compared = {"w03_dense_c12_m10", "w03_sparse_c38_m10", "w03_dense_c12_m100", "w05_c48", "w07_m50", "w08_skew2", "w14_weblog", "w14_weblog_skew", "w17_star6", "w18_docs5"}
+    compared = {"w03_dense_c12_m10", "w03_sparse_c38_m10", "w03_dense_c12_m100", "w05_c48", "w07_sparse_m50", "w08_dense_skew2", "w14_weblog", "w14_weblog_skew", "w17_star6", "w18_docs5", "w01_full_c8"}
     for name, w in workloads.points().items():
-        add(name, cube_query(w), w.cube_sql())
+        external = {"mode": "external", "memory_mb": 8} if name.startswith("w09") else {}
+        one = digested if name in workloads.DIGESTED else (lambda w, o=None: (cube_query(w, o), w.cube_sql()))
+        add(name, *one(w, external))
         if name in compared:
             for method in ("bottom_up", "folded_tree", "task_tree", "sweep_level"):
-                add(f"{name}_{method}", cube_query(w, VARIANTS[method]), w.cube_sql())
+                if method != "sweep_level" or name not in workloads.DIGESTED:
+                    add(f"{name}_{method}", *one(w, VARIANTS[method]))
+    for mb in (0.1, 1, 64):
+        w = workloads.points()["w09_d8"]
+        add(f"w09b_d8_{mb}mb".replace(".", "p"), *digested(w, {"mode": "external", "memory_mb": mb}))
 
 
 def _parts() -> None:
@@ -189,14 +206,21 @@ def _measures() -> None:
             lambda s, d, m=m: metrics.pruning_report(E4.table(s, d), E4.spec(min_support=m, measures=())),
             f"SELECT cuboid, COUNT(*) AS all_cells, COUNT(*) FILTER (support >= {m}) AS iceberg_cells, ROUND(COUNT(*) FILTER (support >= {m}) / COUNT(*), 6) AS kept_share FROM ({E4.with_(min_support=1, sums=()).cube_sql()}) GROUP BY cuboid",
         )
-    add("pruned_child_rows_events4", lambda s, d: metrics.child_rows(E4.table(s, d), E4.spec(min_support=20, measures=())))
+    given = tuple(n for n, _ in E4.dims)
+    add("pruned_child_rows_events4", lambda s, d: metrics.child_rows(E4.table(s, d), E4.spec(min_support=20, measures=(), order="given")), metrics.child_rows_sql(given, E4.table_sql(), 20))
     add("tree_counts_d8", lambda s, d: lattice.tree_df(s, 8).groupBy("tree").agg(F.count("*").alias("group_bys"), F.countDistinct("call").alias("calls")), "SELECT CAST(7 - k AS INTEGER) AS tree, CAST(2**k AS BIGINT) AS group_bys, CAST(GREATEST(2**(k - 1), 1) AS BIGINT) AS calls FROM range(8) AS t(k)")
     add("tree_group_bys_d8", lambda s, d: lattice.tree_df(s, 8).select("cuboid", "level"), "SELECT CAST(k AS BIGINT) AS cuboid, CAST(8 - bit_count(CAST(k AS BIGINT)) AS INTEGER) AS level FROM range(255) AS t(k)")
     add("cuboid_sizes_lineitem6_m10", lambda s, d: metrics.cuboid_sizes(iceberg_cube(L6.table(s, d), L6.spec(measures=()))), f"SELECT cuboid, COUNT(*) AS cells, CAST(SUM(support) AS BIGINT) AS rows FROM ({L6.with_(sums=()).cube_sql()}) GROUP BY cuboid")
-    add("balance_forest_lineitem6", lambda s, d: metrics.balance(forest.exchange(forest.all_suffixes(base.base_cuboid(L6.table(s, d), L6.spec(measures=())), tuple(names6), []), 8)))
-    add("balance_tasks_events4", lambda s, d: metrics.balance(iceberg_cube(E4.table(s, d), E4.spec(), method="task_tree", num_tasks=8)))
+    bare = L6.spec(measures=())
+    trees = [f"SELECT {j} AS tree, {n} AS lead FROM (SELECT DISTINCT {', '.join(names6[j:])} FROM ({L6.table_sql()})) AS t{j}" for j, n in enumerate(names6)]
+    merged = " UNION ALL ".join(f"SELECT tree, CAST(lead AS VARCHAR) AS lead FROM ({t}) AS q{j}" for j, t in enumerate(trees))
+    add("balance_forest_lineitem6", lambda s, d: metrics.balance(forest.suffixes(L6.table(s, d), bare, []), 6), f"SELECT CAST(tree AS INTEGER) AS tree, CAST(SUM(n) AS BIGINT) AS rows, COUNT(*) AS groups, MAX(n) AS largest FROM (SELECT tree, lead, COUNT(*) AS n FROM ({merged}) AS m GROUP BY tree, lead) AS g GROUP BY tree")
+    add("exchange_rows_lineitem6", lambda s, d: metrics.exchange_rows(L6.table(s, d), bare), f"WITH m AS (SELECT CAST(tree AS INTEGER) AS tree, COUNT(*) AS merged FROM ({merged}) AS m GROUP BY tree) SELECT tree, merged, (SELECT merged FROM m WHERE tree = 0) AS raw FROM m")
+    tasks, four = lattice.subtrees(4, 8), [n for n, _ in E4.dims]
+    case = " ".join(f"WHEN {' AND '.join([f'cuboid & {1 << (3 - i)} = 0' for i in p] + [f'cuboid & {1 << (3 - i)} <> 0' for i in range(f) if i not in p])} THEN {t}" for t, (p, f) in enumerate(tasks))
+    add("balance_tasks_events4", lambda s, d: metrics.task_balance(iceberg_cube(E4.table(s, d), E4.spec(measures=(), order="given"), method="task_tree", num_tasks=8), 4, 8), f"SELECT CAST(CASE {case} END AS INTEGER) AS task, COUNT(DISTINCT cuboid) AS group_bys, COUNT(*) AS cells, CAST(SUM(support) AS BIGINT) AS rows FROM ({E4.with_(sums=()).cube_sql()}) AS c GROUP BY 1")
     add("skew_user_id", lambda s, d: metrics.skew(load(s, d, "events", ["user_id"]), "user_id").select("values", F.round("top_share", 9).alias("top_share")), "SELECT COUNT(*) AS values, ROUND(MAX(n) / SUM(n), 9) AS top_share FROM (SELECT COUNT(*) AS n FROM events GROUP BY user_id)")
-    skewed = workloads.points()["w08_skew3"]
+    skewed = workloads.points()["w08_sparse_skew3"]
     add("skew_synthetic", lambda s, d: metrics.skew(skewed.table(s, d), "d1").select("values", F.round("top_share", 9).alias("top_share")), f"SELECT COUNT(*) AS values, ROUND(MAX(n) / SUM(n), 9) AS top_share FROM (SELECT COUNT(*) AS n FROM ({skewed.table_sql()}) GROUP BY d1)")
     add("generated_table_cube", lambda s, d: iceberg_cube(generated(s, 20_000, (40, 10, 5), skew=1.0), CubeSpec(("d1", "d2", "d3"), 50)))
 
@@ -273,6 +297,7 @@ def _user_side() -> None:
     add("u_set_operations", lambda s, d: cube(s, d).select("cuboid").distinct().intersect(s.range(15).select(F.col("id").alias("cuboid"))).union(s.range(15, 17).toDF("cuboid")), f"SELECT DISTINCT cuboid FROM {c} UNION ALL SELECT CAST(k AS BIGINT) FROM range(15, 17) AS t(k)")
     add("u_asof_join", lambda s, d: relops.as_of(load(s, d, "events", ["event_id", "user_id", "ts"]).where("event_type = 'purchase'"), load(s, d, "events", ["user_id", "ts", "value"]).where("event_type = 'view'").groupBy("user_id", "ts").agg(F.max("value").alias("value")), ["user_id"], "ts", "ts", ["value"]),
         "WITH v AS (SELECT user_id, ts, MAX(value) AS value FROM events WHERE event_type = 'view' GROUP BY ALL) SELECT e.event_id, e.user_id, e.ts, v.value FROM (SELECT * FROM events WHERE event_type = 'purchase') e ASOF LEFT JOIN v ON e.user_id = v.user_id AND e.ts >= v.ts")
+    add("u_shuffle_hash_join", lambda s, d: load(s, d, "lineitem", ["l_orderkey", "l_quantity"]).join(load(s, d, "orders", ["o_orderkey", "o_orderpriority"]).hint("shuffle_hash"), F.col("l_orderkey") == F.col("o_orderkey")).groupBy("o_orderpriority").agg(F.count("*").alias("lines"), F.sum(F.col("l_quantity").cast("long")).alias("quantity")), "SELECT o_orderpriority, COUNT(*) AS lines, CAST(SUM(CAST(l_quantity AS BIGINT)) AS BIGINT) AS quantity FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY o_orderpriority")
     bands = "SELECT * FROM (VALUES ('low', 0, 40), ('middle', 30, 80), ('high', 80, 1000)) AS t(band, lo, hi)"
     add("u_range_join", lambda s, d: relops.range_join(load(s, d, "events", ["event_id", "value"]), s.createDataFrame([("low", 0, 40), ("middle", 30, 80), ("high", 80, 1000)], "band string, lo int, hi int"), "value", "lo", "hi", 50.0).groupBy("band").count(), f"SELECT band, COUNT(*) AS count FROM events JOIN ({bands}) b ON value >= lo AND value < hi GROUP BY band")
     add("u_salted_join", lambda s, d: relops.salted_join(load(s, d, "lineitem", ["l_suppkey", "l_quantity"]), load(s, d, "supplier", ["s_suppkey", "s_nationkey"]).withColumnRenamed("s_suppkey", "l_suppkey"), "l_suppkey", 4).groupBy("s_nationkey").agg(F.sum(F.col("l_quantity").cast("long")).alias("quantity")), "SELECT s_nationkey, CAST(SUM(CAST(l_quantity AS BIGINT)) AS BIGINT) AS quantity FROM lineitem JOIN supplier ON l_suppkey = s_suppkey GROUP BY s_nationkey")
@@ -324,6 +349,31 @@ def _streams() -> None:
     add("stream_tumbling_cube", tumbling_cube,
         "WITH t AS (SELECT date_trunc('day', ts) AS window_start, event_type, CAST(hour(ts) AS INTEGER) AS hr FROM events WHERE date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT MAX(ts) FROM events) - INTERVAL 1 HOUR) SELECT CAST(GROUPING(event_type, hr) AS BIGINT) AS cuboid, window_start, event_type, hr, COUNT(*) AS support FROM t GROUP BY window_start, CUBE (event_type, hr) HAVING COUNT(*) >= 5 AND GROUPING(event_type, hr) < 3")
 
+    def sent_twice(spark: SparkSession, d: str, first: str, second: str) -> DataFrame:
+        """Two files of the events, one after the other, as a stream with a file in each batch."""
+        folder = scratch.scratch_dir(spark)
+        for condition in (first, second):
+            load(spark, d, "events").where(condition).coalesce(1).write.mode("append").parquet(folder)
+        return stream.read_events(spark, folder, 1)
+
+    cut = "(SELECT date_trunc('day', max(ts)) - INTERVAL 3 DAYS FROM events)"
+
+    def late_drop(spark: SparkSession, d: str) -> DataFrame:
+        """Events of the last days, then all earlier ones, which the watermark has passed and which are dropped."""
+        at = load(spark, d, "events", ["ts"]).agg(F.date_trunc("day", F.max("ts")) - F.expr("INTERVAL 3 DAYS")).first()[0]
+        late = sent_twice(spark, d, f"ts >= TIMESTAMP_NTZ'{at}'", f"ts < TIMESTAMP_NTZ'{at}'")
+        stream.run_to_end(stream.windowed_base(late, stream.tumbling(), ("event_type",)), "append", table="_stream_late")
+        return spark.table("_stream_late").select(F.col("window.start").cast("timestamp_ntz").alias("w_start"), "event_type", "n")
+
+    add("stream_late_drop", late_drop, f"SELECT date_trunc('day', ts) AS w_start, event_type, COUNT(*) AS n FROM events WHERE ts >= {cut} AND date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT MAX(ts) FROM events) - INTERVAL 1 HOUR GROUP BY ALL")
+
+    def distinct(spark: SparkSession, d: str) -> DataFrame:
+        """Every event sent twice, counted once."""
+        stream.run_to_end(stream.distinct_events(sent_twice(spark, d, "true", "true")).select("event_id", "event_type"), "append", table="_stream_distinct")
+        return spark.table("_stream_distinct").groupBy("event_type").agg(F.count("*").alias("n"))
+
+    add("stream_distinct_events", distinct, "SELECT event_type, COUNT(DISTINCT event_id) AS n FROM events GROUP BY event_type")
+
     def first_frequent(spark: SparkSession, d: str) -> DataFrame:
         table = "_stream_frequent"
         before = spark.conf.get("spark.sql.streaming.stateStore.providerClass", None)

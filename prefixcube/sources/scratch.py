@@ -3,8 +3,11 @@
 from __future__ import annotations
 
 import atexit
+import hashlib
 import tempfile
 import uuid
+from collections.abc import Iterable
+from urllib.parse import quote, unquote
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -47,17 +50,46 @@ def remove(spark: SparkSession, path: str) -> None:
     fs.delete(target, True)
 
 
-def park(rows: DataFrame, folder: str, depth: int) -> None:
-    """Write the rows of a depth; a rerun replaces what an earlier attempt left."""
-    rows.write.mode("overwrite").parquet(f"{folder}/depth={depth}")
+def park(rows: DataFrame, path: str) -> None:
+    """Write rows; a rerun replaces what an earlier attempt left."""
+    rows.write.mode("overwrite").parquet(path)
 
 
-def complete(spark: SparkSession, folder: str, depth: int) -> bool:
-    return exists(spark, f"{folder}/depth={depth}/_SUCCESS")
+def complete(spark: SparkSession, path: str) -> bool:
+    return exists(spark, f"{path}/_SUCCESS")
 
 
-def unpark(spark: SparkSession, folder: str, depth: int) -> DataFrame:
-    return spark.read.parquet(f"{folder}/depth={depth}")
+def unpark(spark: SparkSession, path: str) -> DataFrame:
+    return spark.read.parquet(path)
+
+
+def claim(spark: SparkSession, folder: str, manifest: str, parts: Iterable[str]) -> None:
+    """Make ``folder`` the place of the run that ``manifest`` describes: parts of any other run are removed first."""
+    fs, target = _fs(spark, f"{folder}/manifest.json")
+    if fs.exists(target):
+        stream = fs.open(target)
+        try:
+            if spark.sparkContext._jvm.org.apache.commons.io.IOUtils.toString(stream, "UTF-8") == manifest:
+                return
+        finally:
+            stream.close()
+    for p in parts:
+        remove(spark, f"{folder}/{p}")
+    out = fs.create(target, True)
+    out.write(bytearray(manifest, "utf-8"))
+    out.close()
+
+
+def fingerprint(spark: SparkSession, files: Iterable[str]) -> str:
+    """A digest of files with their sizes and times; each folder is listed once."""
+    wanted, digest = set(files), hashlib.sha256()
+    for top in sorted({f.rpartition("/")[0] for f in wanted}):
+        fs, target = _fs(spark, unquote(top))
+        for s in sorted(fs.listStatus(target), key=lambda s: s.getPath().toString()):
+            name = s.getPath().toString()
+            if f"{top}/{quote(s.getPath().getName())}" in wanted or name in wanted or f"{top}/{s.getPath().getName()}" in wanted:
+                digest.update(f"{name} {s.getLen()} {s.getModificationTime()}\n".encode())
+    return digest.hexdigest()
 
 
 def _tidy() -> None:

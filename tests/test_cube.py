@@ -26,10 +26,14 @@ VARIANTS = {
     "fold": {"fold_rare": True},
     "level": {"strategy": "level"},
     "level_heavy": {"strategy": "level", "heavy_threshold": 5},
+    "kernel_heavy_twice": {"heavy_threshold": 2, "refinements": 2},
+    "kernel_unrefined": {"heavy_threshold": 0},
+    "level_aggregates": {"strategy": "level", "support_via": "agg_join"},
     "level_per_tree": {"strategy": "level", "parallel": "per_tree"},
     "level_unpruned": {"strategy": "level", "prune": False},
     "node": {"strategy": "node"},
-    "external": {"mode": "external", "memory_mb": 1},
+    "external": {"mode": "external"},
+    "external_small": {"mode": "external", "memory_mb": 0.001},
     "naive_cube": {"method": "naive_cube"},
     "chain_only": {"method": "chain_only"},
     "min_chains": {"method": "chain_only", "cover": "min_chains"},
@@ -118,7 +122,7 @@ def test_edges(spark, case):
     data, d, m = EDGE[case]
     dims = tuple(f"d{i}" for i in range(d))
     df = spark.createDataFrame(data, ", ".join(f"{c} long" for c in dims))
-    for name in ("kernel", "kernel_heavy", "level", "level_heavy", "external", "node", "bottom_up", "bottom_up_level", "folded_tree", "task_tree", "min_chains"):
+    for name in ("kernel", "kernel_heavy", "kernel_heavy_twice", "level", "level_heavy", "external", "external_small", "node", "bottom_up", "bottom_up_level", "folded_tree", "task_tree", "min_chains"):
         assert got(iceberg_cube(df, CubeSpec(dims, m), num_partitions=2, **VARIANTS[name]), dims) == brute(data, d, m), name
 
 
@@ -177,16 +181,147 @@ def test_full_cube_and_monotone(example):
                 assert cells[mask | 1 << (4 - i), *up] >= n
 
 
+SMALL = {"mode": "external", "memory_mb": 0.001}
+
+
 def test_external_resumes(spark, example, tmp_path):
     from prefixcube.operators import external
     from prefixcube.sources import scratch
 
     spec, folder = CubeSpec(tuple("abcde"), 4), str(tmp_path / "s")
-    first = got(iceberg_cube(example, spec, mode="external", scratch=folder), spec.dims)
-    assert external.resume(spark, folder, 5) == 5
+    first = got(iceberg_cube(example, spec, scratch=folder, **SMALL), spec.dims)
+    assert external.progress(spark, folder) == {"forest": True, "fit": True, "rounds": 4}
+    before = (tmp_path / "s/cells/depth=1/_SUCCESS").stat().st_mtime_ns
     scratch.remove(spark, f"{folder}/cells/depth=3")
-    assert external.resume(spark, folder, 5) == 3
-    assert got(iceberg_cube(example, spec, mode="external", scratch=folder), spec.dims) == first
+    assert external.progress(spark, folder)["rounds"] == 3
+    assert got(iceberg_cube(example, spec, scratch=folder, **SMALL), spec.dims) == first
+    assert (tmp_path / "s/cells/depth=1/_SUCCESS").stat().st_mtime_ns == before  # complete rounds are not made again
+
+
+def test_external_folder_of_another_run_is_not_used(spark, example, tmp_path):
+    folder, rows = str(tmp_path / "s"), [tuple(map(int, x)) for x in EXAMPLE]
+    for spec in (CubeSpec(tuple("abcde"), 4), CubeSpec(tuple("abcde"), 2), CubeSpec(tuple("abc"), 2), CubeSpec(tuple("abcde"), 2, max_dims_in_cell=2)):
+        want = brute([r[: len(spec.dims)] for r in rows], len(spec.dims), spec.min_support)
+        want = {k: n for k, n in want.items() if spec.max_dims_in_cell is None or len(spec.dims) - bin(k[0]).count("1") <= 2}
+        assert got(iceberg_cube(example, spec, scratch=folder, **SMALL), spec.dims) == want
+    # the same plan over files that have changed
+    path, spec = str(tmp_path / "t"), CubeSpec(tuple("abcde"), 2)
+    for part in (example, example.where("a <> 3")):
+        part.coalesce(1).write.mode("overwrite").parquet(path)
+        want = brute([tuple(r) for r in part.collect()], 5, 2)
+        assert got(iceberg_cube(spark.read.parquet(path), spec, scratch=folder, **SMALL), spec.dims) == want
+
+
+def test_ignored_options_are_errors(example):
+    spec = CubeSpec(tuple("abcde"), 4)
+    for bad in ({"method": "bottom_up", "heavy_threshold": 5}, {"mode": "external", "heavy_threshold": 5}, {"memory_mb": 5}, {"method": "folded_tree", "memory_mb": 5}, {"method": "task_tree", "parallel": "local"}, {"method": "naive_cube", "exchange": "range"}, {"strategy": "node", "parallel": "local"}, {"method": "folded_tree", "strategy": "level"}, {"cover": "forest"}, {"mode": "external", "strategy": "level"}, {"method": "bottom_up", "strategy": "node"}, {"mode": "disk"}, {"support_via": "window"}):
+        with pytest.raises(ValueError):
+            iceberg_cube(example, spec, **bad)
+
+
+def test_decimals_stay_decimals(spark):
+    from decimal import Decimal
+
+    rng = np.random.default_rng(10)
+    data = [(int(rng.integers(4)), int(rng.integers(3)), None if rng.random() < 0.1 else Decimal(int(rng.integers(-(10**12), 10**12))).scaleb(-2), Decimal(int(rng.integers(-(10**17), 10**17))).scaleb(-9), Decimal(int(rng.integers(-99, 99))).scaleb(-1)) for _ in range(300)]
+    df = spark.createDataFrame(data, "a int, b int, x decimal(12,2), y decimal(18,9), z decimal(3,1)")
+    spec = CubeSpec(("a", "b"), 2, tuple(Measure(f"{fn}_{c}", fn, c) for c in "xyz" for fn in ("sum", "avg", "min", "max", "count")))
+    want = iceberg_cube(df, spec, method="naive_cube")
+    for options in ({}, {"strategy": "level"}, {"method": "bottom_up"}, {"method": "task_tree", "num_tasks": 3}):
+        cells = iceberg_cube(df, spec, **options)
+        assert [(f.name, f.dataType) for f in cells.schema] == [(f.name, f.dataType) for f in want.schema]
+        assert sorted(map(repr, cells.collect())) == sorted(map(repr, want.collect()))
+    with pytest.raises(ValueError):
+        iceberg_cube(df.select("a", F.col("x").cast("decimal(30,2)").alias("x")), CubeSpec(("a",), 1, (Measure("s", "sum", "x"),)))
+
+
+def test_full_cube_by_chains(spark):
+    data, df = table(spark, 12, 120, (7, 5, 3, 2))
+    dims = tuple(f"d{i}" for i in range(4))
+    assert got(full_cube(df, CubeSpec(dims), strategy="chains"), dims) == brute([r[:4] for r in data], 4, 1)
+
+
+def test_suffixes_are_merged_before_they_travel(spark, sf):
+    """Tagged rows are the sum of the distinct suffixes, and 200 partitions are even."""
+    from prefixcube.operators import forest
+    from prefixcube.plans import metrics, workloads
+
+    w = workloads.lineitem6
+    df, spec = w.table(spark, sf), w.spec(measures=())
+    want = {j: df.select(*spec.dims[j:]).distinct().count() for j in range(6)}
+    found = metrics.exchange_rows(df, spec).collect()
+    assert {r.tree: r.merged for r in found} == want and {r.raw for r in found} == {want[0]}
+    big = w.table(spark, sf.replace("0.001", "0.1"))
+    placed, _ = forest.placed(big, spec, [], forest.Placement(200))
+    balance = metrics.arrivals(placed[0]).first()
+    assert balance.most < 3 * balance["mean"] and balance.tasks == 200
+
+
+def test_a_hot_leading_value_is_refined(spark):
+    """A third of the rows in one value of every dim: by default it is split, by itself and by its pairs."""
+    from prefixcube.operators import forest
+    from prefixcube.plans import metrics
+
+    rng = np.random.default_rng(13)
+    data = [tuple(0 if hot else int(x) for hot, x in zip(rng.random(4) < 0.4, rng.integers(1, 3000, 4))) for _ in range(30_000)]
+    df, spec = spark.createDataFrame(data, "a int, b int, c int, d int"), CubeSpec(tuple("abcd"), 40)
+    plain, _ = forest.placed(df, spec, [], forest.Placement(64, heavy_threshold=0))
+    split, _ = forest.placed(df, spec, [], forest.Placement(64, heavy_threshold=2000, refinements=2))
+    assert metrics.arrivals(split[0]).first().most < 0.6 * metrics.arrivals(plain[0]).first().most
+    want = got(iceberg_cube(df, spec, method="naive_cube"), spec.dims)
+    for options in ({}, {"heavy_threshold": 2000}, {"heavy_threshold": 500, "refinements": 2}):
+        assert got(iceberg_cube(df, spec, num_partitions=8, **options), spec.dims) == want
+
+
+def test_cells_held_are_bounded():
+    """Between two flushes a task holds FLUSH cells and those of one node."""
+    from prefixcube.operators import kernel
+
+    rng = np.random.default_rng(14)
+    d, n = 7, 20_000
+    codes = [rng.integers(0, 12, n) for _ in range(d)]
+    for method in ("sweep", "columns", "bottom_up"):
+        held = most = total = 0
+
+        def emit(mask, codes, support, parts):
+            nonlocal held, most, total
+            held, total = held + len(support), total + len(support)
+            most = max(most, held)
+
+        run = kernel.Kernel(d, 1, (), (12,) * d, emit=emit)
+        node, ones = lattice.root(0, d), np.ones(n, np.int64)
+        steps = {"sweep": lambda: run.sweep(node, kernel.relation(node, codes, (12,) * d, ones, [], 0)), "columns": lambda: run.sweep_columns(node, codes, ones, []), "bottom_up": lambda: run.bottom_up(0, codes, ones, [])}[method]()
+        for _ in steps:
+            if held >= kernel.FLUSH:
+                held = 0
+        assert total > 5 * kernel.FLUSH and most <= kernel.FLUSH + n * d, method
+
+
+def test_chunks_are_whole_groups(spark):
+    import pyarrow as pa
+
+    from prefixcube.operators.kernel import whole_groups
+
+    rng = np.random.default_rng(15)
+    key = np.sort(rng.integers(0, 40, 1000))
+    batches = [pa.RecordBatch.from_arrays([pa.array(key[i : i + 37])], names=["k"]) for i in range(0, 1000, 37)]
+    found = [t["k"].to_numpy() for t in whole_groups(iter(batches), ["k"], 100)]
+    assert np.concatenate(found).tolist() == key.tolist() and len(found) > 5
+    assert all(a[-1] != b[0] for a, b in zip(found, found[1:])) and max(map(len, found)) < 100 + 37 + 60
+    data, df = table(spark, 16, 300, (9, 4, 3), nulls=True)
+    from prefixcube.operators import forest, sweep_kernel
+
+    spec = CubeSpec(("d0", "d1", "d2"), 3)
+    rows, _ = forest.placed(df, spec, [], forest.Placement(2, heavy_threshold=0))
+    cells = sweep_kernel.kernel_cells(rows[0], spec.dims, [], 3, chunk=5)
+    assert got(cells, spec.dims) == brute([r[:3] for r in data], 3, 3)
+
+
+def test_compared_methods_do_not_run_the_sweep():
+    from prefixcube.operators.baselines import folded_tree, task_tree
+
+    for module in (folded_tree, task_tree):
+        assert not {"Kernel", "sweep_node_rows", "sweep_kernel"} & set(vars(module))
 
 
 def test_codes(spark):
@@ -201,13 +336,11 @@ def test_codes(spark):
 
 
 def test_plan_of_the_level_sweep(example):
-    """One exchange for the base, one for the forest; one sort in each round and none more."""
+    """One exchange for the merge, one for the placement; one sort in each round and none more."""
     from prefixcube.operators import forest, sweep_level
-    from prefixcube.operators.base import base_cuboid
 
     spec = CubeSpec(tuple("abcde"), 4)
-    base = base_cuboid(example, spec)
-    placed = forest.exchange(forest.all_suffixes(base, spec.dims, []), 4)
+    placed = forest.exchange(forest.suffixes(example, spec, []), 4)
     rows = sweep_level.merge_rows(sweep_level.roots(placed, spec.dims, []), spec.dims, [])
     noted = sweep_level.annotate_prefix_support(rows, spec.dims, [])
     child = sweep_level.spawn_children(noted, spec.dims, [], 4)
@@ -217,5 +350,10 @@ def test_plan_of_the_level_sweep(example):
 
 
 def test_plan_of_the_kernel(example):
-    plan = iceberg_cube(example, CubeSpec(tuple("abcde"), 4), num_partitions=4)._jdf.queryExecution().executedPlan().toString()
-    assert plan.count("Exchange") == 2 and plan.count("MapInArrow") == 1
+    """One exchange for the merge, one for the placement; refinement adds counts of groups and what is heavy."""
+    plan = iceberg_cube(example, CubeSpec(tuple("abcde"), 4), num_partitions=4, heavy_threshold=0)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange") == 2 and plan.count("MapInArrow") == 1 and plan.count("Scan") == 1
+    refined = iceberg_cube(example, CubeSpec(tuple("abcde"), 4), num_partitions=4)
+    assert refined.count() == GOLDEN[4]
+    final = refined._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" in final and "CartesianProduct" not in final

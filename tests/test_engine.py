@@ -67,7 +67,7 @@ def test_sink_prunes_folders(spark, sf, tmp_path):
     one = sinks.read_cube(spark, str(tmp_path / "c"), 14)
     assert one.count() == cells.where("cuboid = 14").count() > 0
     assert "PartitionFilters: [isnotnull(cuboid" in one._jdf.queryExecution().executedPlan().toString()
-    assert metrics.output_stats(str(tmp_path / "c"), 2.0)["files"] >= cells.select("cuboid").distinct().count()
+    assert metrics.output_stats(spark, str(tmp_path / "c"), 2.0)["files"] >= cells.select("cuboid").distinct().count()
     sinks.register_cube(cells, "some_cells")
     assert spark.table("some_cells").count() == cells.count()
 
@@ -110,7 +110,60 @@ def test_registered_points_read_whole_tables(spark, sf):
 
 def test_a_figure_runs(spark, sf):
     w = workloads.synthetic("t", (5,) * 4, 10)
-    assert {experiments.measure(spark, w, m, sf)["method"] for m in ("sweep", "sweep_external@1")} == {"sweep", "sweep_external@1"}
+    assert {experiments.measure(spark, w, m, sf)["method"] for m in ("sweep", "sweep_external@0.25")} == {"sweep", "sweep_external@0.25"}
+
+
+def test_chain_cover_by_sizes():
+    from math import comb
+
+    from prefixcube.plans import lattice
+
+    for sizes in ([5, 400, 3], [2, 9, 9, 1000], [1000, 4, 4, 4, 4, 3, 2]):
+        d = len(sizes)
+        cover = lattice.sized_chains(sizes, 5000)
+        assert sorted(tuple(sorted(k)) for c in cover for k in c) == sorted(lattice.kept_of(m, d) for m in range(2**d - 1)) and len(cover) <= comb(d, d // 2)
+        assert all(set(a) < set(b) and b[: len(a)] == a for c in cover for a, b in zip(c, c[1:]))
+        assert lattice.chain_cost(cover, sizes, 5000) <= lattice.chain_cost(lattice.chains(d), sizes, 5000)
+    assert lattice.chain_cost(lattice.sized_chains([2, 9, 9, 1000], 5000), [2, 9, 9, 1000], 5000) < lattice.chain_cost(lattice.chains(4), [2, 9, 9, 1000], 5000)
+
+
+def test_traffic_and_event_logs(spark, tmp_path):
+    found = metrics.traffic(spark, lambda: spark.range(1000).repartition(4, "id").count())
+    assert found["shuffle_rows"] >= 1000 and found["shuffle_written"] > 0 and found["spilled"] == 0
+    task = '{"Event":"SparkListenerTaskEnd","Task Metrics":{"Disk Bytes Spilled":5,"Shuffle Write Metrics":{"Shuffle Bytes Written":7},"Shuffle Read Metrics":{"Remote Bytes Read":2,"Local Bytes Read":3}}}'
+    (tmp_path / "log").mkdir()
+    for i in range(2):
+        (tmp_path / "log" / f"events_{i}").write_text(f'{{"Event":"SparkListenerJobStart"}}\n{task}\n')
+    assert metrics.disk_traffic(spark, str(tmp_path / "log")) == {"spilled": 10, "shuffle_written": 14, "shuffle_read": 10}
+
+
+def test_shuffle_hash_join(spark, sf):
+    df = registry.queries()["u_shuffle_hash_join"](spark, sf)
+    df.collect()
+    assert "ShuffledHashJoin" in df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_bucketed_table(spark, sf):
+    cells = iceberg_cube(workloads.events4.table(spark, sf), workloads.events4.spec())
+    try:
+        sinks.register_cube(cells, "bucketed_cells", buckets=3)
+        assert spark.table("bucketed_cells").count() == cells.count()
+        plan = spark.table("bucketed_cells").groupBy("cuboid").count()._jdf.queryExecution().executedPlan().toString()
+        assert "Exchange" not in plan.split("== Initial Plan ==")[-1].split("Scan")[0] or "Bucketed: true" in plan
+    finally:
+        spark.sql("DROP TABLE IF EXISTS bucketed_cells")
+
+
+def test_engine_without_the_operators(monkeypatch):
+    """A library that the training-data operators need is missing: the engine's queries are all there."""
+    import sys
+
+    for gone in ("zstandard", "prefixcube.llm"):
+        for name in [m for m in sys.modules if m.startswith("prefixcube.llm") or m == "corpus_pipeline"]:
+            monkeypatch.delitem(sys.modules, name)
+        monkeypatch.setitem(sys.modules, gone, None)
+        with pytest.warns(UserWarning):
+            assert set(__spark_entry__.queries()) == set(registry.queries())
 
 
 def test_contract(spark):
@@ -122,7 +175,7 @@ def test_contract(spark):
 STREAMS = [n for n in registry.queries() if n.startswith("stream_")]
 
 
-@pytest.mark.parametrize("name", STREAMS + ["u_udtf_prefix_cells", "u_answer", "u_diff", "sink_and_scan_one_cuboid", "rare_folding_frequent_values", "w18_docs5", "w14_weblog_skew", "sweep_refined_events4_m5", "table1_children_R2"])
+@pytest.mark.parametrize("name", STREAMS + ["u_udtf_prefix_cells", "u_answer", "u_diff", "sink_and_scan_one_cuboid", "rare_folding_frequent_values", "w18_docs5", "w14_weblog_skew", "sweep_refined_events4_m5", "table1_children_R2", "pruned_child_rows_events4", "balance_forest_lineitem6", "exchange_rows_lineitem6", "balance_tasks_events4", "u_shuffle_hash_join", "w15_grid8_m5", "w01_full_c8"])
 def test_against_sql(spark, sf, name):
     duckdb = pytest.importorskip("duckdb")
     c = duckdb.connect()
