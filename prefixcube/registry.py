@@ -349,19 +349,20 @@ def _streams() -> None:
     add("stream_tumbling_cube", tumbling_cube,
         "WITH t AS (SELECT date_trunc('day', ts) AS window_start, event_type, CAST(hour(ts) AS INTEGER) AS hr FROM events WHERE date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT MAX(ts) FROM events) - INTERVAL 1 HOUR) SELECT CAST(GROUPING(event_type, hr) AS BIGINT) AS cuboid, window_start, event_type, hr, COUNT(*) AS support FROM t GROUP BY window_start, CUBE (event_type, hr) HAVING COUNT(*) >= 5 AND GROUPING(event_type, hr) < 3")
 
-    def sent_twice(spark: SparkSession, d: str, first: str, second: str) -> DataFrame:
-        """Two files of the events, one after the other, as a stream with a file in each batch."""
+    def sent(spark: SparkSession, d: str, *conditions: str) -> DataFrame:
+        """Files of the events that meet each condition, one after the other, as a stream with a file in each batch."""
         folder = scratch.scratch_dir(spark)
-        for condition in (first, second):
+        for condition in conditions:
             load(spark, d, "events").where(condition).coalesce(1).write.mode("append").parquet(folder)
         return stream.read_events(spark, folder, 1)
 
     cut = "(SELECT date_trunc('day', max(ts)) - INTERVAL 3 DAYS FROM events)"
 
     def late_drop(spark: SparkSession, d: str) -> DataFrame:
-        """Events of the last days, then all earlier ones, which the watermark has passed and which are dropped."""
+        """Events of the last days in two batches, then all earlier ones, which are dropped: a batch's late rows are told by the watermark of the batch before the last."""
         at = load(spark, d, "events", ["ts"]).agg(F.date_trunc("day", F.max("ts")) - F.expr("INTERVAL 3 DAYS")).first()[0]
-        late = sent_twice(spark, d, f"ts >= TIMESTAMP_NTZ'{at}'", f"ts < TIMESTAMP_NTZ'{at}'")
+        recent = f"ts >= TIMESTAMP_NTZ'{at}'"
+        late = sent(spark, d, f"{recent} AND event_id % 2 = 0", f"{recent} AND event_id % 2 = 1", f"NOT {recent}")
         stream.run_to_end(stream.windowed_base(late, stream.tumbling(), ("event_type",)), "append", table="_stream_late")
         return spark.table("_stream_late").select(F.col("window.start").cast("timestamp_ntz").alias("w_start"), "event_type", "n")
 
@@ -369,7 +370,7 @@ def _streams() -> None:
 
     def distinct(spark: SparkSession, d: str) -> DataFrame:
         """Every event sent twice, counted once."""
-        stream.run_to_end(stream.distinct_events(sent_twice(spark, d, "true", "true")).select("event_id", "event_type"), "append", table="_stream_distinct")
+        stream.run_to_end(stream.distinct_events(sent(spark, d, "true", "true")).select("event_id", "event_type"), "append", table="_stream_distinct")
         return spark.table("_stream_distinct").groupBy("event_type").agg(F.count("*").alias("n"))
 
     add("stream_distinct_events", distinct, "SELECT event_type, COUNT(DISTINCT event_id) AS n FROM events GROUP BY event_type")
