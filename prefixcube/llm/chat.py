@@ -154,5 +154,9 @@ def with_control_strings(conversations: DataFrame) -> DataFrame:
 
 
 def chat_digests(conversations: DataFrame) -> DataFrame:
-    """The examples come from tasks that hold whole conversations in order, and are read back there."""
+    """The examples come from tasks that hold whole conversations in order, and are read back there.
+
+    A null conversation is one of its own; rows of conversation -7 in the table
+    are turns of the added one.  Of an empty table only that is left.
+    """
     return read_back(expand(with_control_strings(conversations)))

@@ -318,6 +318,12 @@ def scores(documents: DataFrame, training: DataFrame) -> DataFrame:
 
 
 def corpus_scores(documents: DataFrame) -> DataFrame:
-    """Every document, learning from those that are not in fold 1 of 5."""
+    """Every document, learning from those that are not in fold 1 of 5.
+
+    One row for each row, repeated ones included, each learned from as often as
+    it is there; a null id is in fold 0, a null text is empty.  With nothing to
+    learn from all counts are 0; an empty table gives none.  Other columns are
+    not read.
+    """
     docs = documents.select(F.col("doc_id").cast("long").alias("doc_id"), "text", (fold("doc_id", 5) == 1).alias("held_out"))
     return scores(docs, docs.where("not held_out").select("text"))

@@ -314,7 +314,12 @@ def written(spans: list[tuple[int, int, int]]) -> str:
 
 
 def find(documents: DataFrame, field: SkipChainField, text: str = "text") -> DataFrame:
-    """doc_id, counts of base spans, base_sha256, spans, n_added for whole texts; a null text is empty."""
+    """doc_id, counts of base spans, base_sha256, spans, n_added for whole texts.
+
+    One row for each row of ``documents``, repeated ones included; a null text
+    is empty, other columns are not read, an empty table gives none.  Spans that
+    start together are ordered by kind.
+    """
     fields = struct("doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_added long")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -334,10 +339,12 @@ def find(documents: DataFrame, field: SkipChainField, text: str = "text") -> Dat
 
 
 def private_data(documents: DataFrame) -> DataFrame:
+    """``find`` with a field fitted on a sample of the same documents; without any digit or ``@`` there it adds nothing."""
     return find(documents, sampled_field(documents))
 
 
 def redact_texts(texts: list[str], field: SkipChainField) -> list[str]:
+    """Texts with every span replaced by its kind in brackets; of overlapping spans the first one, and the longer reach, counts."""
     bases, done = [base_spans(t) for t in texts], []
     for text, base, more in zip(texts, bases, field.added(texts, bases), strict=True):
         out, end = [], 0
@@ -350,7 +357,10 @@ def redact_texts(texts: list[str], field: SkipChainField) -> list[str]:
 
 
 def redacted(documents: DataFrame) -> DataFrame:
-    """The documents with every span replaced by its kind and n_chars set to the new length; null texts stay null."""
+    """The documents with every span replaced by its kind and n_chars set to the new length.
+
+    All rows and columns stay, whatever the columns' names; null texts stay null.
+    """
     field, schema = sampled_field(documents), documents.schema
     assert isinstance(schema, T.StructType)
 

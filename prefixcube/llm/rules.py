@@ -216,7 +216,13 @@ def measured(documents: DataFrame) -> DataFrame:
 
 
 def quality_verdicts(documents: DataFrame, labels: DataFrame, rate: float = 0.01, error: float = 0.05) -> DataFrame:
-    """One row per document: measures, base_failed, kept."""
+    """One row per row of ``documents``, repeated ones included: measures, base_failed, kept.
+
+    A null or empty text has no words and fails the base.  Labels of unknown
+    documents are not used; without labels no cutoff holds and the base decides.
+    Other columns are not read; an empty table gives no rows.  A document at a
+    cutoff is rejected.
+    """
     table = staged(measured(documents))
     rules = RiskControlledRules(rate, error).fit(table, labels)
     fields = T.StructType(table.schema.fields + struct("base_failed boolean, kept boolean").fields)
@@ -230,7 +236,7 @@ def quality_verdicts(documents: DataFrame, labels: DataFrame, rate: float = 0.01
 
 
 def keep_good(documents: DataFrame, labels: DataFrame, rate: float = 0.01, error: float = 0.05) -> DataFrame:
-    """The documents, all columns, that pass; measures are taken again where the text is, so no text is moved."""
+    """The documents, all columns, that ``quality_verdicts`` keeps; measures are taken again where the text is, so no text is moved."""
     rules = RiskControlledRules(rate, error).fit(measured(documents), labels)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

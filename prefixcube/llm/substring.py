@@ -317,4 +317,5 @@ def without_repeats(documents: DataFrame, width: int = 35, text: str = "text", d
 
 
 def kept_digests(documents: DataFrame) -> DataFrame:
+    """``without_repeats`` at 35 words, with digests of what is kept; one row for each row, none for an empty table."""
     return without_repeats(documents, 35, digest=True)
