@@ -326,14 +326,13 @@ def _open_buckets(crowded: DataFrame, links: DataFrame) -> DataFrame:
     return staged(marked.where("low_ < high_").withColumn("lead", F.col("node") == F.col("first_.node")).drop("low_", "high_", "first_"))
 
 
-def near_copies(documents: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
-    """doc_id, class_id (least doc_id of its class), n_links (verified links of its text) for every document.
+def _keyed(documents: DataFrame) -> DataFrame:
+    """doc_id, text (null: empty) and node, the key of the text."""
+    return with_text_key(documents.select(F.col("doc_id").cast("long"), F.coalesce("text", F.lit("")).alias("text")), "text", "node")
 
-    Equal texts, null and empty ones included, are of one class; texts without
-    words that differ are not linked.  Repeated rows are documents of their own.
-    Texts that differ are told apart by 128 bits.
-    """
-    docs = with_text_key(documents.select(F.col("doc_id").cast("long"), F.coalesce("text", F.lit("")).alias("text")), "text", "node")
+
+def _classes(docs: DataFrame, similarity: float) -> DataFrame:
+    """node, first (its least doc_id), c (its class, by the least node in it), n_links for every text of ``docs``."""
     same = staged(docs.groupBy("node").agg(F.min("doc_id").alias("first")))
     crowded = _crowded(_banded(docs.select("node", "text")).withColumn("shared", F.col("size")))
 
@@ -371,17 +370,36 @@ def near_copies(documents: DataFrame, similarity: float = SIMILARITY) -> DataFra
     links = measured.where(similar)
     classes = staged(components(links.select("a", "b")))
     degree = links.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count("*").alias("n_links"))
-    nodes = same.join(classes, "node", "left").join(degree, "node", "left").select("node", "first", F.coalesce("component", "node").alias("c"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
+    return same.join(classes, "node", "left").join(degree, "node", "left").select("node", "first", F.coalesce("component", "node").alias("c"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
+
+
+def near_copies(documents: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
+    """doc_id, class_id (least doc_id of its class), n_links (verified links of its text) for every document.
+
+    Equal texts, null and empty ones included, are of one class; texts without
+    words that differ are not linked.  Repeated rows are documents of their own,
+    a class without an id has the class_id null, and an empty table gives none.
+    Other columns, whatever their names, are not read.  Texts that differ are
+    told apart by 128 bits.
+    """
+    docs = _keyed(documents)
+    nodes = _classes(docs, similarity)
     names = nodes.groupBy("c").agg(F.min("first").alias("class_id"))
     nodes = nodes.join(names, "c").select("node", "class_id", "n_links")
     return docs.select("doc_id", "node").join(nodes, "node").select("doc_id", "class_id", "n_links")
 
 
 def one_of_each(documents: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
-    """The documents, all columns, less all but the one of least doc_id of each class.
+    """The documents, all columns, of which each class keeps one row: that of its least doc_id, rows without an id last.
 
-    Of repeated rows one stays.  Rows without an id stay if some class has no
-    row with an id.
+    Of rows that repeat doc_id and text any one stays, whatever their other
+    columns say; of texts under one doc_id that of the least key.
     """
-    keep = near_copies(documents, similarity).groupBy("class_id").agg(F.min("doc_id").alias("_kept")).select("_kept")
-    return documents.join(keep, F.col("doc_id").eqNullSafe(F.col("_kept")), "left_semi").dropDuplicates(["doc_id", "text"])
+    docs = _keyed(documents)
+    kept = _classes(docs, similarity).groupBy("c").agg(F.min(F.struct(F.col("first").isNull().alias("none"), "first", "node")).alias("m"))
+    # joined by id and text, so that neither many copies of a text nor many texts of an id meet in one task
+    keys = ["_node", "_id", "_none"]
+    kept = kept.select(F.col("m.node").alias("_node"), F.coalesce("m.first", F.lit(0)).alias("_id"), F.col("m.none").alias("_none"))
+    own = documents.withColumns({"_doc": F.col("doc_id").cast("long"), "_text": F.coalesce("text", F.lit(""))})
+    own = with_text_key(own, "_text", "_node").withColumns({"_id": F.coalesce("_doc", F.lit(0)), "_none": F.col("_doc").isNull()})
+    return own.join(kept, keys, "left_semi").dropDuplicates(keys).select(documents.columns)

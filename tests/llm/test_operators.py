@@ -266,8 +266,12 @@ def test_texts_of_one_hash_stay_apart(edge, monkeypatch):
 def test_one_of_each(edge):
     kept = {r.doc_id for r in dartminhash.one_of_each(edge).collect()}
     assert {4, 5, 12, 13, 14} <= kept and not {6, 7, None} & kept
+    assert edge.columns == dartminhash.one_of_each(edge).columns
     lone = edge.where("doc_id is null or doc_id = 14")
     assert {r.doc_id for r in dartminhash.one_of_each(lone).collect()} == {None, 14}
+    # one id with two texts, rows without an id, repeated rows
+    odd = edge.sparkSession.createDataFrame([(1, "one text of its own here"), (1, "another text of its own"), (1, "another text of its own"), (None, "no id at all"), (None, "no id either"), (2, "no id either")], "doc_id long, text string")
+    assert sorted(map(repr, dartminhash.one_of_each(odd).collect())) == sorted(map(repr, odd.distinct().where("doc_id is not null or text = 'no id at all'").collect()))
     assert dartminhash.near_copies(edge.limit(0)).count() == 0
 
 
