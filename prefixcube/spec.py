@@ -46,8 +46,8 @@ class CubeSpec:
         object.__setattr__(self, "measures", tuple(self.measures))
         if not self.dims or len(set(self.dims)) != len(self.dims):
             raise ValueError("dims must be distinct and not empty")
-        if len(self.dims) > 62:
-            raise ValueError("a mask has room for 62 dims")
+        if len(self.dims) > 56:
+            raise ValueError("a root has room for 56 dims")
         if self.min_support < 1:
             raise ValueError("min_support is at least 1")
         names = [*self.dims, "cuboid", "support", *(m.name for m in self.measures)]
