@@ -14,7 +14,7 @@ from .operators.baselines.folded_tree import folded_tree
 from .operators.baselines.naive_cube import naive_cube
 from .operators.baselines.task_tree import task_tree
 from .operators.forest import Placement
-from .operators.order import order_dims
+from .operators.order import order_dims, statistics
 from .plans.lattice import kept_of, mask_of
 from .shipping import ship
 from .spec import CubeSpec
@@ -91,8 +91,8 @@ def iceberg_cube(
     keeps a task within ``memory_mb``.  ``parallel``: one exchange for all trees
     (``single``), one for each (``per_tree``), or everything in one partition
     (``local``).  ``heavy_threshold``: rows of a leading value beyond which it
-    is refined by a second dim (default: a partition's even share; 0: never),
-    ``refinements`` times over.  ``num_partitions``: partitions of a method's
+    is refined by a second dim (default: a partition's even share, as sketches
+    of all dims tell; 0: never), ``refinements`` times over.  ``num_partitions``: partitions of a method's
     own exchanges (default: Spark's setting).  An option that the chosen form
     does not take is an error.
     """
@@ -108,9 +108,11 @@ def iceberg_cube(
     if method == "naive_cube":
         return naive_cube(df, spec)
     parts = spec_partials(df, spec)
-    own = spec.with_(dims=order_dims(df, spec))
     p = num_partitions or int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    how = Placement(p, **{k: given.pop(k) for k in _PLACED & set(given)}) if form != "sweep, external" else None
+    counted = "heavy_threshold" in TAKES[form] and heavy_threshold is None and parallel in (None, "single") and len(spec.dims) > 1
+    seen = statistics(df, spec.dims, p) if counted else None
+    own = spec.with_(dims=order_dims(df, spec, seen=seen))
+    how = Placement(p, **{k: given[k] for k in _PLACED & set(given)}, seen=seen)
     if method == "chain_only":
         cells = chain_only(df, own, parts, how, form.rpartition(" ")[2])
     elif method == "bottom_up":

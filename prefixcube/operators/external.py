@@ -106,7 +106,7 @@ def sweep_cells(
         scratch.park(forest.suffixes(df, spec, parts), f"{folder}/forest")
     rows = scratch.unpark(spark, f"{folder}/forest")
     if not scratch.complete(spark, f"{folder}/large"):
-        scratch.park(forest.heavy_groups(rows, budget, num_partitions), f"{folder}/large")
+        scratch.park(forest.heavy_groups(rows, budget), f"{folder}/large")
     large = scratch.unpark(spark, f"{folder}/large")
     some = not large.isEmpty()
     fields = cell_fields(rows, dims, parts)

@@ -15,6 +15,8 @@ from pyspark.sql import functions as F
 from ..functions.measures import Partial, merged
 from ..plans.lattice import Node, kept_of, mask_of
 from ..spec import CubeSpec
+from .base import base_cuboid
+from .order import Statistics
 
 #: root: rolled-up dims of the root * 64 + how many leading dims are pinned; lead: hash of the pinned and the leading value.
 TAGS = ("root", "lead")
@@ -33,19 +35,24 @@ def root_node(code: int, d: int) -> Node:
 def suffixes(df: DataFrame, spec: CubeSpec, parts: list[Partial]) -> DataFrame:
     """T^1 .. T^d as one relation: root, lead, dims, n, partials; each merged over all rows and not pruned.
 
-    One aggregate over grouping sets, so rows are merged where they are read
-    and again after one exchange; what travels on is the sum of the T^j.
+    The base relation is T^1.  The others come from it by one aggregate over
+    grouping sets, merged where the base lies and again after one exchange, so
+    what travels to its place is the sum of the T^j, not d copies of the base.
     """
-    d, keys = len(spec.dims), [f"_g{i}" for i in range(len(spec.dims))]
-    n = F.count(F.lit(1)) if spec.weight is None else F.coalesce(F.sum(F.col(spec.weight).cast("bigint")), F.lit(0))
-    # copies of the dims are grouped, so that a measure or a weight may read a dim
-    copied = df.select("*", *[F.col(c).alias(k) for c, k in zip(spec.dims, keys, strict=True)])
-    sets = copied.groupingSets([keys[j:] for j in range(d)], *keys)
-    found = sets.agg(F.grouping_id().alias("_mask"), n.alias("n"), *[p.first.alias(p.name) for p in parts])
+    dims, d = spec.dims, len(spec.dims)
+    base = base_cuboid(df, spec)
+    types = dict(base.dtypes)
+    first = tagged(base, 0, dims, types, parts)
+    if d == 1:
+        return first
+    sets = base.groupingSets([list(dims[j:]) for j in range(1, d)], *dims[1:])
+    found = sets.agg(F.grouping_id().alias("_mask"), F.sum("n").alias("n"), *[merged(p) for p in parts])
     lead = F.lit(None).cast("bigint")
-    for j in range(d):
-        lead = F.when(F.col("_mask") == mask_of(tuple(range(j, d)), d), F.xxhash64(F.col(keys[j]))).otherwise(lead)
-    return found.select((F.col("_mask") * 64).alias("root"), lead.alias("lead"), *[F.col(k).alias(c) for k, c in zip(keys, spec.dims, strict=True)], "n", *[p.name for p in parts])
+    for j in range(1, d):
+        lead = F.when(F.col("_mask") == mask_of(tuple(range(j - 1, d - 1)), d - 1), F.xxhash64(F.col(dims[j]))).otherwise(lead)
+    root = (F.col("_mask") + F.lit(1 << (d - 1)).cast("bigint")) * 64
+    others = found.select(root.alias("root"), lead.alias("lead"), F.lit(None).cast(types[dims[0]]).alias(dims[0]), *dims[1:], "n", *[p.name for p in parts])
+    return first.unionByName(others)
 
 
 def suffix_relations(base: DataFrame, dims: tuple[str, ...], parts: list[Partial]) -> Iterator[DataFrame]:
@@ -74,18 +81,25 @@ def raw_suffixes(base: DataFrame, dims: tuple[str, ...], parts: list[Partial]) -
     return base.select(F.inline(F.array(*rows)), "n", *[p.name for p in parts])
 
 
-def heavy_groups(rows: DataFrame, threshold: int | None, num_partitions: int) -> DataFrame:
-    """root, lead of the groups with more than ``threshold`` rows; by default more than a partition's even share.
+def heavy_groups(rows: DataFrame, threshold: int) -> DataFrame:
+    """root, lead of the groups with more than ``threshold`` rows; of N rows fewer than N / threshold, which bounds what is broadcast."""
+    return rows.groupBy(*TAGS).agg(F.count("*").alias("rows_")).where(F.col("rows_") > threshold).select(*TAGS)
 
-    Of N rows fewer than N / threshold groups are heavy, by default fewer than
-    ``num_partitions``, which bounds what is broadcast.
+
+def expected_heavy(seen: Statistics, dims: tuple[str, ...], num_partitions: int) -> list[tuple[int, int]]:
+    """(root, lead) of the groups that are expected to exceed a partition's even share of the forest.
+
+    A leading value's rows in its tree are at most its support, and at most the
+    combinations of the dims after it.  Fewer than ``num_partitions`` values of
+    a dim can be that frequent.
     """
-    size = rows.groupBy(*TAGS).agg(F.count("*").alias("rows_"))
-    if threshold is None:
-        share = size.agg(F.greatest(F.ceil(F.sum("rows_") / num_partitions), F.lit(LEAST_HEAVY))).scalar()
-    else:
-        share = F.lit(threshold)
-    return size.where(F.col("rows_") > share).select(*TAGS)
+    d, most, forest_rows, bound = len(dims), 1, 0, []
+    for c in reversed(dims):
+        bound.insert(0, most)
+        most *= max(1, seen.sizes[c])
+        forest_rows += min(seen.rows, most)
+    share = max(LEAST_HEAVY, -(-forest_rows // num_partitions))
+    return [(root_code(tuple(range(j, d)), 0, d), h) for j, c in enumerate(dims) for h, uses in seen.frequent[c] if min(uses, bound[j]) > share]
 
 
 def marked(rows: DataFrame, groups: DataFrame) -> DataFrame:
@@ -98,8 +112,8 @@ def kept_up_to(mask: Column, g: int, d: int) -> Column:
     return F.bit_count(F.shiftright(F.bitwise_not(mask).bitwiseAND(F.lit((1 << d) - 1)), d - 1 - g))
 
 
-def refine(rows: DataFrame, dims: tuple[str, ...], parts: list[Partial], threshold: int | None, num_partitions: int) -> tuple[DataFrame, DataFrame]:
-    """(rows ready for the exchange, rows of heavy groups, whose own cells must be made from them).
+def refine(rows: DataFrame, dims: tuple[str, ...], parts: list[Partial], groups: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(rows ready for the exchange, rows of the heavy ``groups``, whose own cells must be made from them).
 
     A heavy group is split: for every later dim k its rows become a root that
     pins the leading value and keeps k and the dims after k, placed by the
@@ -107,7 +121,7 @@ def refine(rows: DataFrame, dims: tuple[str, ...], parts: list[Partial], thresho
     """
     d, types = len(dims), dict(rows.dtypes)
     others = ["n", *[p.name for p in parts]]
-    all_ = marked(rows, heavy_groups(rows, threshold, num_partitions))
+    all_ = marked(rows, groups)
     light, heavy = all_.where(~F.col("heavy_")).drop("heavy_"), all_.where("heavy_").drop("heavy_")
     mask, pinned = F.shiftright("root", 6), F.col("root").bitwiseAND(F.lit(63))
     ranks = [kept_up_to(mask, i, d) for i in range(d)]
@@ -160,8 +174,8 @@ class Placement:
     ``parallel``: ``single`` moves all trees by one exchange, ``per_tree`` makes
     each suffix relation from the one before and moves it by its own, ``local``
     computes in one partition.  ``heavy_threshold``: rows of a group beyond
-    which it is refined (default: a partition's even share, 0: never);
-    ``refinements``: how often.
+    which it is refined, counted in the forest (default: expected by ``seen``
+    beyond a partition's even share; 0: never); ``refinements``: how often.
     """
 
     num_partitions: int
@@ -169,14 +183,13 @@ class Placement:
     exchange: str = "hash"
     heavy_threshold: int | None = None
     refinements: int = 1
+    seen: Statistics | None = None
 
 
 def placed(df: DataFrame, spec: CubeSpec, parts: list[Partial], how: Placement) -> tuple[list[DataFrame], DataFrame | None]:
     """(placed rows: one relation, or one for each tree; cells of refined groups, if any can be)."""
     dims, p = spec.dims, how.num_partitions
     if how.parallel == "per_tree":
-        from .base import base_cuboid
-
         base = base_cuboid(df, spec)
         types = dict(base.dtypes)
         return [exchange(tagged(t, j, dims, types, parts), p, how.exchange) for j, t in enumerate(suffix_relations(base, dims, parts))], None
@@ -185,9 +198,19 @@ def placed(df: DataFrame, spec: CubeSpec, parts: list[Partial], how: Placement)
         return [rows.coalesce(1)], None
     if how.parallel != "single":
         raise ValueError("parallel is single, per_tree or local")
-    if how.heavy_threshold != 0 and len(dims) > 1:
-        for _ in range(how.refinements):
-            rows, heavy = refine(rows, dims, parts, how.heavy_threshold, p)
-            own = heavy_cells(heavy, dims, parts, spec.min_support)
-            cells = own if cells is None else cells.unionByName(own)
+    if len(dims) == 1 or how.heavy_threshold == 0 or how.heavy_threshold is None and how.seen is None:
+        return [exchange(rows, p, how.exchange)], None
+    threshold = how.heavy_threshold
+    for _ in range(how.refinements):
+        if threshold is not None:
+            groups = heavy_groups(rows, threshold)
+        else:
+            found = expected_heavy(how.seen, dims, p)
+            if not found:
+                break
+            groups = df.sparkSession.createDataFrame(found, "root long, lead long")
+            threshold = max(LEAST_HEAVY, how.seen.rows // p)  # of what is split once, groups are counted
+        rows, heavy = refine(rows, dims, parts, groups)
+        own = heavy_cells(heavy, dims, parts, spec.min_support)
+        cells = own if cells is None else cells.unionByName(own)
     return [exchange(rows, p, how.exchange)], cells

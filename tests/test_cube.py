@@ -336,7 +336,7 @@ def test_codes(spark):
 
 
 def test_plan_of_the_level_sweep(example):
-    """One exchange for the merge, one for the placement; one sort in each round and none more."""
+    """One exchange for the base (planned twice, run once), one for the merge, one for the placement; one sort in each round and none more."""
     from prefixcube.operators import forest, sweep_level
 
     spec = CubeSpec(tuple("abcde"), 4)
@@ -346,14 +346,29 @@ def test_plan_of_the_level_sweep(example):
     child = sweep_level.spawn_children(noted, spec.dims, [], 4)
     plan = child._jdf.queryExecution().sparkPlan().toString() + "\n" + child._jdf.queryExecution().executedPlan().toString()
     executed = plan[plan.index("AdaptiveSparkPlan") :]
-    assert executed.count("Exchange") == 2 and executed.count("Sort [") == 1, executed
+    assert executed.count("Exchange") == 4 and executed.count("Sort [") == 1, executed
 
 
 def test_plan_of_the_kernel(example):
-    """One exchange for the merge, one for the placement; refinement adds counts of groups and what is heavy."""
-    plan = iceberg_cube(example, CubeSpec(tuple("abcde"), 4), num_partitions=4, heavy_threshold=0)._jdf.queryExecution().executedPlan().toString()
-    assert plan.count("Exchange") == 2 and plan.count("MapInArrow") == 1 and plan.count("Scan") == 1
-    refined = iceberg_cube(example, CubeSpec(tuple("abcde"), 4), num_partitions=4)
+    """Three exchanges: base, merge, placement; the base is exchanged once for both of its uses."""
+    cells = iceberg_cube(example, CubeSpec(tuple("abcde"), 4), num_partitions=4)
+    assert len(cells.collect()) == GOLDEN[4]
+    final = cells._jdf.queryExecution().executedPlan().toString().split("== Initial Plan ==")[0]
+    assert final.count("ReusedExchange") == 1 and final.count("Exchange") - final.count("ReusedExchange") * 2 == 3 and final.count("MapInArrow") == 1, final
+    refined = iceberg_cube(example, CubeSpec(tuple("abcde"), 4), num_partitions=4, heavy_threshold=3)
     assert refined.count() == GOLDEN[4]
-    final = refined._jdf.queryExecution().executedPlan().toString()
-    assert "BroadcastHashJoin" in final and "CartesianProduct" not in final
+    plan = refined._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" in plan and "CartesianProduct" not in plan
+
+
+def test_expected_heavy_values(spark):
+    """Frequent values of dims whose later dims have many combinations, by sketches; few distinct suffixes are never heavy."""
+    from prefixcube.operators import forest
+    from prefixcube.operators.order import Statistics, statistics
+
+    df = spark.createDataFrame([(0 if i % 3 == 0 else i, i % 7, None if i % 2 else 1) for i in range(3000)], "a int, b int, c int")
+    seen = statistics(df, ("a", "b", "c"), 4)
+    assert seen.rows == 3000 and abs(seen.sizes["a"] - 2001) < 200 and seen.sizes["b"] == 7 and seen.sizes["c"] == 2
+    assert seen.frequent["a"][0][1] == 1000 and {u for _, u in seen.frequent["c"]} == {1500} and len(seen.frequent["b"]) == 4
+    big = Statistics(10**9, {"a": 10**6, "b": 10**5, "c": 3}, {"a": ((5, 3 * 10**8), (6, 10**4)), "b": ((7, 5 * 10**8),), "c": ((8, 4 * 10**8),)})
+    assert forest.expected_heavy(big, ("a", "b", "c"), 1000) == [(forest.root_code((0, 1, 2), 0, 3), 5)]
