@@ -370,5 +370,5 @@ def test_expected_heavy_values(spark):
     seen = statistics(df, ("a", "b", "c"), 4)
     assert seen.rows == 3000 and abs(seen.sizes["a"] - 2001) < 200 and seen.sizes["b"] == 7 and seen.sizes["c"] == 2
     assert seen.frequent["a"][0][1] == 1000 and {u for _, u in seen.frequent["c"]} == {1500} and len(seen.frequent["b"]) == 4
-    big = Statistics(10**9, {"a": 10**6, "b": 10**5, "c": 3}, {"a": ((5, 3 * 10**8), (6, 10**4)), "b": ((7, 5 * 10**8),), "c": ((8, 4 * 10**8),)})
+    big = Statistics(10**9, {"a": 10**6, "b": 10**7, "c": 3}, {"a": ((5, 3 * 10**8), (6, 10**4)), "b": ((7, 5 * 10**8),), "c": ((8, 4 * 10**8),)})
     assert forest.expected_heavy(big, ("a", "b", "c"), 1000) == [(forest.root_code((0, 1, 2), 0, 3), 5)]
