@@ -47,6 +47,8 @@ FINE_BANDS, FINE_ROWS = 240, 14
 #: Words of 64 single bits of a long signature; two sets agree in a bit with probability (1 + similarity) / 2.
 SKETCH = 16
 WORDS, SIMILARITY = 5, 0.8
+#: Sets whose long signatures are made together.
+SETS = 256
 
 
 def elements(c: Chunk, n: int = WORDS) -> tuple[np.ndarray, np.ndarray]:
@@ -172,6 +174,7 @@ def _rebanded(sets: DataFrame) -> DataFrame:
             first = 0
             while first < len(nodes):
                 last = max(first + 1, int(np.searchsorted(np.cumsum(sizes[first:]), 1 << 16, "right")) + first)
+                last = min(last, first + SETS)  # a signature takes room whatever its set's size
                 n, size = last - first, sizes[first:last]
                 element = np.frombuffer(b"".join(x.as_py() for x in items[first:last]), U64)
                 signature = signatures(np.repeat(np.arange(n), size), element, np.ones(len(element)), n, FINE_BANDS * FINE_ROWS)
