@@ -91,8 +91,8 @@ def iceberg_cube(
     keeps a task within ``memory_mb``.  ``parallel``: one exchange for all trees
     (``single``), one for each (``per_tree``), or everything in one partition
     (``local``).  ``heavy_threshold``: rows of a leading value beyond which it
-    is refined by a second dim (default: a partition's even share, as sketches
-    of all dims tell; 0: never), ``refinements`` times over.  ``num_partitions``: partitions of a method's
+    is refined by a second dim (default: four even shares of a partition, as
+    sketches of all dims tell; 0: never), ``refinements`` times over.  ``num_partitions``: partitions of a method's
     own exchanges (default: Spark's setting).  An option that the chosen form
     does not take is an error.
     """

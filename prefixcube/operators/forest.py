@@ -22,6 +22,8 @@ from .order import Statistics
 TAGS = ("root", "lead")
 #: A leading value with fewer rows than this is not worth refining.
 LEAST_HEAVY = 20_000
+#: Even shares of a partition beyond which a leading value is refined where nothing is said.
+HEAVY_SHARES = 4
 
 
 def root_code(kept: tuple[int, ...], pinned: int, d: int) -> int:
@@ -87,7 +89,7 @@ def heavy_groups(rows: DataFrame, threshold: int) -> DataFrame:
 
 
 def expected_heavy(seen: Statistics, dims: tuple[str, ...], num_partitions: int) -> list[tuple[int, int]]:
-    """(root, lead) of the groups that are expected to exceed a partition's even share of the forest.
+    """(root, lead) of the groups that are expected to exceed ``HEAVY_SHARES`` times a partition's even share of the forest.
 
     A leading value's rows in its tree are at most its support, and at most the
     combinations of the dims after it.  Fewer than ``num_partitions`` values of
@@ -98,7 +100,7 @@ def expected_heavy(seen: Statistics, dims: tuple[str, ...], num_partitions: int)
         bound.insert(0, most)
         most *= max(1, seen.sizes[c])
         forest_rows += min(seen.rows, most)
-    share = max(LEAST_HEAVY, -(-forest_rows // num_partitions))
+    share = max(LEAST_HEAVY, -(-forest_rows * HEAVY_SHARES // num_partitions))
     return [(root_code(tuple(range(j, d)), 0, d), h) for j, c in enumerate(dims) for h, uses in seen.frequent[c] if min(uses, bound[j]) > share]
 
 
@@ -175,7 +177,7 @@ class Placement:
     each suffix relation from the one before and moves it by its own, ``local``
     computes in one partition.  ``heavy_threshold``: rows of a group beyond
     which it is refined, counted in the forest (default: expected by ``seen``
-    beyond a partition's even share; 0: never); ``refinements``: how often.
+    beyond four even shares of a partition; 0: never); ``refinements``: how often.
     """
 
     num_partitions: int
@@ -209,7 +211,7 @@ def placed(df: DataFrame, spec: CubeSpec, parts: list[Partial], how: Placement)
             if not found:
                 break
             groups = df.sparkSession.createDataFrame(found, "root long, lead long")
-            threshold = max(LEAST_HEAVY, how.seen.rows // p)  # of what is split once, groups are counted
+            threshold = max(LEAST_HEAVY, how.seen.rows * HEAVY_SHARES // p)  # of what is split once, groups are counted
         rows, heavy = refine(rows, dims, parts, groups)
         own = heavy_cells(heavy, dims, parts, spec.min_support)
         cells = own if cells is None else cells.unionByName(own)
