@@ -124,7 +124,7 @@ def test_chain_cover_by_sizes():
         assert sorted(tuple(sorted(k)) for c in cover for k in c) == sorted(lattice.kept_of(m, d) for m in range(2**d - 1)) and len(cover) <= comb(d, d // 2)
         assert all(set(a) < set(b) and b[: len(a)] == a for c in cover for a, b in zip(c, c[1:]))
         assert lattice.chain_cost(cover, sizes, 5000) <= lattice.chain_cost(lattice.chains(d), sizes, 5000)
-    assert lattice.chain_cost(lattice.sized_chains([2, 9, 9, 1000], 5000), [2, 9, 9, 1000], 5000) < lattice.chain_cost(lattice.chains(4), [2, 9, 9, 1000], 5000)
+    assert lattice.chain_cost(lattice.sized_chains([1000, 9, 9, 2], 5000), [1000, 9, 9, 2], 5000) < lattice.chain_cost(lattice.chains(4), [1000, 9, 9, 2], 5000)
 
 
 def test_traffic_and_event_logs(spark, tmp_path):
