@@ -324,6 +324,25 @@ def test_compared_methods_do_not_run_the_sweep():
         assert not {"Kernel", "sweep_node_rows", "sweep_kernel"} & set(vars(module))
 
 
+def test_declarative_cube_moves_rows_once(spark):
+    """Groupings of many combinations are made where the rows of their largest dim lie: rows travel once for each placement, not 2**d times."""
+    from prefixcube.operators.baselines import naive_cube
+    from prefixcube.plans import metrics
+
+    rng = np.random.default_rng(17)
+    data = [(int(a), int(b), f"v{c}", int(e)) for a, b, c, e in zip(*(rng.integers(0, k, 3000) for k in (900, 40, 5, 4)))] + [(None, 1, None, 2)] * 9
+    df = spark.createDataFrame(data, "a long, b int, c string, e int")
+    spec = CubeSpec(("c", "a", "e", "b"), 2, include_apex=True)
+    want = brute([(r[2], r[0], r[3], r[1]) for r in data], 4, 2, apex=True)
+    for few in (1, 1 << 10, 1 << 20):
+        assert got(naive_cube.naive_cube(df, spec, few), spec.dims) == want, few
+    short = spec.with_(max_dims_in_cell=2, include_apex=False, measures=(Measure("x", "distinct_exact", "b"), Measure("s", "sum", "a")))
+    rows = [sorted(map(repr, naive_cube.naive_cube(df, short, few).collect())) for few in (1, 1 << 20)]
+    assert rows[0] == rows[1] and rows[0]
+    moved = metrics.traffic(spark, lambda: naive_cube.naive_cube(df, spec, 1 << 10).write.format("noop").mode("overwrite").save())["shuffle_rows"]
+    assert moved < 3 * len(data), moved
+
+
 def test_codes(spark):
     data, df = table(spark, 8, 100, (6, 5))
     for by in ("value", "freq"):
