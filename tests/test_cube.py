@@ -343,6 +343,34 @@ def test_declarative_cube_moves_rows_once(spark):
     assert moved < 3 * len(data), moved
 
 
+def test_tasks_share_placed_rows(spark):
+    """A task tree's rows travel as the suffix relations do, not once for each task, and are worked on some whole prefixes at a time."""
+    from prefixcube.operators import forest
+    from prefixcube.operators.baselines import task_tree
+    from prefixcube.plans import metrics
+
+    for pinned, kept in ((0, (1, 2, 3, 4)), (1, (0, 2, 3, 4)), (2, (0, 1, 2, 4))):
+        for tasks in (1, 3, 8, 16):
+            made = sorted((*p, *s) for p, free in task_tree.tasks_of(kept, pinned, 5, tasks) for k in range(len(free) + 1) for s in combinations(free, k))
+            assert made == sorted((*kept[: pinned + 1], *s) for k in range(5) for s in combinations(kept[pinned + 1 :], k)), (kept, tasks)
+    rng = np.random.default_rng(18)
+    columns, n = [rng.integers(0, 30, 4000), rng.integers(0, 5, 4000)], rng.integers(1, 3, 4000)
+    found = list(task_tree.slices(columns, n, 40, 500))
+    pairs = Counter()
+    for a, b, w in zip(*columns, n):
+        pairs[a, b] += w
+    assert sorted(np.concatenate(found).tolist()) == [i for i in range(4000) if pairs[columns[0][i], columns[1][i]] >= 40]
+    seen = [set(zip(columns[0][f], columns[1][f])) for f in found]
+    assert len(found) > 3 and sum(map(len, seen)) == len(set.union(*seen)) and max(map(len, found)) < 700
+    data = [tuple(int(x) for x in r) for r in zip(*(rng.integers(0, k, 5000) for k in (200, 30, 6, 3)))]
+    df, spec = spark.createDataFrame(data, "a int, b int, c int, d int"), CubeSpec(tuple("abcd"), 3)
+    assert got(iceberg_cube(df, spec, method="task_tree", num_tasks=8), spec.dims) == brute(data, 4, 3)
+    own = task_tree.task_tree(df, spec, [], forest.Placement(3, heavy_threshold=50, refinements=2), 6, 100)
+    assert got(own, spec.dims) == brute(data, 4, 3)
+    moved = metrics.traffic(spark, lambda: iceberg_cube(df, spec, method="task_tree", num_tasks=8).write.format("noop").mode("overwrite").save())["shuffle_rows"]
+    assert moved < 5 * len(data), moved
+
+
 def test_codes(spark):
     data, df = table(spark, 8, 100, (6, 5))
     for by in ("value", "freq"):
