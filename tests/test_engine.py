@@ -172,6 +172,13 @@ def test_contract(spark):
     assert __spark_entry__.entry(spark).count() == 473
 
 
+@pytest.mark.parametrize("name", ["stream_distinct_events"])
+def test_streams_land_in_files(spark, sf, name):
+    """The rows of a stream are read from files of the executors, not from the driver's memory."""
+    files = registry.queries()[name](spark, sf).inputFiles()
+    assert files and all(f.endswith(".parquet") and "/batch=" in f for f in files)
+
+
 STREAMS = [n for n in registry.queries() if n.startswith("stream_")]
 
 
