@@ -172,7 +172,7 @@ def test_contract(spark):
     assert __spark_entry__.entry(spark).count() == 473
 
 
-@pytest.mark.parametrize("name", ["stream_distinct_events"])
+@pytest.mark.parametrize("name", ["stream_distinct_events", "stream_session_base"])
 def test_streams_land_in_files(spark, sf, name):
     """The rows of a stream are read from files of the executors, not from the driver's memory."""
     files = registry.queries()[name](spark, sf).inputFiles()
