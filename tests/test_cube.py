@@ -365,12 +365,27 @@ def test_tasks_share_placed_rows(spark):
     data = [tuple(int(x) for x in r) for r in zip(*(rng.integers(0, k, 5000) for k in (200, 30, 6, 3)))]
     df, spec = spark.createDataFrame(data, "a int, b int, c int, d int"), CubeSpec(tuple("abcd"), 3)
     assert got(iceberg_cube(df, spec, method="task_tree", num_tasks=8), spec.dims) == brute(data, 4, 3)
-    own = task_tree.task_tree(df, spec, [], forest.Placement(3, heavy_threshold=50, refinements=2), 6, 100)
+    own = task_tree.task_tree(df, spec, [], forest.Placement(3, heavy_threshold=50, refinements=2), 6, 100, 40)
     assert got(own, spec.dims) == brute(data, 4, 3)
     moved = metrics.traffic(spark, lambda: iceberg_cube(df, spec, method="task_tree", num_tasks=8).write.format("noop").mode("overwrite").save())["shuffle_rows"]
     assert moved < 5 * len(data), moved
 
 
+def test_a_chunk_is_let_go():
+    """While a chunk is worked on, nothing else holds its columns."""
+    import pyarrow as pa
+
+    from prefixcube.operators.kernel import whole_groups
+
+    before = pa.total_allocated_bytes()
+    batches = (pa.RecordBatch.from_arrays([pa.array(np.repeat(np.arange(i, i + 2), 50_000))], names=["k"]) for i in range(0, 8, 2))
+    held = []
+    for table in whole_groups(batches, ["k"], 100_000):
+        del table
+        held.append(pa.total_allocated_bytes() - before)
+    assert len(held) == 4 and max(held) <= 900_000, held
+
+
 def test_codes(spark):
     data, df = table(spark, 8, 100, (6, 5))
     for by in ("value", "freq"):
