@@ -386,6 +386,20 @@ def test_a_chunk_is_let_go():
     assert len(held) == 4 and max(held) <= 900_000, held
 
 
+def test_codes_of_rows_in_any_order(spark):
+    """Rows that arrive in another order at every run, as after a shuffle, draw other ranges; codes are dense and in order all the same."""
+
+    def shuffled(batches):
+        for b in batches:
+            yield b.sample(frac=1, random_state=np.random.default_rng().integers(1 << 30))
+
+    df = spark.range(60_000).selectExpr("id * 7919 % 30011 AS v").mapInPandas(shuffled, "v long")
+    want = sorted(Counter(i * 7919 % 30011 for i in range(60_000)).items(), key=lambda x: (-x[1], x[0]))
+    for by in ("freq", "value"):
+        found = sorted((r.code, r.value, r.uses) for r in encode.dictionary(df, "v", by).collect())
+        assert found == [(i, v, n) for i, (v, n) in enumerate(want if by == "freq" else sorted(want))]
+
+
 def test_codes(spark):
     data, df = table(spark, 8, 100, (6, 5))
     for by in ("value", "freq"):
