@@ -179,6 +179,17 @@ def test_streams_land_in_files(spark, sf, name):
     assert files and all(f.endswith(".parquet") and "/batch=" in f for f in files)
 
 
+@pytest.mark.parametrize("name", sorted(registry.ON_EVENTS))
+def test_worked_example_reads_a_table(spark, sf, name):
+    """The cubes of five short dims are made from the events, and are those of their SQL."""
+    duckdb = pytest.importorskip("duckdb")
+    c = duckdb.connect()
+    c.execute(f"CREATE VIEW events AS SELECT * FROM '{sf}/events.parquet'")
+    df, want = registry.queries()[f"{name}_table1_m4"](spark, sf), c.sql(registry.oracle_sql()[f"{name}_table1_m4"])
+    assert df.columns == want.columns and [f for f in df.inputFiles() if f.endswith("/events.parquet")]
+    assert sorted(map(repr, map(tuple, df.collect()))) == sorted(map(repr, want.fetchall()))
+
+
 STREAMS = [n for n in registry.queries() if n.startswith("stream_")]
 
 
