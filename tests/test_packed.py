@@ -5,6 +5,7 @@ from collections import Counter
 from itertools import combinations
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -111,3 +112,57 @@ def test_measures_and_texts_go_the_other_way(spark, monkeypatch):
     df = spark.range(40).select((F.col("id") % 3).alias("a"), F.col("id").cast("string").alias("b"), F.lit(1 << 40).alias("c") * F.col("id"))
     for dims in (("a", "b"), ("a", "c * id")):
         assert packed.packing(df.toDF("a", "b", "c * id"), CubeSpec(dims)) is None
+
+
+def test_rows_travel_in_pieces(spark, monkeypatch):
+    """Many rows of a group are one row of bytes, and come out as they went in, with and without supports."""
+    monkeypatch.setattr(packed, "LEAST_ROWS", 1)
+    monkeypatch.setattr(packed, "PIECE", 16)
+    data = [(i % 3, i // 3 % 40, i % 7, i % 50) for i in range(4200)] * 2 + [(0, 0, 0, 0)]
+    df = spark.createDataFrame(data, "a int, b int, c int, d int").coalesce(1)
+    pack = packed.packing(df, CubeSpec(DIMS))
+    sizes = tuple(pack.sizes[c] for c in DIMS)
+    found = Counter()
+    for r in packed.placed(df, DIMS, pack, 3, packed.HELD).collect():
+        found[r.g, r.key] += r.n
+    want = Counter()
+    for row in data:
+        for j in range(4):
+            key = 0
+            for v, s in zip(row[j:], sizes[j:], strict=True):
+                key = key * s + v
+            want[j * packed.WIDEST + row[j], key] += 1
+    assert found == want
+    assert packed.travelled(df, DIMS, pack, 3, packed.HELD).count() <= len(want) / 16 + len({g for g, _ in want})
+
+
+@pytest.mark.parametrize("weighted", [False, True])
+@pytest.mark.parametrize("m", [1, 3, 40])
+def test_a_counted_node_takes_no_rows_to_its_children(monkeypatch, m, weighted):
+    """Where all dims of a node are counted at once, cells below it are sums of that table; as a digest too."""
+    monkeypatch.setattr(packed.Counted, "cut", lambda *a: pytest.fail("rows were cut"))
+    sizes, rng = (3, 5, 4, 3), np.random.default_rng(4)
+    key = rng.integers(20, 170, 900)
+    n = rng.integers(1, 4, 900) if weighted else None
+    found, tables = {}, packed.Digest([pa.array(range(s)) for s in sizes], [0, 1, 2, 3], None)
+
+    def add(mask, codes, n, parts):
+        for i in range(len(n)):
+            cell = (mask, *(int(codes[j][i]) if j in codes else None for j in range(4)))
+            assert cell not in found
+            found[cell] = int(n[i])
+
+    for kernel in (packed.Counted(4, m, (), sizes, emit=add), packed.Counted(4, m, (), sizes, take_table=tables.add_table)):
+        for _ in kernel.sweep_counted(lattice.root(0, 4), Relation((0, 1, 2, 3), sizes, key.copy(), n if n is None else n.copy(), [])):
+            pass
+    want, sums = Counter(), {}
+    for k, s in zip(key.tolist(), [1] * 900 if n is None else n.tolist(), strict=True):
+        row = (k // 60, k // 12 % 5, k // 3 % 4, k % 3)
+        for r in range(4):
+            for kept in combinations((1, 2, 3), r):
+                want[lattice.mask_of((0, *kept), 4), *(row[i] if i in (0, *kept) else None for i in range(4))] += s
+    want = {k: s for k, s in want.items() if s >= m}
+    for (mask, *row), s in want.items():
+        sums.setdefault(mask, []).append((row, s))
+    assert found == want
+    assert tables.found == {mask: [len(c), sum(s for _, s in c), max(s for _, s in c), min(s for _, s in c), *[sum((row[i] or 0) * s for row, s in c) for i in range(4)]] for mask, c in sums.items()}
