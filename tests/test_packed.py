@@ -166,3 +166,29 @@ def test_a_counted_node_takes_no_rows_to_its_children(monkeypatch, m, weighted):
         sums.setdefault(mask, []).append((row, s))
     assert found == want
     assert tables.found == {mask: [len(c), sum(s for _, s in c), max(s for _, s in c), min(s for _, s in c), *[sum((row[i] or 0) * s for row, s in c) for i in range(4)]] for mask, c in sums.items()}
+
+
+def test_rows_that_do_not_repeat_are_not_sorted_to_merge_them(monkeypatch):
+    """A look at some of the rows tells, in small relations too; copies are merged at once where rows are in order anyway."""
+    seen, own = [], packed.sorted_runs
+    monkeypatch.setattr(packed, "sorted_runs", lambda key, n: (seen.append(len(key)), own(key, n))[1])
+    rng = np.random.default_rng(6)
+    kernel = packed.Counted(3, 2, (), (1 << 14,) * 3)
+    key = rng.permutation(1 << 16)[:20000] * (1 << 20)
+    got, n = kernel.compact(Relation((0, 1, 2), (1 << 14,) * 3, key, None, []))
+    assert got is key and n is None and max(seen) < 20000
+    copies = np.repeat(key, 4)
+    got, n = kernel.compact(Relation((0, 1, 2), (1 << 14,) * 3, rng.permutation(copies), None, []))
+    assert got.tolist() == sorted(key.tolist()) and set(n.tolist()) == {4}
+
+
+def test_rows_are_handed_on_in_the_bytes_of_a_sweep(monkeypatch):
+    """A row that only goes from one file to another takes fewer bytes than one that is swept, so more of them are read at a time."""
+    seen, own = [], packed.Parked.pieces
+    monkeypatch.setattr(packed.Parked, "pieces", lambda self, most: (seen.append(most), own(self, most))[1])
+    kernel = packed.Counted(8, 3, (), (2, *[3] * 7))
+    group = packed.Parked.new()
+    group.put(np.random.default_rng(2).integers(0, 3**7, 900), np.ones(900, np.int64))
+    for _ in packed.Split(kernel, 100).sweep(lattice.root(0, 8), (2, *[3] * 7), group):
+        pass
+    assert max(seen) == packed.streamed_rows(100, 8) and 100 < max(seen) <= 100 * (16 * 8 + 64) // packed.STREAMED
