@@ -192,3 +192,59 @@ def test_rows_are_handed_on_in_the_bytes_of_a_sweep(monkeypatch):
     for _ in packed.Split(kernel, 100).sweep(lattice.root(0, 8), (2, *[3] * 7), group):
         pass
     assert max(seen) == packed.streamed_rows(100, 8) and 100 < max(seen) <= 100 * (16 * 8 + 64) // packed.STREAMED
+
+
+def counted_by_hand(sizes, key, n, m):
+    """Cells of all rows' one leading value, by the later dims."""
+    want = Counter()
+    codes = [key // int(np.prod(sizes[i + 1 :])) % sizes[i] for i in range(len(sizes))]
+    for row, s in zip(zip(*[c.tolist() for c in codes], strict=True), [1] * len(key) if n is None else n.tolist(), strict=True):
+        for k in range(len(sizes)):
+            for kept in combinations(range(1, len(sizes)), k):
+                want[lattice.mask_of((0, *kept), len(sizes)), *(row[i] if i in (0, *kept) else None for i in range(len(sizes)))] += s
+    return {k: s for k, s in want.items() if s >= m}
+
+
+def taken(found, d):
+    def add(mask, codes, n, parts):
+        for i in range(len(n)):
+            cell = (mask, *(int(codes[j][i]) if j in codes else None for j in range(d)))
+            assert cell not in found
+            found[cell] = int(n[i])
+
+    return add
+
+
+@pytest.mark.parametrize("apart", [8, 1 << 12])
+@pytest.mark.parametrize("weighted", [False, True])
+def test_rows_are_counted_by_some_dims_at_a_time(monkeypatch, apart, weighted):
+    """Rows are not cut for a child where cells of so many dims are rare; those of frequent cells are."""
+    monkeypatch.setattr(packed, "APART", apart)
+    sizes, rng, cut, found = (2, *[12] * 5), np.random.default_rng(7), [], {}
+    key = 12**5 + np.append(rng.integers(0, 12**5, 3000), np.repeat(rng.integers(0, 12**5, 3), 9))
+    n, m = (rng.integers(1, 3, len(key)), 12) if weighted else (None, 7)
+    own = packed.Counted.cut
+    monkeypatch.setattr(packed.Counted, "cut", lambda self, r, slot, held: (cut.append(len(held[0])), own(self, r, slot, held))[1])
+    kernel = packed.Counted(6, m, (), sizes, emit=taken(found, 6))
+    for _ in kernel.sweep_counted(lattice.root(0, 6), Relation(tuple(range(6)), sizes, key.copy(), None if n is None else n.copy(), [])):
+        pass
+    assert found == counted_by_hand(sizes, key, n, m)
+    assert any(k[0] == 0 for k in found) and max(cut, default=0) < 300
+
+
+@pytest.mark.parametrize("most", [150, 400])
+def test_a_group_beyond_the_budget_is_counted_where_its_codes_fit(monkeypatch, most):
+    """It is read once and not split; frequent cells that hold more rows than the budget are."""
+    read, own = [], packed.Parked.pieces
+    monkeypatch.setattr(packed.Parked, "pieces", lambda self, some: (read.append(self.rows), own(self, some))[1])
+    sizes, rng = (2, *[6] * 5), np.random.default_rng(8)
+    for copies in (0, 500):
+        key, found = 6**5 + np.append(rng.integers(0, 6**5, 1000), np.full(copies, 77)), {}
+        kernel, group = packed.Counted(6, 40, (), sizes, emit=taken(found, 6)), packed.Parked.new()
+        group.put(key, None)
+        read.clear()
+        for _ in packed.Split(kernel, most).sweep(lattice.root(0, 6), sizes, group):
+            pass
+        assert found == counted_by_hand(sizes, key, None, 40)
+        if not copies:
+            assert read == [1000, 1000]  # for its total, and for its codes
