@@ -248,3 +248,25 @@ def test_a_group_beyond_the_budget_is_counted_where_its_codes_fit(monkeypatch, m
         assert found == counted_by_hand(sizes, key, None, 40)
         if not copies:
             assert read == [1000, 1000]  # for its total, and for its codes
+
+
+def test_dims_are_computed_once(spark, monkeypatch):
+    """Bounds and packed rows come from one pass over the table; ranges of batches, nulls and all-null batches included."""
+    monkeypatch.setattr(packed, "LEAST_ROWS", 1)
+    seen = spark.sparkContext.accumulator(0)
+    data = [(i // 700 * 1000 - 500 if i % 7 else None, i % 5 if i >= 600 else None, i % 3) for i in range(1500)]
+
+    def counted(batches):
+        for batch in batches:
+            seen.add(len(batch))
+            yield batch
+
+    df = spark.createDataFrame(data, "a long, b int, c int").coalesce(1).mapInArrow(counted, "a long, b int, c int")
+    found = {(r.cuboid, r.a, r.b, r.c): r.support for r in iceberg_cube(df, CubeSpec(("a", "b", "c"), 4), num_partitions=2).collect()}
+    want = Counter()
+    for row in data:
+        for k in (1, 2, 3):
+            for kept in combinations(range(3), k):
+                want[lattice.mask_of(kept, 3), *(row[i] if i in kept else None for i in range(3))] += 1
+    assert found == {k: n for k, n in want.items() if n >= 4}
+    assert seen.value == len(data)
